@@ -119,6 +119,15 @@ def raw(col: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return data, offs - offs[0]
 
 
+def raw_binary(col: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """raw() of a binary column."""
+    if pa.types.is_large_binary(col.type):
+        col = col.cast(pa.binary())
+    bufs = col.buffers()
+    offs = np.frombuffer(bufs[1], np.int32)[col.offset : col.offset + len(col) + 1].astype(np.int64)
+    return np.frombuffer(bufs[2], np.uint8)[offs[0] : offs[-1]], offs - offs[0]
+
+
 class Words:
     """The words of a text column: uniq (distinct words), codes (index into uniq for each word), offs (n + 1 word
     offsets of the rows), and starts and ends (byte offsets in data for each word)."""
