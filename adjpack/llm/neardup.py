@@ -3,13 +3,19 @@
 1. A document's set: the distinct shingles of k words. Documents with equal sets form a class; from here on one
    document (of least doc_id) stands for its class, so exact copies cost nothing further.
 2. Signatures of BANDS x ROWS min-hashes; documents that share a band are candidates.
-3. In a bucket each member is compared with one leader, not with all others. Candidates meet in batches of min-hashes:
-   after each batch the pair is dropped if, given its matches and a uniform prior, the similarity reaches the threshold with a
-   probability of less than MISS.
-4. Survivors are verified exactly, on the full sets made anew from the texts.
-5. Links join documents to components (alternating large-star and small-star steps). Buckets that still hold several
-   components go on: small ones compare all pairs across components, large ones take another leader; after
-   LEADER_ROUNDS they too compare what is left across components. So no link between different texts is skipped by the grouping.
+3. A bucket is split into cells by set size: sets of similarity t differ in size by 1/t at most, so a pair meets in a cell of its
+   own class or the next. In a cell members are compared with one leader, not with all others: the document with the
+   most company over all its cells, which in a group of copies is the one that the others were made from.
+4. Candidates meet in batches: first one bit of each of 128 min-hashes (inside the join), then the min-hashes in batches of
+   BATCH; after each batch the pair is dropped if, given its matches and a uniform prior, the similarity reaches the threshold
+   with a probability of less than MISS.
+5. Survivors are verified exactly, on the full sets made anew from the texts.
+6. Links join documents to components (alternating large-star and small-star steps). Cells that still hold several
+   components are open, and are completed: sets that reach the threshold have ceil(t / (1 + t) * (m + n)) shingles in common, so if either
+   has too many shingles that are rare among the open documents (in RARE of them at most), a pair can only reach it by
+   sharing a rare one. Pairs that share a rare shingle are compared (its groups are of RARE documents at most), and so are
+   pairs across components that have few rare ones, each once, in the first band that it shares. All other pairs are
+   proven to be apart. So no link between different texts is skipped by the grouping, and groups don't square.
 
 At the threshold a pair misses all bands with probability (1 - t^ROWS)^BANDS, and the verification adds at most MISS a batch.
 Hot buckets are never gathered: leaders are sums over buckets, and pairs come from joins that AQE can split.
@@ -29,7 +35,7 @@ from . import common as C
 
 WORDS, THRESHOLD = 5, 80  # shingle length, similarity in percent
 BANDS, ROWS, BATCH, MISS = 27, 5, 27, 1e-6
-SMALL, LEADER_ROUNDS = 24, 4
+RARE, BITS = 8, 128
 _SEED = 12345
 
 
@@ -55,10 +61,10 @@ def shingle_sets(texts: pa.Array, k: int) -> list[np.ndarray]:
         if m >= k:
             out.append(np.unique(s[a : b - k + 1]))
         elif m:
-            x = np.uint64(m)
+            one = np.array([m], np.uint64)
             for v in h[a:b]:
-                x = C.mix64(np.array([x], np.uint64) * step)[0] + v
-            out.append(np.array([x], np.uint64))
+                one = C.mix64(one * step) + v
+            out.append(one)
         else:
             out.append(np.zeros(0, np.uint64))
     return out
@@ -73,41 +79,60 @@ def signature(s: np.ndarray, a: np.ndarray, b: np.ndarray) -> np.ndarray:
 
 
 def sketches(docs: DataFrame, k: int = WORDS, text: str = "text") -> DataFrame:
-    """doc_id, n (set size), c1 and c2 (128-bit hash of the set), sig (BANDS * ROWS x 4 bytes; null for an empty set)."""
+    """doc_id, n (set size), c1 and c2 (128-bit hash of the set), sig (BANDS * ROWS x 4 bytes; null for an empty set), w1 and w2 (the
+    lowest bits of its first 128 min-hashes)."""
     import hashlib
 
-    schema = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("c1", pa.int64()), ("c2", pa.int64()), ("sig", pa.binary())])
+    schema = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("c1", pa.int64()), ("c2", pa.int64()), ("sig", pa.binary()), ("w1", pa.int64()), ("w2", pa.int64())])
 
     def run(batches):
         a, b = _multipliers()
         for x in C.pieces(batches, text):
-            n, c, sig = [], [], []
+            n, c, sig, low = [], [], [], []
             for s in shingle_sets(C.field(x, text), k):
                 n.append(len(s))
                 c.append(np.frombuffer(hashlib.blake2b(s.tobytes(), digest_size=16).digest(), np.int64) if len(s) else (0, 0))
-                sig.append(signature(s, a, b).tobytes() if len(s) else None)
-            c = np.array(c, np.int64).reshape(-1, 2)
-            yield C.batch(schema, doc_id=C.field(x, "doc_id").cast(pa.int64()), n=n, c1=c[:, 0], c2=c[:, 1], sig=pa.array(sig, pa.binary()))
+                own = signature(s, a, b)
+                sig.append(own.tobytes() if len(s) else None)
+                low.append(np.packbits((own[:BITS] & 1).astype(np.uint8)).view(np.int64))
+            c, low = np.array(c, np.int64).reshape(-1, 2), np.array(low, np.int64).reshape(-1, 2)
+            yield C.batch(schema, doc_id=C.field(x, "doc_id").cast(pa.int64()), n=n, c1=c[:, 0], c2=c[:, 1], sig=pa.array(sig, pa.binary()), w1=low[:, 0], w2=low[:, 1])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), text).mapInArrow(run, "doc_id long, n long, c1 long, c2 long, sig binary")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), text).mapInArrow(run, "doc_id long, n long, c1 long, c2 long, sig binary, w1 long, w2 long")
 
 
 def buckets(reps: DataFrame) -> DataFrame:
-    """bucket, id: BANDS rows for each (id, sig)."""
-    schema = pa.schema([("bucket", pa.int64()), ("id", pa.int64())])
+    """bucket, band, id, n: BANDS rows for each (id, n, sig)."""
+    schema = pa.schema([("bucket", pa.int64()), ("band", pa.int32()), ("id", pa.int64()), ("n", pa.int64())])
 
     def run(batches):
-        salt = C.mix64(np.arange(1, BANDS + 1, dtype=np.uint64))
         for x in batches:
             if x.num_rows:
-                data, _ = C.raw_binary(C.field(x, "sig"))
-                sig = data.view(np.uint32).reshape(x.num_rows, BANDS, ROWS).astype(np.uint64)
-                h = np.broadcast_to(salt, (x.num_rows, BANDS)).copy()
-                for r in range(ROWS):
-                    h = C.mix64(h * np.uint64(0x9E3779B97F4A7C15) + sig[:, :, r])
-                yield C.batch(schema, bucket=h.view(np.int64).ravel(), id=np.repeat(C.field(x, "id").to_numpy(), BANDS))
+                k = x.num_rows
+                h = band_hashes(C.raw_binary(C.field(x, "sig"))[0], k)
+                rep = lambda c: np.repeat(C.field(x, c).to_numpy(), BANDS)
+                yield C.batch(schema, bucket=h.view(np.int64).ravel(), band=np.tile(np.arange(BANDS, dtype=np.int32), k), id=rep("id"), n=rep("n"))
 
-    return reps.select("id", "sig").mapInArrow(run, "bucket long, id long")
+    return reps.select("id", "n", "sig").mapInArrow(run, "bucket long, band int, id long, n long")
+
+
+def band_hashes(sigs: np.ndarray, k: int) -> np.ndarray:
+    """k x BANDS hashes of the bands of k signatures (their bytes in a row)."""
+    sig = sigs.view(np.uint32).reshape(k, BANDS, ROWS).astype(np.uint64)
+    h = np.broadcast_to(C.mix64(np.arange(1, BANDS + 1, dtype=np.uint64)), (k, BANDS)).copy()
+    for r in range(ROWS):
+        h = C.mix64(h * np.uint64(0x9E3779B97F4A7C15) + sig[:, :, r])
+    return h
+
+
+def cells(member: DataFrame, threshold: int) -> DataFrame:
+    """member (bucket, band, id, n) by cell: each row in the cell of its size class and of the next; cells of one row go. size: rows of the cell;
+    mass: the sizes of all cells of the id; at: the class of the cell; own: that of the row."""
+    own = F.floor(F.log(F.col("n").cast("double")) / F.lit(float(np.log(100 / threshold) * 1.001))).cast("int")
+    rows = member.withColumn("own", own).withColumn("at", F.explode(F.array(F.col("own"), F.col("own") + 1))).withColumn("cell", F.xxhash64("bucket", "at"))
+    size = rows.groupBy("cell").agg(F.count("*").alias("size")).where("size > 1")
+    rows = C.cut(rows.select("cell", "band", "id", "own", "at").join(size, "cell"), "cells")
+    return C.cut(rows.join(rows.groupBy("id").agg(F.sum("size").alias("mass")), "id"), "cells")
 
 
 def least_matches(threshold: float, batch: int = BATCH, miss: float = MISS, total: int = BANDS * ROWS) -> list[tuple[int, int]]:
@@ -126,6 +151,20 @@ def least_matches(threshold: float, batch: int = BATCH, miss: float = MISS, tota
     return out
 
 
+def most_differing_bits(threshold: float, bits: int = BITS, miss: float = MISS) -> int:
+    """The most differing bits that keep a pair: bits of min-hashes agree with probability (1 + s) / 2, s uniform before; the
+    posterior's tail is taken at the threshold, as the chance of more differing bits there."""
+    import math
+
+    p, tail, k = (1 - threshold) / 2, 0.0, bits
+    while k > 0:
+        tail += math.comb(bits, k) * p**k * (1 - p) ** (bits - k)
+        if tail >= miss:
+            return k
+        k -= 1
+    return k
+
+
 def survivors(pairs: DataFrame, reps: DataFrame, threshold: int = THRESHOLD) -> DataFrame:
     """pairs: a, b. Those that no batch of min-hashes rules out."""
     steps = least_matches(threshold / 100)
@@ -194,41 +233,83 @@ def components(links: DataFrame) -> DataFrame:
     return edges.select(F.col("u").alias("id"), F.col("v").alias("comp")).unionAll(edges.select(F.col("v").alias("id"), F.col("v").alias("comp")).distinct())
 
 
+def rare_shingles(docs: DataFrame, ids: DataFrame, k: int, text: str) -> DataFrame:
+    """id, g, f: shingles of the documents in ids that at most RARE of them have, and how many do."""
+    schema = pa.schema([("id", pa.int64()), ("g", pa.int64())])
+
+    def run(batches):
+        for x in C.pieces(batches, text):
+            sets = shingle_sets(C.field(x, text), k)
+            yield C.batch(schema, id=np.repeat(C.field(x, "id").to_numpy(), [len(v) for v in sets]), g=np.concatenate(sets).view(np.int64) if sets else np.zeros(0, np.int64))
+
+    own = docs.select(F.col("doc_id").cast("long").alias("id"), text).join(ids, "id", "left_semi")
+    rows = C.cut(own.mapInArrow(run, "id long, g long").distinct(), "shingles")
+    few = rows.groupBy("g").agg(F.count("*").alias("f")).where(F.col("f") <= RARE)
+    return C.cut(rows.join(few, "g").select("id", "g", "f"), "rare")
+
+
+def across(now: DataFrame, reps: DataFrame, rare: DataFrame, threshold: int) -> DataFrame:
+    """now: cell, band, id, own, at, comp, big. a, b: pairs of different components that share a cell and may reach the threshold without a
+    shared rare shingle, each from the first band that it shares and the cell of its larger size class, if their bits don't differ
+    too much. A side of each pair lies outside the cell's largest component."""
+
+    def bands(batches):
+        for x in batches:
+            if x.num_rows:
+                h = band_hashes(C.raw_binary(C.field(x, "sig"))[0], x.num_rows).astype(np.uint32)
+                yield pa.RecordBatch.from_arrays([C.field(x, "id"), pa.array([r.tobytes() for r in h], pa.binary()), C.field(x, "n"), C.field(x, "w1"), C.field(x, "w2")], names=["id", "bands", "n", "w1", "w2"])
+
+    # rows with so many rare shingles that no partner of any size is left don't go in at all
+    common = F.col("n") - F.coalesce("r", F.lit(0))
+    own = reps.join(now.select("id").distinct(), "id", "left_semi").join(rare.groupBy("id").agg(F.count("*").alias("r")), "id", "left").withColumn("common", common)
+    own = own.where(F.col("common") * 100 >= F.col("n") * threshold)
+    own = own.select("id", "sig", "n", "w1", "w2").mapInArrow(bands, "id long, bands binary, n long, w1 long, w2 long").join(own.select("id", "common"), "id")
+    rows = C.cut(now.join(own, "id"), "across")
+    x, y = rows.where("comp <> big").alias("x"), rows.alias("y")
+    first = F.expr("NOT exists(sequence(0, x.band), i -> i < x.band AND substring(x.bands, 4 * i + 1, 4) = substring(y.bands, 4 * i + 1, 4))")
+    differ = F.bit_count(F.col("x.w1").bitwiseXOR(F.col("y.w1"))) + F.bit_count(F.col("x.w2").bitwiseXOR(F.col("y.w2")))
+    needs = threshold * (F.col("x.n") + F.col("y.n"))
+    ok = (
+        (F.col("x.cell") == F.col("y.cell")) & (F.col("x.comp") != F.col("y.comp")) & ((F.col("y.comp") == F.col("y.big")) | (F.col("x.id") < F.col("y.id")))
+        & (F.col("x.at") == F.greatest("x.own", "y.own")) & (F.least("x.common", "y.common") * (100 + threshold) >= needs)
+        & (differ <= most_differing_bits(threshold / 100)) & first
+    )
+    return x.join(y, ok).select(F.least("x.id", "y.id").alias("a"), F.greatest("x.id", "y.id").alias("b")).distinct()
+
+
 def clusters(docs: DataFrame, k: int = WORDS, threshold: int = THRESHOLD, text: str = "text") -> DataFrame:
     """doc_id, n_shingles, component_id for each row of docs (doc_id, text)."""
     docs = C.columns_only(docs, "doc_id", text)
     sketch = C.cut(sketches(docs, k, text), "sketches")
     classes = C.cut(sketch.where("n > 0").groupBy("c1", "c2").agg(F.min("doc_id").alias("id")), "classes")
     reps = C.cut(
-        sketch.where("n > 0").withColumnRenamed("doc_id", "id").join(classes, ["c1", "c2", "id"]).select("id", "c1", "c2", "n", "sig").dropDuplicates(["c1", "c2"]), "reps"
+        sketch.where("n > 0").withColumnRenamed("doc_id", "id").join(classes, ["c1", "c2", "id"]).select("id", "c1", "c2", "n", "sig", "w1", "w2").dropDuplicates(["c1", "c2"]), "reps"
     )
     rows = buckets(reps)
-    shared = rows.groupBy("bucket").agg(F.count("*").alias("size"), F.min("id").alias("lead")).where("size > 1")
-    member = C.cut(rows.join(shared, "bucket"), "members")  # bucket, id, size, lead: buckets of several classes
-
-    links = None
-    done = None  # pairs that were compared
-    comp = None
-    for round_ in range(LEADER_ROUNDS + 1):
-        if round_ == 0:
-            pairs = member.where("id <> lead").select(F.col("lead").alias("a"), F.col("id").alias("b")).distinct()
-        else:
-            now = member.select("bucket", "id", "size").join(comp, "id", "left").select("bucket", "id", "size", F.coalesce("comp", "id").alias("comp"))
-            split = now.groupBy("bucket").agg(F.min("comp").alias("low"), F.max("comp").alias("high"), F.min_by("id", F.xxhash64("id", F.lit(round_))).alias("lead"), F.min_by("comp", F.xxhash64("id", F.lit(round_))).alias("lead_comp")).where("low <> high")
-            now = C.cut(now.join(split.select("bucket", "lead", "lead_comp"), "bucket"), "open")
-            if now.isEmpty():
-                break
-            small = F.col("size") <= SMALL if round_ < LEADER_ROUNDS else F.lit(True)
-            near = now.where(small & (F.lit(round_ == 1) | (F.col("size") > SMALL)))
-            across = near.alias("x").join(near.alias("y"), (F.col("x.bucket") == F.col("y.bucket")) & (F.col("x.comp") < F.col("y.comp"))).select(F.least("x.id", "y.id").alias("a"), F.greatest("x.id", "y.id").alias("b"))
-            stars = now.where(~small & (F.col("comp") != F.col("lead_comp"))).select(F.least("id", "lead").alias("a"), F.greatest("id", "lead").alias("b"))
-            pairs = across.unionAll(stars).distinct().join(done, ["a", "b"], "left_anti")
-        pairs = C.cut(pairs, "pairs")
-        found = C.cut(verified(C.cut(survivors(pairs, reps, threshold), "survivors"), docs, k, threshold, text), "links")
-        done = pairs if done is None else done.unionAll(pairs)
-        links = found if links is None else links.unionAll(found)
-        if round_ == 0 or not found.isEmpty():
-            comp = C.cut(components(links), "components")
+    shared = rows.groupBy("bucket").agg(F.count("*").alias("k")).where("k > 1").select("bucket")
+    cell = cells(rows.join(shared, "bucket"), threshold)
+    lead = cell.groupBy("cell").agg(F.max(F.struct("mass", (-F.col("id")).alias("id"))).alias("m")).select("cell", (-F.col("m.id")).alias("lead"))
+    met = C.cut(cell.join(lead, "cell").where("id <> lead").select(F.least("id", "lead").alias("a"), F.greatest("id", "lead").alias("b")).distinct(), "pairs")
+
+    def linked(pairs: DataFrame) -> DataFrame:
+        return C.cut(verified(C.cut(survivors(pairs, reps, threshold), "survivors"), docs, k, threshold, text), "links")
+
+    links = linked(met)
+    comp = C.cut(components(links), "components")
+    now = C.cut(cell.select("cell", "band", "id", "own", "at").join(comp, "id", "left").withColumn("comp", F.coalesce("comp", "id")), "named")
+    part = now.groupBy("cell", "comp").agg(F.count("*").alias("k"))
+    split = part.groupBy("cell").agg(F.count("*").alias("comps"), F.max(F.struct("k", "comp")).alias("m")).where("comps > 1")
+    now = C.cut(now.join(split.select("cell", F.col("m.comp").alias("big")), "cell"), "open")
+    if not now.isEmpty():
+        ids = C.cut(now.select("id", "comp").distinct(), "ids")
+        rare = rare_shingles(docs, ids.select("id"), k, text)
+        group = rare.where("f > 1").join(ids, "id")
+        x, y = group.alias("x"), group.alias("y")
+        sharing = x.join(y, (F.col("x.g") == F.col("y.g")) & (F.col("x.id") < F.col("y.id")) & (F.col("x.comp") != F.col("y.comp"))).select(F.col("x.id").alias("a"), F.col("y.id").alias("b"))
+        more = sharing.distinct().unionAll(across(now, reps, rare, threshold)).distinct().join(met, ["a", "b"], "left_anti")
+        found = linked(C.cut(more, "pairs"))
+        if not found.isEmpty():
+            comp = C.cut(components(links.unionAll(found)), "components")
     named = classes.join(comp, "id", "left").select("c1", "c2", F.coalesce("comp", "id").alias("component_id"))
     out = sketch.select("doc_id", "n", "c1", "c2")
     return out.where("n > 0").join(named, ["c1", "c2"]).select("doc_id", F.col("n").alias("n_shingles"), "component_id").unionAll(
