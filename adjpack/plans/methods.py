@@ -54,7 +54,7 @@ def fold_roundtrip(s, d):
 
 
 for _g in ("pages", "cp"):
-    query(f"{_g}_gaps", S.graph(_g, "").replace(" WITH", "WITH") + f", {S.gaps_cte()} SELECT src AS node, dst AS succ, gap FROM gp")(lambda s, d, g=_g: gaps.encode_long(G.load_graph(s, d, g).arcs))
+    query(f"{_g}_gaps", S.graph(_g, "") + f", {S.gaps_cte()} SELECT src AS node, dst AS succ, gap FROM gp")(lambda s, d, g=_g: gaps.encode_long(G.load_graph(s, d, g).arcs))
 
 
 @query("gaps_decode_roundtrip", S.graph("pages", "SELECT src AS node, dst AS succ FROM arcs"))
@@ -206,13 +206,13 @@ def ref_code_window(s, d):
 
 
 query("best_codes")(lambda s, d: explore.best_codes(G.load_graph(s, d, "pages_t"), P))
-query("redundant_intervals")(lambda s, d: explore.redundant_intervals(G.ps(s, d) if False else G.load_graph(s, d, "pages_t"), P))
+query("redundant_intervals")(lambda s, d: explore.redundant_intervals(G.load_graph(s, d, "pages_t"), P))
 query("link_classes", S.with_choice("pages_t", 7, None, "SELECT 7 AS w, CAST(NULL AS INT) AS r_max, (SELECT count(*) FROM arcs) AS m, CAST(sum(n_copied) AS BIGINT) AS n_copied, CAST(sum(n_int) AS BIGINT) AS n_interval, CAST(sum(n_res) AS BIGINT) AS n_residual FROM ch1 JOIN cand USING (x, r)"))(
     lambda s, d: measures.link_classes(shards.grid(G.load_graph(s, d, "pages_t"), (7,), (None,)))
 )
 
 
-@query("front_coded_keys", f"WITH {S._WEB}, p AS (SELECT node, key, coalesce(lag(key) OVER (PARTITION BY node // 64 ORDER BY node), '') AS prev FROM nodes), q AS (SELECT *, least(length(key), length(prev), 255) AS m FROM p), f AS (SELECT node, key, coalesce(list_filter(range(1, m + 1), i -> key[i] <> prev[i])[1] - 1, m) AS shared FROM q) SELECT node, CAST(shared AS BIGINT) AS shared, 16 + 8 * strlen(key[shared + 1:]) AS bits FROM f")
+@query("front_coded_keys", f"WITH {S._WEB}, p AS (SELECT node, key, coalesce(lag(key) OVER (PARTITION BY node // 64 ORDER BY node), '') AS prev FROM nodes), q AS (SELECT *, least(length(key), length(prev), 255) AS m FROM p), f AS (SELECT node, key, coalesce(list_filter(range(1, m + 1), lambda i: key[i] <> prev[i])[1] - 1, m) AS shared FROM q) SELECT node, CAST(shared AS BIGINT) AS shared, 16 + 8 * strlen(key[shared + 1:]) AS bits FROM f")
 def front_coded_keys(s, d):
     return numbering.front_coded_bits(G.pages(s, d).nodes)
 

@@ -260,7 +260,7 @@ def op_stream_tumbling(s, d):
 @query("op_stream_watermark_late")
 def op_stream_watermark_late(s, d):
     """Days that a watermark of two days has closed, in append mode; the last ones stay open."""
-    e = streams.events_stream(s, d).withWatermark("ts", "2 days")
+    e = streams.events_stream(s, d).withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "2 days")
     return streams.drain(streams.windowed(e), f"late_{uuid.uuid4().hex}")
 
 
@@ -312,7 +312,6 @@ def written(s, d):
 
 
 _LISTS = "SELECT x AS node, count(dst) AS d, coalesce(string_agg(CAST(dst AS VARCHAR), ',' ORDER BY dst), '') AS succ FROM range(0, (SELECT n FROM n)) u(x) LEFT JOIN arcs ON src = x{} GROUP BY x"
-_TEXT = F.array_join(F.transform("succ", lambda v: v.cast("string")), ",").alias("succ") if False else None
 
 
 def listed(df):
@@ -320,7 +319,14 @@ def listed(df):
 
 
 query("op_datasource_packed", S.graph("pages_t", _LISTS.format("")))(lambda s, d: listed(s.read.format("packedgraph").load(written(s, d))))
-query("op_datasource_pushed_filter", S.graph("pages_t", _LISTS.format(" WHERE x = 77")))(lambda s, d: listed(s.read.format("packedgraph").load(written(s, d)).where("node = 77")))
+
+
+@query("op_datasource_pushed_filter", S.graph("pages_t", _LISTS.format(" WHERE x = 77")))
+def op_datasource_pushed_filter(s, d):
+    s.conf.set("spark.sql.python.filterPushdown.enabled", "true")  # a setting of the running session
+    return listed(s.read.format("packedgraph").option("push", "true").load(written(s, d)).where("node = 77"))
+
+
 query("op_packed_write_read", S.graph("pages_t", "SELECT src, dst FROM arcs"))(lambda s, d: packed.PackedGraph.read(s, written(s, d)).arcs())
 
 
@@ -330,7 +336,7 @@ def op_recursive_chain(s, d):
     return chains.path(c, c.where("node % 37 = 5"))
 
 
-query("op_two_hop", S.graph("pages", "SELECT a.src, b.dst, count(*) AS paths FROM arcs a JOIN arcs b ON b.src = a.dst GROUP BY ALL"))(lambda s, d: verbs.two_hop(G.pages(s, d)))
+query("op_two_hop", S.graph("conv", "SELECT a.src, b.dst, count(*) AS paths FROM arcs a JOIN arcs b ON b.src = a.dst GROUP BY ALL"))(lambda s, d: verbs.two_hop(G.conv(s, d)))
 query("op_common_neighbours", S.graph("ps", "SELECT x AS a, x + 1 AS b, count(c.dst) AS common FROM range(0, (SELECT n - 1 FROM n)) u(x) LEFT JOIN (SELECT a.src, a.dst FROM arcs a JOIN arcs b ON b.src = a.src + 1 AND b.dst = a.dst) c ON c.src = x GROUP BY x"))(lambda s, d: (lambda g: verbs.common_neighbours(g, s.range(max(0, g.n_src - 1)).select(F.col("id").alias("a"), (F.col("id") + 1).alias("b"))))(G.ps(s, d)))
 query("op_triangles", S.graph("conv", "").rstrip() + ", e AS (SELECT DISTINCT least(src, dst) AS a, greatest(src, dst) AS b FROM arcs WHERE src <> dst) SELECT count(*) AS triangles FROM e x JOIN e y ON y.a = x.b JOIN e z ON z.a = x.a AND z.b = y.b")(lambda s, d: verbs.triangles(G.conv(s, d)))
 query("op_triangles_parts", S.graph("pp", "").rstrip() + ", e AS (SELECT src AS a, dst AS b FROM arcs WHERE src < dst) SELECT count(*) AS triangles FROM e x JOIN e y ON y.a = x.b JOIN e z ON z.a = x.a AND z.b = y.b")(lambda s, d: verbs.triangles(G.pp(s, d)))

@@ -86,7 +86,7 @@ def choices(w: int, r_max: int | None, name: str) -> str:
     return f"""{name}_l AS (SELECT x, list({{'r': r, 'bits': bits}} ORDER BY bits, r) AS c FROM cand WHERE r <= {w} GROUP BY x),
 {name}_r AS (SELECT CAST(-1 AS BIGINT) AS x, CAST({[0] * w} AS INT[]) AS ring, CAST(0 AS BIGINT) AS r, CAST(0 AS BIGINT) AS bits, 0 AS chain
  UNION ALL SELECT x, list_prepend(chain, ring[1:{w - 1}]), r, bits, chain FROM (SELECT x, ring, CAST(p.r AS BIGINT) AS r, p.bits AS bits, CASE WHEN p.r = 0 THEN 0 ELSE ring[p.r] + 1 END AS chain
- FROM (SELECT l.x, q.ring, list_filter(l.c, e -> e.r = 0 OR q.ring[e.r] < {limit})[1] AS p FROM {name}_r q JOIN {name}_l l ON l.x = q.x + 1))),
+ FROM (SELECT l.x, q.ring, list_filter(l.c, lambda e: e.r = 0 OR q.ring[e.r] < {limit})[1] AS p FROM {name}_r q JOIN {name}_l l ON l.x = q.x + 1))),
 {name} AS (SELECT x, r, bits, chain FROM {name}_r WHERE x >= 0)"""
 
 

@@ -1,7 +1,8 @@
-"""A Python data source `packedgraph`: reads a written packed graph as lists, and takes over equality filters on node.
+"""A Python data source `packedgraph`: reads a written packed graph as lists. With the option push it takes over equality
+filters on node; the session must then have spark.sql.python.filterPushdown.enabled.
 
     spark.dataSource.register(PackedSource)
-    spark.read.format("packedgraph").load(path).where("node = 7")
+    spark.read.format("packedgraph").option("push", "true").load(path).where("node = 7")
 
 The folder must be one that Python can open on all workers.
 """
@@ -30,7 +31,8 @@ class PackedSource(DataSource):
         return ADJ
 
     def reader(self, schema):
-        return PackedReader(self.options["path"])
+        kind = PushingReader if self.options.get("push", "false").lower() == "true" else PackedReader
+        return kind(self.options["path"])
 
 
 class PackedReader(DataSourceReader):
@@ -42,13 +44,6 @@ class PackedReader(DataSourceReader):
         self.params, self.size, self.n = m["params"], m["size"], m["n"]
         self.wanted: list[int] | None = None
 
-    def pushFilters(self, filters):
-        for f in filters:
-            if isinstance(f, EqualTo) and f.attribute == ("node",):
-                self.wanted = [f.value] if self.wanted is None else [v for v in self.wanted if v == f.value]
-            else:
-                yield f
-
     def partitions(self):
         at = f"{self.path}/lists"
         every = {int(d.split("=")[1]): f"{at}/{d}" for d in os.listdir(at) if d.startswith("shard=")}
@@ -73,3 +68,12 @@ class PackedReader(DataSourceReader):
             if 0 <= x < self.n:
                 got = s.eager(x)
                 yield (x, len(got), got)
+
+
+class PushingReader(PackedReader):
+    def pushFilters(self, filters):
+        for f in filters:
+            if isinstance(f, EqualTo) and f.attribute == ("node",):
+                self.wanted = [f.value] if self.wanted is None else [v for v in self.wanted if v == f.value]
+            else:
+                yield f

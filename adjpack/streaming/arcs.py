@@ -33,7 +33,7 @@ def sessions(events: DataFrame, gap: str = "6 hours") -> DataFrame:
 
 def deduplicated(events: DataFrame, delay: str = "1 hour") -> DataFrame:
     """src, dst, ts: arcs of users and events, each once within the watermark."""
-    return events.select(F.col("user_id").alias("src"), F.col("event_id").alias("dst"), "ts").withWatermark("ts", delay).dropDuplicatesWithinWatermark(["src", "dst"])
+    return events.select(F.col("user_id").alias("src"), F.col("event_id").alias("dst"), F.col("ts").cast("timestamp").alias("ts")).withWatermark("ts", delay).dropDuplicatesWithinWatermark(["src", "dst"])
 
 
 def gap_state(arcs: DataFrame) -> DataFrame:
