@@ -84,6 +84,16 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, per_class: i
     return columns_only(docs, "doc_id", "text").join(F.broadcast(chosen), "doc_id")
 
 
+def narrowed(df: DataFrame, col: str, ids: DataFrame, bits: int = 23) -> DataFrame:
+    """df without most rows whose col isn't among ids' (first column), before a join on it: a bitmap of 2^bits hashed slots is summed
+    from ids and broadcast as 2^bits / 64 rows at most, whatever the number of ids. No row with such an id goes."""
+    slot = lambda c: F.pmod(F.xxhash64(F.col(c).cast("long")), F.lit(1 << bits))
+    bit = lambda s: F.expr(f"shiftleft(1L, cast({s} % 64 as int))")
+    words = ids.select(slot(ids.columns[0]).alias("__s")).groupBy(F.expr("__s div 64").alias("__w")).agg(F.bit_or(bit("__s")).alias("__b"))
+    keep = df.withColumn("__s", slot(col)).withColumn("__w", F.expr("__s div 64")).join(F.broadcast(words), "__w").where(F.col("__b").bitwiseAND(bit("__s")) != 0)
+    return keep.select(*df.columns)
+
+
 # ---------------------------------------------------------------- byte tables
 
 def byte_table(word_bytes: set[int], lower: bool = True) -> np.ndarray:

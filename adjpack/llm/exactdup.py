@@ -131,9 +131,10 @@ def screen(incoming: DataFrame, filters: DataFrame, buckets: int) -> DataFrame:
 def confirm(pairs: DataFrame, new_docs: DataFrame, old_docs: DataFrame, text: str = "text") -> DataFrame:
     """pairs: digest, new_id, old_id. The digests for which the two documents' texts are equal byte by byte."""
     t = F.coalesce(F.col(text), F.lit(""))
-    a = pairs.join(new_docs.select(F.col("doc_id").alias("new_id"), t.alias("a")), "new_id")
-    b = a.join(old_docs.select(F.col("doc_id").alias("old_id"), t.alias("b")), "old_id")
-    return b.where(F.col("a") == F.col("b")).select("digest").distinct()
+    own = lambda docs, c: C.narrowed(docs.select(F.col("doc_id").alias(c), t.alias("t")), c, pairs.select(c)).withColumnRenamed("t", c[0])
+    a = pairs.join(own(new_docs, "new_id"), "new_id")
+    b = a.join(own(old_docs, "old_id"), "old_id")
+    return b.where(F.col("n") == F.col("o")).select("digest").distinct()
 
 
 def dedup(new_docs: DataFrame, old_docs: DataFrame) -> DataFrame:
