@@ -34,12 +34,21 @@ class Graph:
         """links: src_key, dst_key; universe: key. Numbered in order of keys; dangling targets are nodes."""
         keys = universe.select("key").unionAll(links.select(F.col("src_key").alias("key"))).unionAll(links.select(F.col("dst_key").alias("key")))
         nodes = numbering.lexicographic(keys)
-        return cls(resolve(links, nodes), nodes.count(), nodes.count(), nodes)
+        n = nodes.count()  # from the written numbering
+        return cls(resolve(links, nodes), n, n, nodes)
 
     @classmethod
     def from_pages(cls, pages: DataFrame) -> Graph:
         return cls.from_keys(web.extract_links(pages), web.page_keys(pages))
 
+    @classmethod
+    def from_packed(cls, spark, path: str) -> Graph:
+        """The graph of a written packed graph; its arcs are decoded when they are read."""
+        from .packed import PackedGraph
+
+        p = PackedGraph.read(spark, path)
+        return cls(p.arcs(), p.n, p.n)
+
     def distinct(self) -> Graph:
         return Graph(self.arcs.distinct(), self.n_src, self.n_dst, self.nodes)
 

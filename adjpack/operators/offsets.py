@@ -57,16 +57,16 @@ def block_layout(bits: DataFrame, j: int, degree_code: str) -> DataFrame:
     return bits.withColumn("h", length("d", degree_code)).groupBy(F.expr(f"node div {j}").alias("block")).agg(F.min("node").alias("first_node"), F.sum("h").alias("header_bits"), F.sum(F.col("bits") - F.col("h")).alias("body_bits"))
 
 
-def locate(offsets: DataFrame, positions: DataFrame, span_bits: int = 4096) -> DataFrame:
-    """As-of join: for each position (column pos) the node with the greatest offset <= pos. Offsets are spread over the cells of
+def locate(offsets: DataFrame, total: int, positions: DataFrame, span_bits: int = 4096) -> DataFrame:
+    """As-of join: for each position (column pos) below total the node with the greatest offset <= pos. Offsets are spread over the cells of
     span_bits that their lists touch, so the join is by equality of cells."""
     nxt = F.lead("bit_offset").over(Window.partitionBy(F.expr(f"node div {NODES_PER_PART}")).orderBy("node"))
     first = offsets.where(F.col("node") % NODES_PER_PART == 0).select((F.expr(f"node div {NODES_PER_PART}") - 1).alias("p"), F.col("bit_offset").alias("after"))
     rows = offsets.withColumn("end", nxt).withColumn("p", F.expr(f"node div {NODES_PER_PART}")).join(F.broadcast(first), "p", "left")
-    rows = rows.withColumn("end", F.coalesce("end", "after")).withColumn("hi", F.coalesce(F.col("end") - 1, F.col("bit_offset")))
-    cells = rows.where(F.col("end").isNull() | (F.col("end") > F.col("bit_offset"))).select("node", "bit_offset", "end", F.explode(F.sequence(F.expr(f"bit_offset div {span_bits}"), F.expr(f"hi div {span_bits}"))).alias("cell"))
+    rows = rows.withColumn("end", F.coalesce("end", "after", F.lit(total).cast("long"))).where(F.col("end") > F.col("bit_offset"))
+    cells = rows.select("node", "bit_offset", "end", F.explode(F.sequence(F.expr(f"bit_offset div {span_bits}"), F.expr(f"(end - 1) div {span_bits}"))).alias("cell"))
     want = positions.withColumn("cell", F.expr(f"pos div {span_bits}"))
-    return want.join(cells, "cell").where("pos >= bit_offset AND (end IS NULL OR pos < end)").select("pos", "node", "bit_offset")
+    return want.join(cells, "cell").where("pos >= bit_offset AND pos < end").select("pos", "node", "bit_offset")
 
 
 def block_of(ids: DataFrame, blocks: DataFrame, j: int) -> DataFrame:

@@ -219,10 +219,10 @@ def front_coded_keys(s, d):
 
 query("key_lookup", f"WITH {S._WEB} SELECT key, node FROM nodes WHERE node % 37 = 5")(lambda s, d: (lambda n: numbering.lookup_key(n, numbering.lookup_node(n, n.where(SAMPLE).select("node")).select("key")))(G.pages(s, d).nodes))
 _COMPONENTS = f"""dch AS (SELECT c.x, c.d, c.r, c.bits FROM ch1 JOIN cand c USING (x, r)), mx AS (SELECT x, r, k, len, max(k) OVER (PARTITION BY x, r) AS mx FROM rn)
-SELECT 'd' AS kind, count(*) AS n, CAST(sum({S.bits('d', 'gamma')}) AS BIGINT) AS bits FROM dch UNION ALL SELECT 'r', count(*), CAST(sum(r + 1) AS BIGINT) FROM dch WHERE d > 0
-UNION ALL SELECT 'b', count(*), CAST(sum({S.bits('bk.b', 'gamma')}) AS BIGINT) FROM dch JOIN bk USING (x, r)
-UNION ALL SELECT 'block', count(*), CAST(sum(CASE WHEN k = 0 THEN {S.bits('len', 'gamma')} ELSE {S.bits('len - 1', 'gamma')} END) AS BIGINT) FROM dch JOIN mx USING (x, r) WHERE k < mx.mx
-UNION ALL SELECT 'residual', CAST(sum(rs.n_res) AS BIGINT), CAST(sum(rs.bits) AS BIGINT) FROM dch JOIN rs USING (x, r)"""
+SELECT 'd' AS kind, count(*) AS n, CAST(coalesce(sum({S.bits('d', 'gamma')}), 0) AS BIGINT) AS bits FROM dch UNION ALL SELECT 'r', count(*), CAST(coalesce(sum(r + 1), 0) AS BIGINT) FROM dch WHERE d > 0
+UNION ALL SELECT 'b', count(*), CAST(coalesce(sum({S.bits('bk.b', 'gamma')}), 0) AS BIGINT) FROM dch JOIN bk USING (x, r)
+UNION ALL SELECT 'block', count(*), CAST(coalesce(sum(CASE WHEN k = 0 THEN {S.bits('len', 'gamma')} ELSE {S.bits('len - 1', 'gamma')} END), 0) AS BIGINT) FROM dch JOIN mx USING (x, r) WHERE k < mx.mx
+UNION ALL SELECT 'residual', CAST(coalesce(sum(rs.n_res), 0) AS BIGINT), CAST(coalesce(sum(rs.bits), 0) AS BIGINT) FROM dch JOIN rs USING (x, r)"""
 query("bits_by_component", S.with_choice("pages_t", 7, None, "").rstrip() + ", " + _COMPONENTS)(lambda s, d: shards.component_bits(G.load_graph(s, d, "pages_t"), P.but(r_max=None)).where(~F.col("kind").isin("i", "left", "len")))
 query("chain_lengths", S.with_choice("pages_t", 7, None, "SELECT x AS node, chain AS chain_len FROM ch1"))(lambda s, d: chains.lengths(shards.choice(G.load_graph(s, d, "pages_t"), P.but(r_max=None))))
 query("chain_histogram", S.with_choice("ps", 7, None, "SELECT chain AS chain_len, count(*) AS nodes FROM ch1 GROUP BY chain"))(lambda s, d: chains.histogram(shards.choice(G.ps(s, d), P.but(r_max=None))))
@@ -235,7 +235,7 @@ for _g, _n in (("pages", "gap_hist_pages"), ("pages_t", "gap_hist_pages_t"), ("c
 query(
     "power_law",
     " UNION ALL ".join(
-        f"SELECT * FROM ({S.graph(g, '').rstrip()}, {_HIST} SELECT '{g}' AS graph, round(regr_slope(ln(n), ln(gap)), 6) AS slope, round(regr_intercept(ln(n), ln(gap)), 6) AS intercept, round(regr_r2(ln(n), ln(gap)), 6) AS r2, round(max(n) FILTER (gap = 1) / exp(regr_intercept(ln(n), ln(gap))), 6) AS excess FROM hs)"
+        f"SELECT * FROM ({S.graph(g, '').rstrip()}, {_HIST} SELECT '{g}' AS graph, round(regr_slope(ln(n), ln(gap)), 6) AS slope, round(regr_intercept(ln(n), ln(gap)), 6) AS intercept, CASE WHEN count(*) > 1 THEN round(regr_r2(ln(n), ln(gap)), 6) END AS r2, round(max(n) FILTER (gap = 1) / exp(regr_intercept(ln(n), ln(gap))), 6) AS excess FROM hs)"
         for g in ("pages", "pages_t", "cp")
     ),
 )(lambda s, d: _union(stats.power_law(stats.gap_histogram(G.load_graph(s, d, g))).select(F.lit(g).alias("graph"), "*") for g in ("pages", "pages_t", "cp")))
@@ -284,8 +284,8 @@ query("offset_sizes", S.with_choice("pages_t", 7, 3, "SELECT j, (SELECT n FROM n
 query("align_overhead", S.with_choice("pages_t", 7, 3, "SELECT CAST(sum(bits) AS BIGINT) AS plain_bits, CAST(sum((bits + 7) // 8 * 8) AS BIGINT) AS aligned_bits, round(CAST(sum((bits + 7) // 8 * 8) - sum(bits) AS DOUBLE) / sum(bits), 6) AS overhead FROM ch1"))(lambda s, d: offsets.align_overhead(_bits(s, d)))
 query("offsets_bytes", S.with_choice("pages_t", 7, 3, "SELECT x AS node, CAST(coalesce(sum((bits + 7) // 8) OVER (ORDER BY x ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS byte_offset FROM ch1"))(lambda s, d: offsets.byte_aligned(_bits(s, d)))
 query("offsets_tiered", S.with_choice("pages_t", 7, 3, "SELECT tier, nodes, CAST(20 AS BIGINT) AS width, CAST(ceil(nodes / CASE tier WHEN 0 THEN 16 WHEN 1 THEN 4 ELSE 1 END) * 20 AS BIGINT) AS size FROM (SELECT CAST(CASE WHEN d < 4 THEN 0 WHEN d < 16 THEN 1 ELSE 2 END AS BIGINT) AS tier, count(*) AS nodes FROM un GROUP BY 1)"))(lambda s, d: offsets.tiered(_bits(s, d), (1 << 20) - 1))
-query("offsets_split", S.with_choice("pages_t", 7, 3, "").rstrip() + f", {_OFF} SELECT CASE WHEN d >= 4 THEN 'memory' ELSE 'disk' END AS part, count(*) AS entries, CAST(sum(o) AS BIGINT) AS total FROM of JOIN un ON un.x = node GROUP BY 1")(
-    lambda s, d: _union(df.agg(F.count("*").alias("entries"), F.sum("bit_offset").alias("total")).select(F.lit(n).alias("part"), "*") for n, df in zip(("memory", "disk"), offsets.split_by_degree(_bits(s, d), 4)))
+query("offsets_split", S.with_choice("pages_t", 7, 3, "").rstrip() + f", {_OFF} SELECT CASE WHEN d >= 2 THEN 'memory' ELSE 'disk' END AS part, count(*) AS entries, CAST(sum(o) AS BIGINT) AS total FROM of JOIN un ON un.x = node GROUP BY 1")(
+    lambda s, d: _union(df.agg(F.count("*").alias("entries"), F.sum("bit_offset").alias("total")).select(F.lit(n).alias("part"), "*") for n, df in zip(("memory", "disk"), offsets.split_by_degree(_bits(s, d), 2)))
 )
 query("block_header_bits", S.with_choice("pages_t", 7, 3, f"SELECT ch1.x // 16 AS block, min(ch1.x) AS first_node, CAST(sum({S.bits('d', 'gamma')}) AS BIGINT) AS header_bits, CAST(sum(bits - {S.bits('d', 'gamma')}) AS BIGINT) AS body_bits FROM ch1 JOIN un USING (x) GROUP BY ch1.x // 16"))(lambda s, d: offsets.block_layout(_bits(s, d), 16, "gamma"))
 

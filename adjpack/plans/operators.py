@@ -109,10 +109,10 @@ query("op_anti_dangling", S.graph("pages", "SELECT DISTINCT dst AS node FROM arc
 query("op_window_distance_join", S.graph("ps", "SELECT a.src AS x, y.src AS y, CAST(k.r AS INT) AS r, count(*) AS shared FROM arcs a, range(1, 4) k(r) JOIN arcs y ON y.dst = a.dst AND y.src = a.src - k.r GROUP BY ALL"))(lambda s, d: reference.pairs(G.ps(s, d).arcs, 3))
 
 
-@query("op_asof_offset", S.with_choice("pages_t", 7, 3, "").rstrip() + ", of AS (SELECT x AS node, CAST(coalesce(sum(bits) OVER (ORDER BY x ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS o FROM ch1), p AS (SELECT i * 101 AS pos FROM range(0, 100) t(i)) SELECT pos, node, o AS bit_offset FROM p ASOF JOIN of ON p.pos >= of.o")
+@query("op_asof_offset", S.with_choice("pages_t", 7, 3, "").rstrip() + ", of AS (SELECT x AS node, CAST(coalesce(sum(bits) OVER (ORDER BY x ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS o FROM ch1), p AS (SELECT i * 101 AS pos FROM range(0, 100) t(i)) SELECT pos, node, o AS bit_offset FROM p ASOF JOIN of ON p.pos >= of.o WHERE pos < (SELECT sum(bits) FROM ch1)")
 def op_asof_offset(s, d):
-    off = offsets.full(shards.choice(G.load_graph(s, d, "pages_t"), P))
-    return offsets.locate(off, s.range(100).select((F.col("id") * 101).alias("pos")), 256)
+    c = cut(shards.choice(G.load_graph(s, d, "pages_t"), P))
+    return offsets.locate(offsets.full(c), c.agg(F.sum("bits")).first()[0] or 0, s.range(100).select((F.col("id") * 101).alias("pos")), 256)
 
 
 @query("op_range_block_join", S.with_choice("pages_t", 7, 3, f"SELECT u.x AS node, u.x // 16 AS block, b.first_node, b.body_bits FROM range(0, (SELECT n FROM n)) u(x) JOIN (SELECT ch1.x // 16 AS block, min(ch1.x) AS first_node, CAST(sum(bits - {S.bits('d', 'gamma')}) AS BIGINT) AS body_bits FROM ch1 JOIN un USING (x) GROUP BY ch1.x // 16) b ON b.block = u.x // 16"))
@@ -160,7 +160,7 @@ query("op_pivot_grid", f"SELECT graph, r_max, max(bits_per_link) FILTER (w = 1)
     lambda s, d: measures.pivot(measures.grid({"ps": G.ps(s, d)})).withColumnsRenamed({"1": "w1", "3": "w3", "7": "w7"})
 )
 query("op_percentile_gaps", S.graph("cp", "").rstrip() + f", {S.gaps_cte()} SELECT count(*) AS m, quantile_cont(gap, 0.25) AS p25, quantile_cont(gap, 0.5) AS p50, quantile_cont(gap, 0.75) AS p75, quantile_cont(gap, 0.99) AS p99 FROM gp")(lambda s, d: stats.gap_percentiles(G.cp(s, d)))
-query("op_regression_loglog", S.graph("ps", "").rstrip() + ", hs AS (SELECT gap, count(*) AS n FROM (SELECT dst - lag(dst) OVER (PARTITION BY src ORDER BY dst) AS gap FROM arcs) WHERE gap IS NOT NULL GROUP BY gap) SELECT round(regr_slope(ln(n), ln(gap)), 6) AS slope, round(regr_intercept(ln(n), ln(gap)), 6) AS intercept, round(regr_r2(ln(n), ln(gap)), 6) AS r2, round(max(n) FILTER (gap = 1) / exp(regr_intercept(ln(n), ln(gap))), 6) AS excess FROM hs")(lambda s, d: stats.power_law(stats.gap_histogram(G.ps(s, d))))
+query("op_regression_loglog", S.graph("ps", "").rstrip() + ", hs AS (SELECT gap, count(*) AS n FROM (SELECT dst - lag(dst) OVER (PARTITION BY src ORDER BY dst) AS gap FROM arcs) WHERE gap IS NOT NULL GROUP BY gap) SELECT round(regr_slope(ln(n), ln(gap)), 6) AS slope, round(regr_intercept(ln(n), ln(gap)), 6) AS intercept, CASE WHEN count(*) > 1 THEN round(regr_r2(ln(n), ln(gap)), 6) END AS r2, round(max(n) FILTER (gap = 1) / exp(regr_intercept(ln(n), ln(gap))), 6) AS excess FROM hs")(lambda s, d: stats.power_law(stats.gap_histogram(G.ps(s, d))))
 
 # ---------------------------------------------------------------- windows, sort, limits
 
@@ -178,10 +178,15 @@ def op_gaps_decode_window(s, d):
 
 
 query("op_running_offset", S.graph("ps", "SELECT x AS node, CAST(coalesce(sum(d) OVER (ORDER BY x ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS first_link FROM (SELECT x, count(dst) AS d FROM range(0, (SELECT n FROM n)) u(x) LEFT JOIN arcs ON src = x GROUP BY x)"))(lambda s, d: offsets.running(adjacency.degrees(G.ps(s, d)), "d").select("node", F.col("at").alias("first_link")))
-_WIN = Window.partitionBy(F.expr("node div 256")).orderBy("node")
+
+
+def near():
+    return Window.partitionBy(F.expr("node div 256")).orderBy("node")
+
+
 _DEG = "(SELECT x AS node, count(dst) AS d FROM range(0, (SELECT n FROM n)) u(x) LEFT JOIN arcs ON src = x GROUP BY x)"
-query("op_rows_frame_w", S.graph("op", f"SELECT node, CAST(coalesce(sum(d) OVER (PARTITION BY node // 256 ORDER BY node ROWS BETWEEN 7 PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS before FROM {_DEG}"))(lambda s, d: adjacency.degrees(G.op(s, d)).select("node", F.coalesce(F.sum("d").over(_WIN.rowsBetween(-7, -1)), F.lit(0)).alias("before")))
-query("op_range_frame_w", S.graph("op", f"SELECT node, max(d) OVER (PARTITION BY node // 256 ORDER BY node RANGE BETWEEN 7 PRECEDING AND 7 FOLLOWING) AS near FROM {_DEG} WHERE d > 0"))(lambda s, d: adjacency.degrees(G.op(s, d)).where("d > 0").select("node", F.max("d").over(_WIN.rangeBetween(-7, 7)).alias("near")))
+query("op_rows_frame_w", S.graph("op", f"SELECT node, CAST(coalesce(sum(d) OVER (PARTITION BY node // 256 ORDER BY node ROWS BETWEEN 7 PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS before FROM {_DEG}"))(lambda s, d: adjacency.degrees(G.op(s, d)).select("node", F.coalesce(F.sum("d").over(near().rowsBetween(-7, -1)), F.lit(0)).alias("before")))
+query("op_range_frame_w", S.graph("op", f"SELECT node, max(d) OVER (PARTITION BY node // 256 ORDER BY node RANGE BETWEEN 7 PRECEDING AND 7 FOLLOWING) AS near FROM {_DEG} WHERE d > 0"))(lambda s, d: adjacency.degrees(G.op(s, d)).where("d > 0").select("node", F.max("d").over(near().rangeBetween(-7, 7)).alias("near")))
 query("op_islands_runs", S.graph("sp", "SELECT src AS node, min(dst) AS \"left\", count(*) AS len FROM (SELECT *, dst - row_number() OVER (PARTITION BY src ORDER BY dst) AS g FROM arcs) GROUP BY src, g"))(lambda s, d: intervals.islands(G.sp(s, d).arcs.select(F.col("src").alias("node"), F.col("dst").alias("succ"))))
 
 

@@ -75,7 +75,7 @@ ex AS (SELECT pr.x, pr.r, a.dst FROM pr JOIN arcs a ON a.src = pr.x LEFT JOIN ar
 il AS (SELECT x, r, min(dst) AS lo, count(*) AS len FROM (SELECT *, dst - row_number() OVER ({cell} dst) AS g FROM ex) GROUP BY x, r, g),
 iv AS (SELECT x, r, count(*) AS i, sum(len) AS n_int, sum({bits("CASE WHEN p IS NULL THEN " + fold_sql("lo - x") + " ELSE lo - p - 1 END", c['left'])} + {bits(f'len - {l_min or 1}', c['len'])}) AS bits FROM (SELECT *, lag(lo + len) OVER ({cell} lo) AS p FROM il WHERE len >= {lm}) GROUP BY x, r),
 rs AS (SELECT x, r, count(*) AS n_res, sum({bits("CASE WHEN p IS NULL THEN " + fold_sql("v - x") + " ELSE v - p - 1 END", c['residual'])}) AS bits FROM (SELECT *, lag(v) OVER ({cell} v) AS p FROM (SELECT x, r, unnest(range(lo, lo + len)) AS v FROM il WHERE len < {lm})) GROUP BY x, r),
-cand AS (SELECT pr.x, un.d, pr.r, coalesce(bk.b, 0) AS b, pr.c AS n_copied, coalesce(iv.n_int, 0) AS n_int, coalesce(rs.n_res, 0) AS n_res, CAST({bits('un.d', c['d'])} + CASE WHEN un.d > 0{'' if w else ' AND false'} THEN {bits('pr.r', c['r'])} ELSE 0 END
+cand AS MATERIALIZED (SELECT pr.x, un.d, pr.r, coalesce(bk.b, 0) AS b, pr.c AS n_copied, coalesce(iv.n_int, 0) AS n_int, coalesce(rs.n_res, 0) AS n_res, CAST({bits('un.d', c['d'])} + CASE WHEN un.d > 0{'' if w else ' AND false'} THEN {bits('pr.r', c['r'])} ELSE 0 END
  + CASE WHEN pr.r > 0 THEN {bits('bk.b', c['b'])} + bk.bits ELSE 0 END + CASE WHEN un.d > pr.c THEN {bits('coalesce(iv.i, 0)', c['i']) if by_int else '0'} + coalesce(iv.bits, 0) + coalesce(rs.bits, 0) ELSE 0 END AS BIGINT) AS bits
  FROM pr JOIN un ON un.x = pr.x LEFT JOIN bk ON bk.x = pr.x AND bk.r = pr.r LEFT JOIN iv ON iv.x = pr.x AND iv.r = pr.r LEFT JOIN rs ON rs.x = pr.x AND rs.r = pr.r)"""
 
@@ -83,7 +83,7 @@ cand AS (SELECT pr.x, un.d, pr.r, coalesce(bk.b, 0) AS b, pr.c AS n_copied, coal
 def choices(w: int, r_max: int | None, name: str) -> str:
     """CTE `name`(x, r, bits, chain): the pass from left to right with the last w chain lengths as state. Needs cand."""
     limit = 1 << 30 if r_max is None else r_max
-    return f"""{name}_l AS (SELECT x, list({{'r': r, 'bits': bits}} ORDER BY bits, r) AS c FROM cand WHERE r <= {w} GROUP BY x),
+    return f"""{name}_l AS MATERIALIZED (SELECT x, list({{'r': r, 'bits': bits}} ORDER BY bits, r) AS c FROM cand WHERE r <= {w} GROUP BY x),
 {name}_r AS (SELECT CAST(-1 AS BIGINT) AS x, CAST({[0] * w} AS INT[]) AS ring, CAST(0 AS BIGINT) AS r, CAST(0 AS BIGINT) AS bits, 0 AS chain
  UNION ALL SELECT x, list_prepend(chain, ring[1:{w - 1}]), r, bits, chain FROM (SELECT x, ring, CAST(p.r AS BIGINT) AS r, p.bits AS bits, CASE WHEN p.r = 0 THEN 0 ELSE ring[p.r] + 1 END AS chain
  FROM (SELECT l.x, q.ring, list_filter(l.c, lambda e: e.r = 0 OR q.ring[e.r] < {limit})[1] AS p FROM {name}_r q JOIN {name}_l l ON l.x = q.x + 1))),

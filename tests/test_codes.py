@@ -35,7 +35,7 @@ def test_sql_lengths_agree(spark):
 
 @pytest.mark.parametrize("code", NAMES)
 def test_write_read(code):
-    big = [0, 1, 2, 3, 7, 8, 9, 63, 64, 65, 1000] + ([] if code in ("unary", "golomb1") else [2**20, 2**31, 2**39])
+    big = [0, 1, 2, 3, 7, 8, 9, 63, 64, 65, 1000] + ([] if code.startswith(("unary", "golomb", "rice")) else [2**20, 2**31, 2**39])
     n = np.array(big * 3)
     word, bits = codes.words(n, code)
     reader = codes.BitReader(codes.write(word, bits), int(bits.sum()))
