@@ -69,10 +69,27 @@ def columns_only(df: DataFrame, *cols: str) -> DataFrame:
     return renamed.select(*cols)
 
 
+def unclashed(df: DataFrame) -> DataFrame:
+    """df with distinct names, also without regard to case: of clashing columns the first that is all lower-case (or else the first) keeps
+    its name, the others get __2, __3 and so on."""
+    low = [c.lower() for c in df.columns]
+    if len(set(low)) == len(low):
+        return df
+    head = {v: next((i for i, c in enumerate(df.columns) if c == v), low.index(v)) for v in low}
+    names, seen = [], {}
+    for i, c in enumerate(df.columns):
+        if head[low[i]] == i:
+            names.append(c)
+        else:
+            seen[low[i]] = seen.get(low[i], 1) + 1
+            names.append(f"{c}__{seen[low[i]]}")
+    return df.toDF(*names)
+
+
 def without(df: DataFrame, *cols: str) -> DataFrame:
-    """df without the columns of these names in any case."""
-    low = {c.lower() for c in cols}
-    return df.drop(*[c for c in df.columns if c.lower() in low]) if any(c.lower() in low for c in df.columns) else df
+    """unclashed df without the columns of these names in any case: operators that add columns start from it."""
+    df, low = unclashed(df), {c.lower() for c in cols}
+    return df.drop(*[c for c in df.columns if c.lower() in low])
 
 
 def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, per_class: int, train) -> DataFrame:

@@ -33,7 +33,7 @@ class FuseFilter:
     @staticmethod
     def places(keys: np.ndarray, seed: int, segment: int, count: int) -> tuple[np.ndarray, np.ndarray]:
         """Three slots of each key, in neighbouring segments, and its fingerprint."""
-        h = C.mix64(keys.astype(np.uint64) + np.uint64(seed) * np.uint64(0x9E3779B97F4A7C15))
+        h = C.mix64(keys.astype(np.uint64) + np.uint64(seed * 0x9E3779B97F4A7C15 % (1 << 64)))
         mask = np.uint64(segment - 1)
         a = ((h >> np.uint64(32)) * np.uint64(count * segment)) >> np.uint64(32)
         b = (a + np.uint64(segment)) ^ ((h >> np.uint64(18)) & mask)
@@ -139,6 +139,7 @@ def confirm(pairs: DataFrame, new_docs: DataFrame, old_docs: DataFrame, text: st
 
 def dedup(new_docs: DataFrame, old_docs: DataFrame) -> DataFrame:
     """doc_id, keep_id, group_size, kept, text_sha256, for all rows of both; old_docs is the snapshot."""
+    old_docs, new_docs = (C.columns_only(x, "doc_id", "text") for x in (old_docs, new_docs))
     both = C.cut(digests(old_docs).withColumn("old", F.lit(True)).unionByName(digests(new_docs).withColumn("old", F.lit(False))), "digests")
     snap = C.cut(groups(both.where("old")), "snapshot")
     new = C.cut(groups(both.where("not old")), "batch")

@@ -9,7 +9,7 @@ language, so that the parse is a table walk, done for thousands of text segments
 Segments are SEGMENT symbols long; a phrase doesn't cross a segment's end, for any language.
 
 Edge cases: null texts and texts without a letter get `und` and score 0; repeated rows and ties are judged alike (a tie goes
-to the first language in binary order); an empty training table makes everything `und`; other columns are ignored.
+to the first language in binary order); an empty training table makes everything `und`; other columns are passed on (of names that clash but for case, all but one get a suffix).
 """
 
 from __future__ import annotations
@@ -27,7 +27,7 @@ SEGMENT = 1024
 UND = "und"
 #: Letters get symbols by frequency in the sample, SYMBOLS - 2 of them; 0 is for what isn't a letter, 1 for rarer letters.
 SYMBOLS = 64
-_FLAG = np.int32(1 << 30)
+_SHIFT = 29
 
 
 def training_sample(docs: DataFrame, text="text", lang="lang", doc_id="doc_id") -> DataFrame:
@@ -35,7 +35,7 @@ def training_sample(docs: DataFrame, text="text", lang="lang", doc_id="doc_id")
     Partial aggregation keeps a hot language from meeting in one task."""
     h = F.xxhash64(F.col(doc_id), F.lit(17))
     return (
-        docs.where(F.col(lang).isNotNull() & F.col(text).isNotNull())
+        C.columns_only(docs, doc_id, text, lang).where(F.col(lang).isNotNull() & F.col(text).isNotNull())
         .select(F.col(lang).alias("lang"), F.pmod(h, F.lit(SAMPLE_DOCS)).alias("bin"), h.alias("h"), F.substring(text, 1, SAMPLE_CHARS).alias("t"))
         .groupBy("lang", "bin").agg(F.min_by("t", F.struct("h", "t")).alias("t"))
     )
@@ -76,11 +76,14 @@ def suffix_automaton(s: np.ndarray, width: int) -> np.ndarray:
 
 
 def walk_table(nxt: np.ndarray) -> np.ndarray:
-    """Flat table of state * width + symbol -> next state's row start, with a flag where a new phrase begins.
-    A symbol that the sample lacks is a phrase of its own, after which the walk is at the root."""
+    """Flat table of state * width + symbol -> next state's row start, and above bit _SHIFT how many phrases begin. A symbol that
+    continues no phrase begins one; a symbol that the sample lacks is a phrase of its own, after which the walk is at the root and the
+    next phrase is counted already."""
     width = nxt.shape[1]
-    root = np.where(nxt[0] < 0, 0, nxt[0])
-    return np.where(nxt < 0, (root[None, :] * width) | _FLAG, nxt * width).astype(np.int32).ravel()
+    begin = np.where(nxt[0] < 0, 2 << _SHIFT, (1 << _SHIFT) | (np.maximum(nxt[0], 0) * width))
+    out = np.where(nxt < 0, begin[None, :], nxt * width)
+    out[0][nxt[0] < 0] = 1 << _SHIFT
+    return out.astype(np.int32).ravel()
 
 
 def symbols_of(text: str, table: np.ndarray) -> np.ndarray:
@@ -157,10 +160,10 @@ class CrossParser:
             c = flat[start[:a] + step]
             for state, new, walk in zip(states, news, self.walks):
                 got = walk[state[:a] + c]
-                new[:a] += got >> 30
-                np.bitwise_and(got, _FLAG - 1, out=state[:a])
+                new[:a] += got >> _SHIFT
+                np.bitwise_and(got, (1 << _SHIFT) - 1, out=state[:a])
         for j in range(k):
-            counts[:, j] = np.bincount(owner, weights=news[j], minlength=n)
+            counts[:, j] = np.bincount(owner, weights=news[j] - (states[j] == 0), minlength=n)  # at the root no next phrase began
         return counts, size, letters
 
     def predict(self, texts: list[str | None]) -> tuple[list[str], np.ndarray]:

@@ -96,7 +96,7 @@ class Counter:
 def frequent_pieces(docs: DataFrame, path: str, text: str = "text") -> dict[str, int]:
     """Counts of the FREQUENT pieces that occur most in SAMPLE_ROWS rows; it only saves time."""
     seen: dict[str, int] = {}
-    for r in docs.select(F.substring(text, 1, SAMPLE_CHARS).alias("t")).limit(SAMPLE_ROWS).collect():
+    for r in C.columns_only(docs, text).select(F.substring(text, 1, SAMPLE_CHARS).alias("t")).limit(SAMPLE_ROWS).collect():
         for w in (r["t"] or "").split(" ")[1:-1]:
             if w and not w[0].isspace() and not w[-1].isspace():
                 seen[w] = seen.get(w, 0) + 1

@@ -11,7 +11,7 @@ it is fitted on training documents that the counts haven't seen.
 
 Fitted on a bounded sample of the labelled rows (PER_CLASS documents of each class); n-grams beyond MAX_NGRAMS are left
 to the backoff. Edge cases: null and empty texts, and texts without words, have ratios of 0 and the score that
-follows; repeated rows score alike; with no labelled rows of either class every score is 0.
+follows; repeated rows score alike; extra columns are passed on (of names that clash but for case, all but one get a suffix); with no labelled rows of either class every score is 0.
 """
 
 from __future__ import annotations
