@@ -15,16 +15,24 @@ from pyspark.sql import functions as F
 from adjpack.llm import common, decontaminate, exactdup, language, mixing, neardup
 
 
+COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
+
+
+def own(spark: SparkSession, docs: DataFrame) -> DataFrame:
+    """The columns of documents; extra ones, whatever their names, go."""
+    return common.columns_only(docs, *COLUMNS)
+
+
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Rejects documents whose language can't be told (no letters). Learns from labelled rows with crc32(doc_id) mod 4 <> 2."""
-    common.ship(spark)
+    docs = own(common.ship(spark), docs)
     model = language.fit(docs.where(common.crc_mod("doc_id", 4) != 2))
     return language.identify(docs, model).where(F.col("lang_pred") != language.UND).select(*docs.columns)
 
 
 def exact_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of equal texts the row with the largest doc_id stays; of rows that repeat it, one."""
-    common.ship(spark)
+    docs = own(common.ship(spark), docs)
     slim = docs.select("doc_id", "text")
     odd = common.crc_mod("doc_id", 2)
     rows = common.cut(exactdup.dedup(slim.where(odd == 1), slim.where(odd == 0)).where("kept").select("doc_id", "text_sha256"), "kept")
@@ -36,21 +44,21 @@ def exact_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group stays: that of least doc_id. Five words, similarity 0.8."""
-    common.ship(spark)
+    docs = own(common.ship(spark), docs)
     kept = neardup.clusters(docs.select("doc_id", "text")).where("doc_id = component_id").select("doc_id")
     return docs.join(kept.distinct(), "doc_id", "left_semi").select(*docs.columns)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops documents that hold a window of a benchmark item."""
-    common.ship(spark)
+    docs = own(common.ship(spark), docs)
     found = decontaminate.contamination(docs, common.table(spark, sf_dir, "benchmark"))
     return found.where("n_hit = 0").select(*docs.columns)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The mixed stream: one row for each emitted copy (see adjpack.llm.mixing)."""
-    return mixing.mix(docs)
+    return mixing.mix(own(common.ship(spark), docs))
 
 
 STAGES = [("language_id", language_id), ("exact_dedup", exact_dedup), ("near_dedup", near_dedup), ("decontamination", decontamination), ("mixing", mix_sources)]
