@@ -235,7 +235,7 @@ for _g, _n in (("pages", "gap_hist_pages"), ("pages_t", "gap_hist_pages_t"), ("c
 query(
     "power_law",
     " UNION ALL ".join(
-        f"SELECT * FROM ({S.graph(g, '').rstrip()}, {_HIST} SELECT '{g}' AS graph, round(regr_slope(ln(n), ln(gap)), 6) AS slope, round(regr_intercept(ln(n), ln(gap)), 6) AS intercept, CASE WHEN count(*) > 1 THEN round(regr_r2(ln(n), ln(gap)), 6) END AS r2, round(max(n) FILTER (gap = 1) / exp(regr_intercept(ln(n), ln(gap))), 6) AS excess FROM hs)"
+        f"SELECT * FROM ({S.graph(g, '').rstrip()}, {_HIST} SELECT '{g}' AS graph, CASE WHEN NOT isnan(regr_slope(ln(n), ln(gap))) THEN round(regr_slope(ln(n), ln(gap)), 6) END AS slope, CASE WHEN NOT isnan(regr_intercept(ln(n), ln(gap))) THEN round(regr_intercept(ln(n), ln(gap)), 6) END AS intercept, CASE WHEN NOT isnan(regr_r2(ln(n), ln(gap))) THEN round(regr_r2(ln(n), ln(gap)), 6) END AS r2, round(max(n) FILTER (gap = 1) / exp(regr_intercept(ln(n), ln(gap))), 6) AS excess FROM hs)"
         for g in ("pages", "pages_t", "cp")
     ),
 )(lambda s, d: _union(stats.power_law(stats.gap_histogram(G.load_graph(s, d, g))).select(F.lit(g).alias("graph"), "*") for g in ("pages", "pages_t", "cp")))

@@ -160,7 +160,7 @@ query("op_pivot_grid", f"SELECT graph, r_max, max(bits_per_link) FILTER (w = 1)
     lambda s, d: measures.pivot(measures.grid({"ps": G.ps(s, d)})).withColumnsRenamed({"1": "w1", "3": "w3", "7": "w7"})
 )
 query("op_percentile_gaps", S.graph("cp", "").rstrip() + f", {S.gaps_cte()} SELECT count(*) AS m, quantile_cont(gap, 0.25) AS p25, quantile_cont(gap, 0.5) AS p50, quantile_cont(gap, 0.75) AS p75, quantile_cont(gap, 0.99) AS p99 FROM gp")(lambda s, d: stats.gap_percentiles(G.cp(s, d)))
-query("op_regression_loglog", S.graph("ps", "").rstrip() + ", hs AS (SELECT gap, count(*) AS n FROM (SELECT dst - lag(dst) OVER (PARTITION BY src ORDER BY dst) AS gap FROM arcs) WHERE gap IS NOT NULL GROUP BY gap) SELECT round(regr_slope(ln(n), ln(gap)), 6) AS slope, round(regr_intercept(ln(n), ln(gap)), 6) AS intercept, CASE WHEN count(*) > 1 THEN round(regr_r2(ln(n), ln(gap)), 6) END AS r2, round(max(n) FILTER (gap = 1) / exp(regr_intercept(ln(n), ln(gap))), 6) AS excess FROM hs")(lambda s, d: stats.power_law(stats.gap_histogram(G.ps(s, d))))
+query("op_regression_loglog", S.graph("ps", "").rstrip() + ", hs AS (SELECT gap, count(*) AS n FROM (SELECT dst - lag(dst) OVER (PARTITION BY src ORDER BY dst) AS gap FROM arcs) WHERE gap IS NOT NULL GROUP BY gap) SELECT CASE WHEN NOT isnan(regr_slope(ln(n), ln(gap))) THEN round(regr_slope(ln(n), ln(gap)), 6) END AS slope, CASE WHEN NOT isnan(regr_intercept(ln(n), ln(gap))) THEN round(regr_intercept(ln(n), ln(gap)), 6) END AS intercept, CASE WHEN NOT isnan(regr_r2(ln(n), ln(gap))) THEN round(regr_r2(ln(n), ln(gap)), 6) END AS r2, round(max(n) FILTER (gap = 1) / exp(regr_intercept(ln(n), ln(gap))), 6) AS excess FROM hs")(lambda s, d: stats.power_law(stats.gap_histogram(G.ps(s, d))))
 
 # ---------------------------------------------------------------- windows, sort, limits
 
