@@ -191,7 +191,7 @@ def survivors(pairs: DataFrame, reps: DataFrame, threshold: int = THRESHOLD) ->
 
 def verified(pairs: DataFrame, docs: DataFrame, k: int = WORDS, threshold: int = THRESHOLD, text: str = "text") -> DataFrame:
     """The pairs whose full sets have 100 * intersection >= threshold * union."""
-    side = lambda c: docs.select(F.col("doc_id").cast("long").alias(c), F.col(text).alias(f"{c}_text"))
+    side = lambda c: C.narrowed(docs.select(F.col("doc_id").cast("long").alias(c), F.col(text).alias(f"{c}_text")), c, pairs.select(c))
     both = pairs.join(side("a"), "a").join(side("b"), "b")
     schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
 
@@ -242,7 +242,7 @@ def rare_shingles(docs: DataFrame, ids: DataFrame, k: int, text: str) -> DataFra
             sets = shingle_sets(C.field(x, text), k)
             yield C.batch(schema, id=np.repeat(C.field(x, "id").to_numpy(), [len(v) for v in sets]), g=np.concatenate(sets).view(np.int64) if sets else np.zeros(0, np.int64))
 
-    own = docs.select(F.col("doc_id").cast("long").alias("id"), text).join(ids, "id", "left_semi")
+    own = C.narrowed(docs.select(F.col("doc_id").cast("long").alias("id"), text), "id", ids).join(ids, "id", "left_semi")
     rows = C.cut(own.mapInArrow(run, "id long, g long").distinct(), "shingles")
     few = rows.groupBy("g").agg(F.count("*").alias("f")).where(F.col("f") <= RARE)
     return C.cut(rows.join(few, "g").select("id", "g", "f"), "rare")
