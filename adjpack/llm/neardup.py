@@ -36,6 +36,7 @@ from . import common as C
 WORDS, THRESHOLD = 5, 80  # shingle length, similarity in percent
 BANDS, ROWS, BATCH, MISS = 27, 5, 27, 1e-6
 RARE, BITS = 8, 128
+BATCH_ROWS = 1000
 _SEED = 12345
 
 
@@ -278,7 +279,18 @@ def across(now: DataFrame, reps: DataFrame, rare: DataFrame, threshold: int) ->
 
 
 def clusters(docs: DataFrame, k: int = WORDS, threshold: int = THRESHOLD, text: str = "text") -> DataFrame:
-    """doc_id, n_shingles, component_id for each row of docs (doc_id, text)."""
+    """doc_id, n_shingles, component_id for each row of docs (doc_id, text). All Python steps run before this returns; meanwhile Arrow batches
+    are of BATCH_ROWS rows at most, since rows of pairs carry two texts."""
+    conf, name = docs.sparkSession.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
+    rows = conf.get(name)
+    conf.set(name, str(min(BATCH_ROWS, int(rows)) if int(rows) > 0 else BATCH_ROWS))
+    try:
+        return _clusters(docs, k, threshold, text)
+    finally:
+        conf.set(name, rows)
+
+
+def _clusters(docs: DataFrame, k: int, threshold: int, text: str) -> DataFrame:
     docs = C.columns_only(docs, "doc_id", text)
     sketch = C.cut(sketches(docs, k, text), "sketches")
     classes = C.cut(sketch.where("n > 0").groupBy("c1", "c2").agg(F.min("doc_id").alias("id")), "classes")
