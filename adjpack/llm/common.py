@@ -101,6 +101,13 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, per_class: i
     return columns_only(docs, "doc_id", "text").join(F.broadcast(chosen), "doc_id")
 
 
+def labelled_rows(docs: DataFrame, labels: DataFrame, label: str, train) -> DataFrame:
+    """Rows of docs (doc_id, text) with `label` (0 or 1) for all labelled ids that meet train, a condition on doc_id. Texts are
+    shuffled for the join, but most of those without such a label are left out before."""
+    ids = labels.where(train & F.col(label).isin(0, 1)).select("doc_id", F.col(label).cast("int").alias("label")).distinct()
+    return narrowed(columns_only(docs, "doc_id", "text"), "doc_id", ids).join(ids, "doc_id")
+
+
 def narrowed(df: DataFrame, col: str, ids: DataFrame, bits: int = 23) -> DataFrame:
     """df without most rows whose col isn't among ids' (first column), before a join on it: a bitmap of 2^bits hashed slots is summed
     from ids and broadcast as 2^bits / 64 rows at most, whatever the number of ids. No row with such an id goes."""

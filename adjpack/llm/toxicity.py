@@ -9,8 +9,13 @@ A document is judged by log-likelihood ratios for each letter: of the whole text
 highest (a few insults in a long text count), and of clipped words. A logistic curve turns these into a score;
 it is fitted on training documents that the counts haven't seen.
 
-Fitted on a bounded sample of the labelled rows (PER_CLASS documents of each class); n-grams beyond MAX_NGRAMS are left
-to the backoff. Edge cases: null and empty texts, and texts without words, have ratios of 0 and the score that
+The counts come from all labelled training rows and all of their n-grams, and are made, summed and joined in Spark. What scoring needs of them is
+kept as a trie: n-grams of more than DISCOUNT documents of a class and their contexts. That is no cut: another n-gram loses its whole count to the
+discount, so its ratio is that of its context's two backoff weights (the shared probability cancels), and a context without such n-grams has
+weights of 1. Context totals and continuation counts include all n-grams. The trie takes 56 bytes an n-gram at most, and is broadcast.
+Only the logistic curve is fitted on a bounded sample (PER_CLASS documents of each class).
+
+Edge cases: null and empty texts, and texts without words, have ratios of 0 and the score that
 follows; repeated rows score alike; extra columns are passed on (of names that clash but for case, all but one get a suffix); with no labelled rows of either class every score is 0.
 """
 
@@ -23,14 +28,18 @@ from pyspark.sql import functions as F
 
 from . import common as C
 
-PER_CLASS, MAX_NGRAMS, ORDER, MAX_WORD = 8_000, 400_000, 5, 48
+PER_CLASS, ORDER, MAX_WORD = 8_000, 5, 48
+#: Characters of distinct words that a counting task gathers before it hands on their n-grams; windows looked up at once.
+GATHER, BLOCK = 4 << 20, 1 << 19
 #: Discount of the highest order: n-grams of as few documents tell nothing by themselves; of the shared orders: the usual one.
 DISCOUNT, SHARED_DISCOUNT, CLIP, BEST = 4.0, 0.75, 4.0, 3
 _START, _END = "\x02", "\x03"
 
 
 class KneserNey:
-    """counts: n-gram of ORDER characters -> in how many (ordinary, toxic) documents it stands."""
+    """The model in plain form, for small counts and tests; Ratios has the same values.
+
+    counts: n-gram of ORDER characters -> in how many (ordinary, toxic) documents it stands."""
 
     def __init__(self, counts: dict[str, tuple[int, int]]):
         self.top = counts
@@ -86,28 +95,90 @@ class KneserNey:
         return sum(self.ratio(g) for g in ngrams(w))
 
 
+def marked(w: str) -> str:
+    return _START * (ORDER - 1) + w.lower()[:MAX_WORD] + _END
+
+
 def ngrams(w: str) -> list[str]:
-    s = _START * (ORDER - 1) + w.lower()[:MAX_WORD] + _END
+    s = marked(w)
     return [s[i : i + ORDER] for i in range(len(s) - ORDER + 1)]
 
 
+class Ratios:
+    """Log-likelihood ratios of n-grams as a trie over code points: level k has sorted keys, the parent's place and a character."""
+
+    def __init__(self, grams: list[str], ratio: np.ndarray, rest: np.ndarray):
+        """ratio: of each n-gram (distinct ones); rest: of the n-grams of the same context that aren't listed."""
+        chars = np.frombuffer("".join(grams).encode("utf-32-le"), np.uint32).reshape(-1, ORDER).astype(np.int64)
+        at, self.keys = np.zeros(len(grams), np.int64), []
+        for k in range(ORDER):
+            keys, at = np.unique(at << 21 | chars[:, k], return_inverse=True)
+            self.keys.append(keys)
+            if k == ORDER - 2:
+                self.rest = np.zeros(len(keys))
+                self.rest[at] = rest
+        self.val = np.zeros(len(grams))
+        self.val[at] = ratio
+
+    def of(self, chars: np.ndarray, starts: np.ndarray) -> np.ndarray:
+        """The ratio of the n-gram at each start."""
+        out = np.zeros(len(starts))
+        if not len(self.val):
+            return out
+        live, at = np.arange(len(starts)), np.zeros(len(starts), np.int64)
+        for k, keys in enumerate(self.keys):
+            key = at << 21 | chars[starts[live] + k]
+            at = np.minimum(np.searchsorted(keys, key), len(keys) - 1)
+            hit = keys[at] == key
+            live, at = live[hit], at[hit]
+            if k == ORDER - 2:
+                out[live] = self.rest[at]
+        out[live] = self.val[at]
+        return out
+
+    def words(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """The sum over each word's n-grams, and how many there are."""
+        total, size = np.zeros(len(words)), np.zeros(len(words), np.int64)
+        part, owner, n = [], [], 0
+        for i, w in enumerate(words):
+            s = marked(w)
+            size[i] = len(s) - ORDER + 1
+            for a in range(0, int(size[i]), BLOCK):
+                part.append(s[a : a + BLOCK + ORDER - 1])
+                owner.append(i)
+                n += len(part[-1])
+                if n >= BLOCK:
+                    self.add(total, part, owner)
+                    part, owner, n = [], [], 0
+        self.add(total, part, owner)
+        return total, size
+
+    def add(self, total: np.ndarray, part: list[str], owner: list[int]) -> None:
+        if not part:
+            return
+        chars = np.frombuffer("".join(part).encode("utf-32-le"), np.uint32).astype(np.int64)
+        n = np.array([len(x) for x in part])
+        first, many = np.cumsum(n) - n, n - ORDER + 1
+        begin = np.cumsum(many) - many
+        v = self.of(chars, np.arange(many.sum()) + np.repeat(first - begin, many))
+        np.add.at(total, owner, np.add.reduceat(v, begin))
+
+
 class Scorer:
     """A model with its logistic curve; words' ratios are kept, up to a bound, between batches."""
 
-    def __init__(self, model: KneserNey | None, weights: tuple = ()):
+    def __init__(self, model: Ratios | None, weights: tuple = ()):
         self.model, self.weights, self.kept = model, weights, {}
 
     def features(self, texts: pa.Array) -> np.ndarray:
         w = C.Words(texts, C.BY_LETTER)
         if len(self.kept) > 400_000:
             self.kept.clear()
-        val, size, kept = np.empty(len(w.uniq)), np.empty(len(w.uniq)), self.kept
-        for i, x in enumerate(w.uniq.cast(pa.binary()).to_pylist()):
-            v = kept.get(x)
-            if v is None:
-                word = x.decode("utf-8", "replace")
-                v = kept[x] = (self.model.word(word), min(len(word), MAX_WORD) + 1)
-            val[i], size[i] = v
+        uniq, kept = w.uniq.cast(pa.binary()).to_pylist(), self.kept
+        new = [x for x in uniq if x not in kept]
+        got = dict(zip(new, zip(*(v.tolist() for v in self.model.words([x.decode("utf-8", "replace") for x in new])))))
+        val, size = (np.array(v, float) for v in zip(*(kept.get(x) or got[x] for x in uniq))) if uniq else (np.zeros(0), np.zeros(0))
+        kept.update((x, v) for x, v in got.items() if len(x) <= 64)
         v, per = val[w.codes], (val / size)[w.codes]
         cv, cs, cc = (np.r_[0, np.cumsum(x)] for x in (v, size[w.codes], np.clip(v, -CLIP, CLIP)))
         lo, hi = w.offs[:-1], w.offs[1:]
@@ -133,7 +204,18 @@ def ngram_counts(rows: DataFrame) -> DataFrame:
     """g, ordinary, toxic: in how many documents of (text, label) rows each n-gram stands. Tasks sum before the shuffle."""
     schema = pa.schema([("g", pa.string()), ("a", pa.int64()), ("t", pa.int64())])
 
+    def spread(words: dict[bytes, list[int]]) -> pa.RecordBatch:
+        got: dict[str, list[int]] = {}
+        for x, (a, t) in words.items():
+            for g in ngrams(x.decode("utf-8", "replace")):
+                s = got.setdefault(g, [0, 0])
+                s[0] += a
+                s[1] += t
+        return C.batch(schema, g=list(got), a=[v[0] for v in got.values()], t=[v[1] for v in got.values()])
+
     def run(batches):
+        words: dict[bytes, list[int]] = {}
+        held = 0
         for b in C.pieces(batches, "text"):
             label = C.field(b, "label").to_numpy()
             w = C.Words(C.field(b, "text"), C.BY_LETTER)
@@ -141,17 +223,47 @@ def ngram_counts(rows: DataFrame) -> DataFrame:
             once = np.unique(row << 32 | w.codes)
             of, word = label[once >> 32], once & 0xFFFFFFFF
             n = [np.bincount(word[of == k], minlength=len(w.uniq)).tolist() for k in (0, 1)]
-            got: dict[str, list[int]] = {}
             for x, a, t in zip(w.uniq.cast(pa.binary()).to_pylist(), *n):
-                for g in ngrams(x.decode("utf-8", "replace")):
-                    s = got.setdefault(g, [0, 0])
-                    s[0] += a
-                    s[1] += t
-            yield C.batch(schema, g=list(got), a=[v[0] for v in got.values()], t=[v[1] for v in got.values()])
+                s = words.get(x)
+                if s is None:
+                    s = words[x] = [0, 0]
+                    held += len(x)
+                s[0] += a
+                s[1] += t
+            if held > GATHER:
+                yield spread(words)
+                words, held = {}, 0
+        if words:
+            yield spread(words)
 
     return rows.select("text", "label").mapInArrow(run, "g string, a long, t long").groupBy("g").agg(F.sum("a").alias("ordinary"), F.sum("t").alias("toxic"))
 
 
+def ratios(counts: DataFrame) -> DataFrame:
+    """g, ratio, rest for n-grams of more than DISCOUNT documents of a class; the totals and shared orders are those of all of counts."""
+    cut_off = lambda c: F.least(F.col(c).cast("double"), F.lit(DISCOUNT))
+    most = F.greatest("ordinary", "toxic")
+    s = lambda c, name: F.sum(c).alias(name)
+    ctx = counts.groupBy(F.expr(f"substring(g, 1, {ORDER - 1})").alias("c")).agg(s("ordinary", "ca"), s("toxic", "ct"), s(cut_off("ordinary"), "da"), s(cut_off("toxic"), "dt"), F.max(most).alias("top"))
+    weight = lambda d, c: F.when(F.col(c) > 0, F.col(d) / F.col(c)).otherwise(1.0)
+    ctx = ctx.where(F.col("top") > DISCOUNT).select("c", "ca", "ct", weight("da", "ca").alias("wa"), weight("dt", "ct").alias("wt"))
+    # shared orders: how many longer n-grams end in each
+    n = [C.cut(counts.groupBy(F.expr(f"substring(g, 2, {ORDER - 1})").alias("h")).agg(F.count(F.lit(1)).alias("n")), "shared")]
+    for k in range(ORDER - 2, 0, -1):
+        n.append(n[-1].groupBy(F.expr(f"substring(h, 2, {k})").alias("h")).agg(F.count(F.lit(1)).alias("n")))
+    totals = [s("n", "tot"), F.count(F.lit(1)).alias("types")]
+    p = F.greatest(F.col("n") - SHARED_DISCOUNT, F.lit(0.0)) / F.col("tot") + SHARED_DISCOUNT * F.col("types") / F.col("tot") * F.col("low")
+    shared = n[-1].crossJoin(n[-1].agg(*totals)).withColumn("low", F.lit(1 / 256)).select("h", p.alias("p"))
+    for k in range(2, ORDER):
+        of, before = n[ORDER - 1 - k], F.expr(f"substring(h, 1, {k - 1})")
+        rows = of.withColumn("c", before).join(of.groupBy(before.alias("c")).agg(*totals), "c").withColumn("s", F.expr(f"substring(h, 2, {k - 1})"))
+        shared = rows.join(shared.select(F.col("h").alias("s"), F.col("p").alias("low")), "s").select("h", p.alias("p"))
+    hot = counts.where(most > DISCOUNT).withColumn("c", F.expr(f"substring(g, 1, {ORDER - 1})")).withColumn("h", F.expr(f"substring(g, 2, {ORDER - 1})"))
+    own = lambda c, tot, w: F.when(F.col(tot) > 0, F.greatest(F.col(c) - DISCOUNT, F.lit(0.0)) / F.col(tot)).otherwise(0.0) + F.col(w) * F.col("p")
+    ratio = F.log(own("toxic", "ct", "wt")) - F.log(own("ordinary", "ca", "wa"))
+    return hot.join(shared, "h").join(ctx, "c").select("g", ratio.alias("ratio"), (F.log("wt") - F.log("wa")).alias("rest"))
+
+
 def logistic(x: np.ndarray, y: np.ndarray, steps: int = 60, ridge: float = 1e-3) -> np.ndarray:
     """Weights (constant first) by Newton's steps."""
     x = np.hstack([np.ones((len(x), 1)), x])
@@ -168,22 +280,24 @@ def logistic(x: np.ndarray, y: np.ndarray, steps: int = 60, ridge: float = 1e-3)
 
 
 def fit(docs: DataFrame, labels: DataFrame, train, label: str = "toxic") -> Scorer:
-    """Learn from labelled rows that meet train (a condition on doc_id): counts from two thirds of them, the curve from the rest."""
-    rows = C.labelled_sample(docs, labels, label, PER_CLASS, train)
+    """Learn from labelled rows that meet train (a condition on doc_id): counts from two thirds of them, the curve from a sample of the rest."""
     rest = F.pmod(F.xxhash64("doc_id", F.lit(3)), F.lit(3)) == 0
-    top = ngram_counts(rows.where(~rest)).orderBy(F.desc(F.col("ordinary") + F.col("toxic")), "g").limit(MAX_NGRAMS).toArrow()
-    n = {g: (a, t) for g, a, t in zip(*(top[c].to_pylist() for c in top.column_names))}
-    if not any(a for a, _ in n.values()) or not any(t for _, t in n.values()):
+    counts = C.cut(ngram_counts(C.labelled_rows(docs, labels, label, train & ~rest)), "counts")
+    seen = counts.agg(F.sum("ordinary").alias("a"), F.sum("toxic").alias("t")).first()
+    if not seen["a"] or not seen["t"]:
         return Scorer(None)
-    shared = docs.sparkSession.sparkContext.broadcast(Scorer(KneserNey(n)))
+    top = ratios(counts).toArrow()
+    model = Ratios(top["g"].to_pylist(), top["ratio"].to_numpy(), top["rest"].to_numpy())
+    rows = C.labelled_sample(docs, labels, label, PER_CLASS, train & rest)
+    shared = docs.sparkSession.sparkContext.broadcast(Scorer(model))
 
     def run(batches):
         for b in C.pieces(batches, "text"):
             x = shared.value.features(C.field(b, "text"))
             yield pa.RecordBatch.from_arrays([C.field(b, "label").cast(pa.int32()), *(pa.array(x[:, j]) for j in range(5))], names=["y", *"abcde"])
 
-    f = rows.where(rest).select("text", "label").mapInArrow(run, "y int, a double, b double, c double, d double, e double").toArrow().sort_by([(k, "ascending") for k in "yabcde"])
-    return Scorer(KneserNey(n), tuple(logistic(np.stack([f[c].to_numpy() for c in "abcde"], 1), f["y"].to_numpy().astype(float)).tolist()))
+    f = rows.select("text", "label").mapInArrow(run, "y int, a double, b double, c double, d double, e double").toArrow().sort_by([(k, "ascending") for k in "yabcde"])
+    return Scorer(model, tuple(logistic(np.stack([f[c].to_numpy() for c in "abcde"], 1), f["y"].to_numpy().astype(float)).tolist()))
 
 
 def score(docs: DataFrame, scorer, text: str = "text") -> DataFrame:

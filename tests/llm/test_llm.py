@@ -152,6 +152,31 @@ def test_kneser_ney_is_a_distribution():
     assert m.ratio("abcdf") > 0 > m.ratio("abcde") and m.ratio("zzzzz") == 0
 
 
+def test_toxicity_counts_all_labelled_rows(llm, monkeypatch):
+    """Every n-gram of every labelled row counts, whatever the bound of the curve's sample; the trie gives the plain model's ratios."""
+    from pyspark.sql import functions as F
+
+    rng = random.Random(5)
+    word = lambda k: "".join(rng.choice("abcdé世" if k else "abcxyz") for _ in range(rng.randint(1, 6)))
+    texts = [" ".join(word(i % 2) for _ in range(12)) for i in range(300)]
+    d = docs_of(llm, texts)
+    labels = llm.createDataFrame([(i, None, i % 2) for i in range(280)], "doc_id long, quality int, toxic int")
+    monkeypatch.setattr(toxicity, "PER_CLASS", 3)
+    rest = F.pmod(F.xxhash64("doc_id", F.lit(3)), F.lit(3)) == 0
+    used = {r["doc_id"] for r in labels.where(~rest).collect()}
+    want = defaultdict(lambda: [0, 0])
+    for i in used:
+        for w in set(texts[i].split()):
+            for g in toxicity.ngrams(w):
+                want[g][i % 2] += 1
+    plain = toxicity.KneserNey({g: tuple(v) for g, v in want.items()})
+    model = toxicity.fit(d, labels, F.lit(True)).model
+    words = sorted({w for t in texts for w in t.split()} | {"zzz", "abzé", "世世世世世世"})
+    got, size = model.words(words)
+    assert np.allclose(got, [plain.word(w) for w in words]) and np.abs(got).max() > 0.1
+    assert size.tolist() == [len(w) + 1 for w in words]
+
+
 # ---------------------------------------------------------------- 3 mixing
 
 def test_mixing_limits_and_budget(llm):
