@@ -4,6 +4,8 @@ Two models give each word's spelling a probability, one learnt from toxic and on
 highest order (ORDER letters) has counts of its own class: of documents, not of occurrences, since words come in bursts.
 Below it both back off to continuation counts that they share, so that a rare expression isn't judged by the few
 documents that have it. Words are parsed alone, from a start mark to an end mark, so each distinct word of a batch is scored once.
+A word is a run of letters and of bytes beyond ASCII; all of it is scored and counted, however long (in blocks), so text without ASCII
+separators is one long word. An n-gram counts once for each distinct word of a document.
 
 A document is judged by log-likelihood ratios for each letter: of the whole text, of the word and of the three words where they are
 highest (a few insults in a long text count), and of clipped words. A logistic curve turns these into a score;
@@ -21,6 +23,8 @@ follows; repeated rows score alike; extra columns are passed on (of names that c
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -28,7 +32,7 @@ from pyspark.sql import functions as F
 
 from . import common as C
 
-PER_CLASS, ORDER, MAX_WORD = 8_000, 5, 48
+PER_CLASS, ORDER = 8_000, 5
 #: Characters of distinct words that a counting task gathers before it hands on their n-grams; windows looked up at once.
 GATHER, BLOCK = 4 << 20, 1 << 19
 #: Discount of the highest order: n-grams of as few documents tell nothing by themselves; of the shared orders: the usual one.
@@ -96,12 +100,12 @@ class KneserNey:
 
 
 def marked(w: str) -> str:
-    return _START * (ORDER - 1) + w.lower()[:MAX_WORD] + _END
+    return _START * (ORDER - 1) + w.lower() + _END
 
 
-def ngrams(w: str) -> list[str]:
+def ngrams(w: str) -> Iterator[str]:
     s = marked(w)
-    return [s[i : i + ORDER] for i in range(len(s) - ORDER + 1)]
+    return (s[i : i + ORDER] for i in range(len(s) - ORDER + 1))
 
 
 class Ratios:
@@ -207,7 +211,7 @@ def ngram_counts(rows: DataFrame) -> DataFrame:
     def spread(words: dict[bytes, list[int]]) -> pa.RecordBatch:
         got: dict[str, list[int]] = {}
         for x, (a, t) in words.items():
-            for g in ngrams(x.decode("utf-8", "replace")):
+            for g in set(ngrams(x.decode("utf-8", "replace"))):
                 s = got.setdefault(g, [0, 0])
                 s[0] += a
                 s[1] += t

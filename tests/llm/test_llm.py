@@ -177,6 +177,27 @@ def test_toxicity_counts_all_labelled_rows(llm, monkeypatch):
     assert size.tolist() == [len(w) + 1 for w in words]
 
 
+def test_toxicity_scores_whole_words(llm, monkeypatch):
+    """What stands late in a long run without separators is counted and scored like the rest; blocks change nothing."""
+    from pyspark.sql import functions as F
+
+    rng = random.Random(6)
+    run = lambda n: "".join(rng.choice("天地人山水火") for _ in range(n))
+    texts = [run(60) + ("愚蠢的東西" if i % 2 else "") + run(5) for i in range(120)] + ["hi" * 500]
+    labels = llm.createDataFrame([(i, None, i % 2) for i in range(121)], "doc_id long, quality int, toxic int")
+    rows = docs_of(llm, texts).join(labels, "doc_id").withColumn("label", F.col("toxic"))
+    n = {r["g"]: (r["ordinary"], r["toxic"]) for r in toxicity.ngram_counts(rows).collect()}
+    assert n["愚蠢的東西"] == (0, 60) and n["hihih"] == (1, 0)
+    plain, hot = toxicity.KneserNey(n), toxicity.ratios(toxicity.ngram_counts(rows)).toArrow()
+    model = toxicity.Ratios(hot["g"].to_pylist(), hot["ratio"].to_numpy(), hot["rest"].to_numpy())
+    base = run(70)
+    words = [base, base[:60] + "愚蠢的東西" + base[60:], "hi" * 500]
+    got, size = model.words(words)
+    assert abs(got[1] - got[0]) > 0.01 and size.tolist() == [71, 76, 1001] and np.allclose(got, [plain.word(w) for w in words])
+    monkeypatch.setattr(toxicity, "BLOCK", 7)
+    assert np.allclose(model.words(words)[0], got)
+
+
 # ---------------------------------------------------------------- 3 mixing
 
 def test_mixing_limits_and_budget(llm):
