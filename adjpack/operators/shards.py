@@ -1,8 +1,9 @@
 """Whole graphs through the shard kernel: costs, choices, records and measures.
 
 Arcs are dealt by src into shards of contiguous nodes: one shuffle, after which all is narrow. A shard is sized by its links. References don't
-cross shards, so with more than one shard a few lists lose candidates (measured as C15); exact_candidates and exact_choice
-take in W lists of halo and pass over islands instead, and give the sequential answer for any sharding.
+cross shards, so with a given number of shards a few lists lose candidates (measured as C15), as in packing, records and symbols.
+exact_candidates and exact_choice take in W lists of halo and pass over islands instead, and give the sequential answer for any sharding.
+candidates, choice and grid do so wherever the number of shards isn't given and there is more than one: their rows don't depend on size.
 """
 
 from __future__ import annotations
@@ -56,7 +57,10 @@ def node_ids(lists: kernel.Lists) -> np.ndarray:
 
 def candidates(g: Graph, p: PackParams, shards: int | None = None) -> DataFrame:
     """CANDS: bits of each node at each distance that is a candidate (0 always)."""
-    return by_shard(g, shard_size(g, p, shards), lambda lists, first, own: candidate_table(lists, p, first), CANDS)
+    size = shard_size(g, p, shards)
+    if shards is None and size < g.n_src:
+        return exact_candidates(g, p)
+    return by_shard(g, size, lambda lists, first, own: candidate_table(lists, p, first), CANDS)
 
 
 def candidate_table(lists: kernel.Lists, p: PackParams, first: int, exact: bool = False) -> pa.Table:
@@ -70,10 +74,41 @@ def candidate_table(lists: kernel.Lists, p: PackParams, first: int, exact: bool
 
 def exact_candidates(g: Graph, p: PackParams, shards: int | None = None) -> DataFrame:
     """CANDS with no loss at shards' borders: each shard also reads the W lists before it."""
+    return by_shard(g, halo_size(g, p, shards), lambda lists, first, own: candidate_table(lists, p, first), CANDS, halo=p.w)
+
+
+def halo_size(g: Graph, p: PackParams, shards: int | None = None) -> int:
+    """shard_size for shards with a halo, which must have more nodes than the window."""
     size = shard_size(g, p, shards)
     if size <= p.w:
-        raise ValueError("shards must have more nodes than the window")
-    return by_shard(g, size, lambda lists, first, own: candidate_table(lists, p, first), CANDS, halo=p.w)
+        if shards is not None:
+            raise ValueError("shards must have more nodes than the window")
+        size = p.w + 1
+    return size
+
+
+def exact_totals(g: Graph, p: PackParams, ws, rs) -> DataFrame:
+    """GRID rows of grid() as one pass over all nodes gives them, for windows of 1 at least."""
+    p = p.but(w=max(ws))
+
+    def run(lists: kernel.Lists, first: int, own: int) -> pa.Table:
+        out = []
+        for r, (bits, x) in enumerate(kernel.costs(lists, p)):
+            ok = np.flatnonzero((bits < kernel.BIG) & (node_ids(lists) >= first))
+            inter = np.bincount(x.int_owner, weights=x.int_len, minlength=lists.n).astype(np.int64)
+            out.append([ok + lists.first, np.full(len(ok), r), bits[ok], lists.deg[ok], x.n_copied[ok], inter[ok], x.n_res[ok]])
+        return pa.table([pa.array(np.concatenate(c), t) for c, t in zip(zip(*out), (pa.int64(), pa.int32(), *[pa.int64()] * 5))], names=["node", "r", "bits", "d", "copied", "inter", "rest"])
+
+    cands = cut(by_shard(g, halo_size(g, p), run, "node long, r int, bits long, d long, copied long, inter long, rest long", halo=p.w), "totals")
+    s = lambda c, name: F.coalesce(F.sum(c), F.lit(0)).cast("long").alias(name)
+    out = None
+    for w in ws:
+        for r_max in rs:
+            got = exact_choice(g, p.but(w=w, r_max=r_max), cands=cands.where(F.col("r") <= w)).select("node", "r", "chain_len").join(cands, ["node", "r"])
+            row = got.agg(F.count("*").alias("n"), s("d", "m"), s("bits", "bits"), s("chain_len", "chain_sum"), F.coalesce(F.max("chain_len"), F.lit(0)).alias("chain_max"), s((F.col("r") > 0).cast("long"), "n_ref"), s("copied", "n_copied"), s("inter", "n_interval"), s("rest", "n_residual"))
+            row = row.select(F.lit(w).cast("int").alias("w"), F.lit(r_max).cast("int").alias("r_max"), *row.columns)
+            out = row if out is None else out.unionByName(row)
+    return out
 
 
 def choice(g: Graph, p: PackParams, shards: int | None = None) -> DataFrame:
@@ -83,7 +118,13 @@ def choice(g: Graph, p: PackParams, shards: int | None = None) -> DataFrame:
         e = kernel.Encoded(lists, p)
         return pa.table({"node": node_ids(lists), "d": lists.deg, "r": pa.array(e.r, pa.int32()), "bits": e.bits, "chain_len": pa.array(e.chain, pa.int32()), "n_copied": e.parts.n_copied})
 
-    return by_shard(g, shard_size(g, p, shards), run, CHOICE)
+    size = shard_size(g, p, shards)
+    if shards is None and size < g.n_src:
+        cands = cut(exact_candidates(g, p), "candidates")
+        d = g.arcs.groupBy(F.col("src").alias("node")).agg(F.count("*").alias("d"))
+        got = exact_choice(g, p, cands=cands).join(cands.select("node", "r", "n_copied"), ["node", "r"]).join(d, "node", "left")
+        return got.select("node", F.coalesce("d", F.lit(0)).cast("long").alias("d"), "r", "bits", "chain_len", "n_copied")
+    return by_shard(g, size, run, CHOICE)
 
 
 def records(g: Graph, p: PackParams, shards: int | None = None) -> DataFrame:
@@ -135,6 +176,9 @@ def grid(g: Graph, ws=(1, 3, 7), rs=(None, 3, 1), p: PackParams | None = None, s
     p = p or PackParams()
     top = max(ws)
     size = shard_size(g, p, shards)
+    if shards is None and size < g.n_src and top > 0:
+        out = exact_totals(g, p, [w for w in ws if w], rs)
+        return out if 0 not in ws else out.unionByName(grid(g, (0,), (None,), p))  # without references borders don't matter
 
     def run(lists: kernel.Lists, first: int, own: int) -> pa.Table:
         got = kernel.costs(lists, p.but(w=top))
@@ -164,14 +208,15 @@ GRID_NAMES = [x.split()[0] for x in GRID.split(", ")]
 GRID_TYPES = [pa.int32() if x.endswith(" int") else pa.int64() for x in GRID.split(", ")]
 
 
-def exact_choice(g: Graph, p: PackParams, shards: int | None = None, max_island: int | None = None, repair: bool = True) -> DataFrame:
+def exact_choice(g: Graph, p: PackParams, shards: int | None = None, max_island: int | None = None, repair: bool = True, cands: DataFrame | None = None) -> DataFrame:
     """node, r, bits, chain_len as one pass from left to right over all nodes gives them, for any sharding.
 
     Only profitable candidates matter. A free cut lies before a node if no node from there on has a profitable candidate before it: that
     depends on the next W - 1 nodes only. Islands between free cuts are passed over independently. An island of more than max_island
     nodes is cut into pieces: each starts from a ring of chain lengths that is assumed empty; with repair, pieces
-    whose incoming ring differs from the assumed one run again until nothing changes (exact); without, they stay as they are."""
-    cands = cut(exact_candidates(g, p, shards), "candidates")
+    whose incoming ring differs from the assumed one run again until nothing changes (exact); without, they stay as they are. cands: exact candidates where they are at hand."""
+    if cands is None:
+        cands = cut(exact_candidates(g, p, shards), "candidates")
     base = cands.where("r = 0").select("node", F.col("bits").alias("base"))
     good = cands.join(base, "node").where("r > 0 and bits < base").groupBy("node").agg(F.collect_list(F.struct("bits", "r")).alias("c"), F.max("r").alias("far"))
     rows = base.join(good, "node", "left").withColumn("low", F.col("node") - F.coalesce("far", F.lit(0)))

@@ -86,6 +86,17 @@ def test_exact_choice_for_any_sharding(spark, sf):
     assert loose.where("chain_len > 2").count() == 0 and loose.count() == g.n_src
 
 
+def test_rows_do_not_depend_on_size(spark, sf):
+    """Candidates, choices and grids are the same when the number of links makes many shards."""
+    g = G.load_graph(spark, sf, "pages_t")
+    one, many = PackParams(w=3, r_max=2), PackParams(w=3, r_max=2).but(shard_links=max(1, g.arcs.count() // 7))
+    assert shards.shard_size(g, many) < g.n_src <= shards.shard_size(g, one)
+    same = lambda f: sorted(map(str, f(many).collect())) == sorted(map(str, f(one).collect()))
+    assert same(lambda p: shards.candidates(g, p).select("node", "r", "b", "n_copied", "bits"))
+    assert same(lambda p: shards.choice(g, p).select("node", "d", "r", "bits", "chain_len", "n_copied"))
+    assert same(lambda p: shards.grid(g, (0, 3), (None, 1), p).select(*shards.GRID_NAMES))
+
+
 def test_grid_goldens(spark, sf):
     got = {(r["w"], r["r_max"]): (r["bits"], round(r["avg_chain"], 3)) for r in measures.grid({"ps": G.ps(spark, sf)}).collect()}
     assert [got[(w, r)][0] for w in (1, 3, 7) for r in (None, 3, 1)] == [3581, 4480, 5275, 2827, 3584, 4895, 2708, 3637, 4637]
