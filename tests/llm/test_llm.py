@@ -438,7 +438,7 @@ def test_html_structure():
     assert htmltext.lines("<p>a < b</p>x") == ["a < b", "x"]
 
 
-def test_longest_common_subsequence():
+def test_longest_common_subsequence(monkeypatch):
     def naive(a, b):
         t = [[0] * (len(b) + 1) for _ in range(len(a) + 1)]
         for i, x in enumerate(a):
@@ -447,23 +447,63 @@ def test_longest_common_subsequence():
         return t[-1][-1]
 
     rng = random.Random(4)
-    for _ in range(300):
-        a, b = ([rng.randint(0, 5) for _ in range(rng.randint(0, 12))] for _ in range(2))
-        got = htmltext.shared_positions(a, b)
-        assert len(got) == naive(a, b) and got == sorted(set(got))
-        it = iter(b)
-        assert all(a[i] in it for i in got)
+    for kept in (htmltext.KEPT_BITS, 20, 1):  # halved down to single lines as well
+        monkeypatch.setattr(htmltext, "KEPT_BITS", kept)
+        for _ in range(300):
+            a, b = ([rng.randint(0, 5) for _ in range(rng.randint(0, 14))] for _ in range(2))
+            got = htmltext.shared_positions(a, b)
+            assert len(got) == naive(a, b) and got == sorted(set(got))
+            it = iter(b)
+            assert all(a[i] in it for i in got)
+
+
+def test_alignment_of_very_long_pages_is_small():
+    import tracemalloc
+
+    rng = random.Random(5)
+    a, b = ([rng.randint(0, 9000) for _ in range(30_000)] for _ in range(2))
+    tracemalloc.start()
+    assert len(htmltext.shared_positions(a, b)) > 300
+    assert tracemalloc.get_traced_memory()[1] < 200 << 20
+    tracemalloc.stop()
+
+
+def test_what_marks_and_names_say():
+    text = lambda p: "\n\n".join(htmltext.parsed(p)[1] or [htmltext.parsed(p)[0]])
+    marked = lambda p: htmltext.parsed(p)[0]
+    # a main part is found by the parse, not by its letters; an empty one doesn't count
+    assert text('<script>"<main>"</script><p>Hello</p>') == "Hello" and marked("<!-- <article> --><p title='<main>'>x</p>") is None
+    assert text("<article> </article><p>rest</p>") == "rest"
+    # names count as a whole, and neither on main parts, nor around them, nor inside a line
+    for name in ("col has-sidebar", "page no-comments", "blog-post comment-count-3", "sidebar", "nav", "search-results", "adjacent", "header"):
+        assert marked(f'<div class="{name}"><article class="{name}"><p>A</p></article></div>') == "A", name
+    assert text('The <a class="related-link">linked</a> <span class="ad">word</span>') == "The linked word"
+    for name in ("ad", "sidebar", "cookie-notice", "site-footer", "comments-area", "ad-300x250", "siteHeader", "post-comments", "breadcrumb"):
+        assert text(f'<div class="x {name}"><p>out</p></div><p>in</p>') == "in", name
+    for name in ("has-sidebar", "no-comments", "comment-count-3", "search-results", "post-header", "download", "shared", "notice-period-law"):
+        assert text(f'<div class="{name}"><p>out</p></div><p>in</p>') == "out\n\nin", name
+    assert marked('<article>own</article><div id="comments"><ol><li class="comment"><article class="comment-body">theirs</article></ol></div>') == "own"
+    assert marked('<form id="all"><div role="navigation">n</div><main>m</main></form><aside><article>teaser</article></aside>') == "m"
+    assert marked('<article><header><h1>T</h1></header><div class="header">h</div>b<footer>f</footer></article>') == "T\n\nh\n\nb"
+    # tags that others close
+    assert text("<head><title>t</title><p>Hi") == "Hi" and text('<p class="ad">Buy<div>c</div>') == "c" and text('<ul><li class="ad">x<li>y</ul>') == "y"
 
 
 def test_differencing(llm):
     rows = [
         (1, "http://a.com/x/1", "<p>Head</p><p>One</p><p>Foot</p>"), (2, "http://a.com/x/2", "<p>Head</p><p>Two</p><p>Foot</p>"), (3, "http://b.com/", "<p>Solo</p>"), (4, None, None),
         (5, "http://a.com/x/3", "<article>Kept</article><p>Head</p>"), (6, "http://a.com/x/21", "<p>Head</p><p>Three</p><p>Foot</p>"), (6, "http://a.com/x/21", "<p>Head</p><p>Three</p><p>Foot</p>"), (7, "", ""),
+        (8, "http://c.com/1", "<p>Same</p>"), (9, "http://c.com/2", "<p>Same</p>"),  # copies have no other page to differ from
+        (10, "http://d.com/1", "<p>Head</p><p>Old</p>"), (10, "http://d.com/1", "<p>Head</p><p>New</p>"),  # versions of a page neither
+        (11, "http://e.com/1", "<p>Head</p><p>Old</p>"), (11, "http://e.com/1", "<p>New</p><p>Head</p><p>New</p>"), (12, "http://e.com/2", "<p>Head</p><p>Other</p>"),
+        (13, "http://f.com/1", "<div>" + "<p>x</p>" * 3000 + "<p>a</p></div>"), (14, "http://f.com/2", "<div>" + "<p>x</p>" * 2999 + "<p>b</p></div>"),
     ]
     pages = llm.createDataFrame(rows, "page_id long, url string, html string")
-    got = sorted((r["page_id"], r["text"]) for r in htmltext.extract(pages).collect())
-    assert [t for i, t in got if i in (1, 2, 3, 4, 5, 7)] == ["One", "Two", "Solo", "", "Kept", ""]
-    assert len(got) == 8
+    got = sorted((r["page_id"], r["text"]) for r in htmltext.extract(clashing(pages)).collect())
+    want = [(1, "One"), (2, "Two"), (3, "Solo"), (4, ""), (5, "Kept"), (6, "Three"), (6, "Three"), (7, ""), (8, "Same"), (9, "Same"), (10, "Head\n\nNew"), (10, "Head\n\nOld")]
+    assert got[:12] == want
+    assert got[-3:] == [(12, "Other"), (13, "x\n\na"), (14, "b")]
+    assert [t for i, t in got if i == 11][0] in ("Head\n\nOld", "New\n\nNew") and len(got) == len(rows)
     assert htmltext.extract(pages.where("false")).count() == 0
 
 
