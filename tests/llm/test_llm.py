@@ -115,11 +115,37 @@ def test_language_edges(llm):
     out = {r["doc_id"]: r for r in language.identify(clashing(d), m).collect()}
     assert [out[i]["lang_pred"] for i in range(7)] == ["en", "und", "und", "und", "de", "en", "en"]
     assert out[0]["score"] == out[6]["score"] and out[1]["score"] == 0
+    assert sorted(r["doc_id"] for r in language.accepts(d, m).collect()) == [0, 4, 5, 6]
     empty = language.fit(d.where("false"))
+    assert language.accepts(d, empty).count() == 7  # nothing learnt, nothing rejected
     assert {r["lang_pred"] for r in language.identify(d, empty).collect()} == {"und"}
     assert language.identify(d.where("false"), m).count() == 0
 
 
+def test_many_languages_and_large_scripts(llm):
+    """Each language of hundreds is learnt, and texts of scripts with thousands of letters, also beyond U+20000, differ."""
+    rng = random.Random(8)
+    scripts = {"zh": (0x4E00, 3000), "ko": (0xAC00, 3000), "ext": (0x20000, 3000), "el": (0x3B1, 24)}
+    word = {k: ["".join(chr(a + rng.randrange(n)) for _ in range(3)) for _ in range(80)] for k, (a, n) in scripts.items()}
+    texts, lang = [], []
+    for k in scripts:
+        for _ in range(12):
+            texts.append("".join(rng.choice(word[k]) for _ in range(60)))
+            lang.append(k)
+    for i in range(300):  # as many more, each with an own word
+        texts.append(f"{'xyzuvw'[i % 6]}{'abcdefghij'[i // 10 % 10]}{'klmnopqrst'[i // 100]}q{'abcdefghij'[i % 10]} " * 30)
+        lang.append(f"x{i:03}")
+    d = docs_of(llm, texts, lang=lang)
+    m = language.fit(d)
+    assert len(m.langs) == 304 and len(set(m.langs)) == 304
+    got = [r["lang_pred"] for r in language.identify(d, m).orderBy("doc_id").collect()]
+    assert got[:48] == lang[:48] and sum(a == b for a, b in zip(got, lang)) > 0.95 * len(lang)
+    assert language.even_shares([5, 100, 40, 100], 150) == [5, 52, 40, 53] and sum(language.even_shares([3, 3], 100)) == 6
+    # what no learnt language explains isn't accepted
+    few = language.fit(d.where("lang = 'el'"))
+    assert [r["doc_id"] for r in language.accepts(d.where("doc_id < 48"), few).orderBy("doc_id").collect()] == list(range(36, 48))
+
+
 # ---------------------------------------------------------------- 2 toxicity, 10 quality
 
 @pytest.mark.parametrize("op, label, least", [(toxicity.op2_toxicity, "toxic", 0.85), (quality.op10_quality, "quality", 0.97)])
