@@ -2,7 +2,7 @@
 
 Each stage takes (spark, docs, sf_dir) and returns a DataFrame; run() writes each result as Parquet in the shared folder and gives
 it to the next. All but the last return the columns of documents. Edge cases are those of the stages' operators: null and empty texts
-go in the first stage (they have no letters); rows that repeat doc_id and text leave one row after exact dedup.
+go in the first stage (they have no letters) unless no language could be learnt; rows that repeat doc_id and text leave one row after exact dedup.
 
 SQL can't express the first stage (suffix automata), so the run has no SQL; tests hold it against a brute-force version.
 """
@@ -10,7 +10,6 @@ SQL can't express the first stage (suffix automata), so the run has no SQL; test
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from adjpack.llm import common, decontaminate, exactdup, language, mixing, neardup
 
@@ -24,10 +23,11 @@ def own(spark: SparkSession, docs: DataFrame) -> DataFrame:
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Rejects documents whose language can't be told (no letters). Learns from labelled rows with crc32(doc_id) mod 4 <> 2."""
+    """Rejects documents without letters, and those that even the best language's automaton explains hardly better than unknown symbols (see
+    language.accepts). Learns from labelled rows with crc32(doc_id) mod 4 <> 2; where there are none, nothing is rejected."""
     docs = own(common.ship(spark), docs)
     model = language.fit(docs.where(common.crc_mod("doc_id", 4) != 2))
-    return language.identify(docs, model).where(F.col("lang_pred") != language.UND).select(*docs.columns)
+    return language.accepts(docs, model).select(*docs.columns)
 
 
 def exact_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
