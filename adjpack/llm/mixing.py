@@ -6,11 +6,12 @@ sources would be repeated more than max_repeats times, the smallest a that keeps
 taken in a round; the driver sees the bracket.
 
 A source's budget is its weight times the total budget. Its documents lie in blocks by the hash of doc_id. Whole epochs repeat all
-blocks; of the last epoch the blocks that fit are taken, and of the block on the edge the documents that fit. Blocks
+blocks; of the last epoch the blocks that fit are taken, and of the block on the edge the documents that fit, found by sums over its 4,096 parts
+and then within one part, so that no task orders a whole block of a hot source. Blocks
 are permuted anew in each epoch, and documents within blocks; sorting by order_key gives the mixed stream.
 
-Tokens are counted as white-space-delimited words. Edge cases: a null source is a source of its own, named by null; null and empty texts
-have no tokens and are not emitted; with no tokens at all the result is empty; repeated rows count and are emitted
+Tokens are counted as white-space-delimited words, whatever the white space between them. Edge cases: a null source is a source of its own, named
+by null; null, empty and blank texts have no tokens and are not emitted; with no tokens at all the result is empty; repeated rows count and are emitted
 as often; ties in the order of a block go by doc_id.
 """
 
@@ -29,9 +30,8 @@ BLOCK_HEX = 3  # 4,096 blocks of a source
 
 
 def tokens(text) -> F.Column:
-    """Words as gaps between them, plus one; 0 for null and empty text."""
-    t = F.coalesce(text, F.lit(""))
-    return F.when(F.length(t) == 0, 0).otherwise(F.length(t) - F.length(F.translate(t, " \n\t\r", "")) + 1).cast("long")
+    """Runs of anything but ASCII white space; 0 for null, empty and blank text."""
+    return F.coalesce(F.regexp_count(text, F.lit(r"[^ \t-\r]+")), F.lit(0)).cast("long")
 
 
 def exponent(totals: DataFrame, budget: float, entropy_share: float = ENTROPY_SHARE, max_repeats: float = MAX_REPEATS) -> float:
@@ -92,8 +92,12 @@ def mix(docs: DataFrame, budget_share: float = 1.0, entropy_share: float = ENTRO
         .select("s", "block", "full", "room", F.expr("CASE WHEN room >= t THEN 1 WHEN room > 0 THEN 2 ELSE 0 END").alias("state"))
     )
     dealt = rows.join(state, ["s", "block"])
-    within = F.sum("n_tokens").over(Window.partitionBy("s", "block").orderBy("k", "doc_id").rowsBetween(Window.unboundedPreceding, 0))
-    edge = dealt.where("state = 2").withColumn("cum", within).withColumn("copies", F.col("full") + F.when(F.col("cum") <= F.col("room"), 1).otherwise(0)).drop("cum")
+    edge = dealt.where("state = 2").withColumn("part", F.substring("k", 1, 2 * BLOCK_HEX))
+    parts = edge.groupBy("s", "block", "part").agg(F.sum("n_tokens").alias("t"))  # 4,096 rows a source at most
+    parts = parts.select("s", "part", F.coalesce(F.sum("t").over(Window.partitionBy("s", "block").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))
+    within = F.sum("n_tokens").over(Window.partitionBy("s", "part").orderBy("k", "doc_id").rowsBetween(Window.unboundedPreceding, 0))
+    edge = edge.join(parts, ["s", "part"]).withColumn("cum", F.col("before") + within)
+    edge = edge.withColumn("copies", F.col("full") + F.when(F.col("cum") <= F.col("room"), 1).otherwise(0)).drop("cum", "part", "before")
     sure = dealt.where("state <> 2").withColumn("copies", F.col("full") + F.col("state"))
     out = sure.unionByName(edge).where("copies > 0").withColumn("epoch", F.explode(F.sequence(F.lit(1).cast("long"), F.col("copies"))))
     of = lambda *c: F.substring(F.md5(F.concat_ws(":", *c)), 1, 8)
@@ -119,7 +123,7 @@ def oracle() -> str:
 {k}{i + 1} AS (SELECT CASE WHEN f IS NULL THEN max(a) WHEN f = 0 THEN min(a) ELSE max(a) FILTER (i = f - 1) END AS lo,
  CASE WHEN f IS NULL THEN max(a) WHEN f = 0 THEN min(a) ELSE max(a) FILTER (i = f) END AS hi FROM {k}g{i}, {k}f{i} GROUP BY f)""")
     return f"""WITH rws AS (SELECT doc_id, source, s, n_tokens, k, substr(k, 1, {BLOCK_HEX}) AS block FROM (SELECT doc_id, source, coalesce('=' || source, 'null') AS s,
- CASE WHEN length(coalesce(text, '')) = 0 THEN 0 ELSE length(text) - length(translate(text, ' ' || chr(10) || chr(9) || chr(13), '')) + 1 END AS n_tokens,
+ len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) AS n_tokens,
  md5(CAST(doc_id AS VARCHAR) || ':{SEED}') AS k FROM documents) WHERE n_tokens > 0),
 blocks AS (SELECT s, block, CAST(sum(n_tokens) AS BIGINT) AS t FROM rws GROUP BY s, block),
 tot AS (SELECT s, CAST(sum(t) AS BIGINT) AS t FROM blocks GROUP BY s),
