@@ -3,7 +3,9 @@
 Labelled outcomes of pages (bad or not) are counted by host. The share of bad pages of a suffix is shrunk towards the share of all,
 a registered domain's towards its suffix, a host's towards its domain: each level is a beta-binomial whose prior mean is
 the posterior mean above it and whose strength comes from the spread between that level's units (an intra-class
-correlation). A host is blocked if a lower bound of its posterior (mean less Z standard deviations) exceeds LIMIT. A host without outcomes
+correlation). A host is blocked if the lower bound of its posterior, the beta distribution's quantile at MISS, exceeds LIMIT: that is, if its
+probability of a share up to LIMIT is below MISS. That probability is an integral over the log-odds, where the density is smooth for all
+parameters: a sum over POINTS steps of 1/STEPS standard deviations on each side of its mode. A host without outcomes
 gets the posterior of its domain or suffix if they have some, else the overall prior.
 
 Edge cases: null urls and urls without `://` have an empty host and path, no rule, and are allowed unless outcomes of such
@@ -13,6 +15,8 @@ but for rules.
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -22,7 +26,8 @@ from . import common as C
 RULES = (("block", "com", "/en/"), ("allow", "example.com", "/en/7"), ("allow", "net", "/de/"), ("block", "example.net", "/de/8"), ("block", "org", "/es/"))
 #: Suffixes of two labels that count as one; extend it with a full list where that is at hand.
 DOUBLE_SUFFIXES = ("co.uk", "org.uk", "ac.uk", "gov.uk", "com.au", "net.au", "org.au", "co.nz", "co.jp", "com.br", "co.in", "co.za")
-Z, LIMIT, LEAST, MOST = 1.645, 0.35, 1.0, 1000.0
+MISS, LIMIT, LEAST, MOST = 0.05, 0.35, 1.0, 1000.0
+STEPS, POINTS = 16, 192
 _UP, _LOW = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
@@ -52,6 +57,21 @@ def rule_of(host, path, rules=RULES) -> tuple[F.Column, F.Column]:
     return text, verdict
 
 
+def below_sql(m: str, w: str, dialect: str = "spark", limit: float = LIMIT) -> str:
+    """Probability of a share up to limit under the beta distribution of mean m and weight w (both of its parameters together), as SQL."""
+    a, b = f"(({m}) * ({w}))", f"((1 - ({m})) * ({w}))"
+    sd = f"sqrt(1 / {a} + 1 / ({a} * {a}) + 1 / {b} + 1 / ({b} * {b}))"
+    z = f"(ln({a} / {b}) + {sd} * i / {STEPS})"
+    dense = lambda z: f"({a} * (least({z}, 0) - ln(1 + exp(-abs({z})))) - {b} * (greatest({z}, 0) + ln(1 + exp(-abs({z})))))"
+    rel = f"exp({dense(z)} - {dense(f'ln({a} / {b})')})"
+    part = f"least(1, greatest(0, 0.5 + ({math.log(limit / (1 - limit))!r} - {z}) * {STEPS} / {sd}))"
+    if dialect == "spark":
+        total = lambda x: f"aggregate(sequence(-{POINTS}, {POINTS}), 0D, (s, i) -> s + {x})"
+    else:
+        total = lambda x: f"list_sum(list_transform(range(-{POINTS}, {POINTS + 1}), lambda i: {x}))"
+    return f"({total(f'{rel} * {part}')} / {total(rel)})"
+
+
 def strength(units: DataFrame, prior: str) -> DataFrame:
     """One row, s: how many outcomes the prior is worth, from units with counts n and k and a prior mean each."""
     n, k, m = F.col("n"), F.col("k"), F.col(prior)
@@ -66,8 +86,8 @@ def strength(units: DataFrame, prior: str) -> DataFrame:
 
 
 def reputation(outcomes: DataFrame) -> DataFrame:
-    """outcomes: host, bad (0 or 1). One row for each host: domain, suffix, n, mean, bound; and rows with an empty host for each domain
-    and suffix (level), which unseen hosts fall back to. Counts are summed before the shuffle; levels are summed from hosts."""
+    """outcomes: host, bad (0 or 1). level, name, n, mean, below for each host, domain and suffix; unseen hosts fall back to the latter.
+    below: the probability that the share of bad pages is LIMIT at most. Counts are summed before the shuffle; levels are summed from hosts."""
     hosts = C.cut(levels(outcomes.groupBy("host").agg(F.count("*").cast("double").alias("n"), F.sum("bad").cast("double").alias("k"))), "hosts")
     up = lambda df, *by: df.groupBy(*by).agg(F.sum("n").alias("n"), F.sum("k").alias("k"))
     suffixes, domains = up(hosts, "suffix"), up(hosts, "suffix", "domain")
@@ -80,7 +100,7 @@ def reputation(outcomes: DataFrame) -> DataFrame:
     b = b.crossJoin(F.broadcast(strength(b, "m1"))).withColumn("m2", post("m1"))
     c = hosts.join(b.select("suffix", "domain", "m2"), ["suffix", "domain"])
     c = c.crossJoin(F.broadcast(strength(c, "m2"))).withColumn("m3", post("m2"))
-    row = lambda df, level, m: df.select(F.lit(level).alias("level"), F.col(level).alias("name"), "n", F.col(m).alias("mean"), F.expr(f"{m} - {Z} * sqrt({m} * (1 - {m}) / (n + s + 1))").alias("bound"))
+    row = lambda df, level, m: df.select(F.lit(level).alias("level"), F.col(level).alias("name"), "n", F.col(m).alias("mean"), F.expr(below_sql(m, "n + s")).alias("below"))
     return row(c, "host", "m3").unionByName(row(b, "domain", "m2")).unionByName(row(a, "suffix", "m1"))
 
 
@@ -91,9 +111,9 @@ def judge(pages: DataFrame, outcomes: DataFrame, rules=RULES) -> DataFrame:
     # verdicts of hosts, in a table of hosts: pages are joined once, on host
     seen = p.groupBy("host", "domain", "suffix").agg(F.count("*").alias("pages"))
     for level in ("host", "domain", "suffix"):
-        one = rep.where(F.col("level") == level).select(F.col("name").alias(level), F.col("bound").alias(f"{level}_bound"))
+        one = rep.where(F.col("level") == level).select(F.col("name").alias(level), F.col("below").alias(f"{level}_below"))
         seen = seen.join(one, level, "left")
-    seen = seen.select("host", F.when(F.coalesce("host_bound", "domain_bound", "suffix_bound", F.lit(0.0)) > LIMIT, "block").otherwise("allow").alias("by_method"))
+    seen = seen.select("host", F.when(F.coalesce("host_below", "domain_below", "suffix_below", F.lit(1.0)) < MISS, "block").otherwise("allow").alias("by_method"))
     rule, verdict = rule_of(F.col("host"), F.col("path"), rules)
     return p.select("page_id", "host", "path").join(seen, "host").select("page_id", "host", "path", rule.alias("rule"), F.coalesce(verdict, F.col("by_method")).alias("verdict"))
 
@@ -118,7 +138,7 @@ def oracle() -> str:
 {name}r AS (SELECT (b / greatest(u - 1, 1) - w / greatest(big - u, 1)) / nullif(b / greatest(u - 1, 1) + (d / greatest(u - 1, 1) - 1) * (w / greatest(big - u, 1)), 0) AS rho FROM {name}g),
 {name}_str AS (SELECT CASE WHEN coalesce(rho, 0) <= 0 THEN {MOST} ELSE least({MOST}, greatest({LEAST}, (1 - rho) / rho)) END AS s FROM {name}r)"""
 
-    bound = lambda m: f"{m} - {Z} * sqrt({m} * (1 - {m}) / (n + s + 1))"
+    below = lambda m: below_sql(m, "n + s", "duckdb")
     return f"""WITH p0 AS (SELECT page_id, translate(regexp_extract(coalesce(url, ''), '://([^/?#]*)', 1), '{_UP}', '{_LOW}') AS host, regexp_extract(coalesce(url, ''), '://[^/?#]*([^?#]*)', 1) AS path FROM pages),
 p1 AS (SELECT *, regexp_replace(regexp_replace(host, '^[^@]*@', ''), ':[0-9]*$', '') AS bare FROM p0),
 p2 AS (SELECT *, string_split(bare, '.') AS l FROM p1),
@@ -136,5 +156,5 @@ b AS (SELECT *, (k + s * m1) / (n + s) AS m2 FROM b0, b_str),
 c0 AS (SELECT h.*, m2 FROM h JOIN b USING (suffix, domain)),
 {s("c", "c0", "m2")},
 c AS (SELECT *, (k + s * m2) / (n + s) AS m3 FROM c0, c_str)
-SELECT page_id, p.host, path, {rule} AS rule, coalesce({verdict}, CASE WHEN coalesce(c.bb, b.bb, a.bb, 0) > {LIMIT} THEN 'block' ELSE 'allow' END) AS verdict
-FROM p LEFT JOIN (SELECT host, {bound("m3")} AS bb FROM c) c ON c.host = p.host LEFT JOIN (SELECT domain, {bound("m2")} AS bb FROM b) b ON b.domain = p.domain LEFT JOIN (SELECT suffix, {bound("m1")} AS bb FROM a) a ON a.suffix = p.suffix"""
+SELECT page_id, p.host, path, {rule} AS rule, coalesce({verdict}, CASE WHEN coalesce(c.bb, b.bb, a.bb, 1) < {MISS} THEN 'block' ELSE 'allow' END) AS verdict
+FROM p LEFT JOIN (SELECT host, {below("m3")} AS bb FROM c) c ON c.host = p.host LEFT JOIN (SELECT domain, {below("m2")} AS bb FROM b) b ON b.domain = p.domain LEFT JOIN (SELECT suffix, {below("m1")} AS bb FROM a) a ON a.suffix = p.suffix"""
