@@ -82,15 +82,18 @@ class KneserNey:
             return low
         return max(self.cont[level].get(g, 0) - SHARED_DISCOUNT, 0.0) / tot[0] + SHARED_DISCOUNT * tot[1] / tot[0] * low
 
+    def prob(self, g: str, k: int) -> float:
+        """Probability of g's last character after its others in class k (0 ordinary, 1 toxic)."""
+        c, low = self.ctx.get(g[:-1]), self.shared(g[1:])
+        return (max(self.top.get(g, (0, 0))[k] - DISCOUNT, 0.0) + c[2 + k] * low) / c[k] if c and c[k] else low
+
     def ratio(self, g: str) -> float:
         """log toxic - log ordinary probability of g's last character."""
         if (r := self.memo.get(g)) is not None:
             return r
-        c, r = self.ctx.get(g[:-1]), 0.0
-        if c:
-            low, n = self.shared(g[1:]), self.top.get(g, (0, 0))
-            p = [(max(n[k] - DISCOUNT, 0.0) + c[2 + k] * low) / c[k] if c[k] else low for k in (0, 1)]
-            r = float(np.log(max(p[1], 1e-12)) - np.log(max(p[0], 1e-12)))
+        r = 0.0
+        if g[:-1] in self.ctx:
+            r = float(np.log(max(self.prob(g, 1), 1e-12)) - np.log(max(self.prob(g, 0), 1e-12)))
         if len(self.memo) < 1_000_000:
             self.memo[g] = r
         return r

@@ -172,7 +172,48 @@ def test_classifier_edges(llm):
         assert toxicity.score(d.where("false"), fit(d, labels, F.lit(True))).count() == 0
 
 
+def direct_kneser_ney(counts, history, ch, k):
+    """The probability of ch after history (4 characters) in class k, from counts of 5-grams, by the definition alone."""
+    d, n = toxicity.DISCOUNT, len(history)
+    own = {g[-1]: v[k] for g, v in counts.items() if g[:-1] == history and v[k]}
+
+    def low(h):
+        """Over the whole alphabet; by how many different longer n-grams continue h with ch."""
+        if h is None:
+            return 1 / 256
+        level = set(counts)
+        while len(next(iter(level))) > len(h) + 1:
+            prev, level = level, {g[1:] for g in level}
+            grown = {g: sum(x[1:] == g for x in prev) for g in level}
+        after = {g[-1]: c for g, c in grown.items() if g[:-1] == h}
+        shorter = low(h[1:]) if h else low(None)
+        if not after:
+            return shorter
+        s = toxicity.SHARED_DISCOUNT
+        return max(after.get(ch, 0) - s, 0) / sum(after.values()) + s * len(after) / sum(after.values()) * shorter
+
+    below = low(history[1:])
+    if not own:
+        return below
+    return max(own.get(ch, 0) - d, 0) / sum(own.values()) + sum(min(v, d) for v in own.values()) / sum(own.values()) * below
+
+
 def test_kneser_ney_is_a_distribution():
+    rng = random.Random(2)
+    words = ["".join(rng.choice("abcd") for _ in range(rng.randint(1, 6))) for _ in range(60)]
+    counts = defaultdict(lambda: [0, 0])
+    for w in words:
+        for g in toxicity.ngrams(w):
+            counts[g][rng.random() < 0.5] += rng.randint(1, 9)
+    m = toxicity.KneserNey({g: tuple(v) for g, v in counts.items()})
+    alphabet = [*"abcd", toxicity._END, *(chr(0x4E00 + i) for i in range(251))]
+    for history in sorted({g[:-1] for g in counts})[::7] + ["zzzz", "xabc"]:
+        for k in (0, 1):
+            assert abs(sum(m.prob(history + ch, k) for ch in alphabet) - 1) < 1e-9
+            for ch in "abd" + toxicity._END:
+                assert abs(m.prob(history + ch, k) - direct_kneser_ney(counts, history, ch, k)) < 1e-12
+    for g in sorted(counts)[::5]:
+        assert abs(m.ratio(g) - np.log(direct_kneser_ney(counts, g[:-1], g[-1], 1) / direct_kneser_ney(counts, g[:-1], g[-1], 0))) < 1e-9
     c = {g: (a, b) for g, a, b in (("abcde", 9, 0), ("abcdf", 3, 30), ("bcdea", 7, 5), ("cdeab", 1, 0))}
     m = toxicity.KneserNey(c)
     assert m.ratio("abcdf") > 0 > m.ratio("abcde") and m.ratio("zzzzz") == 0
@@ -248,6 +289,14 @@ def test_mixing_limits_and_budget(llm):
     assert sorted(map(tuple, out)) == sorted(map(tuple, mixing.mix(d.repartition(7), max_repeats=2.5).collect()))
 
 
+def test_mixing_counts_words(llm):
+    texts = ["a  b", " a ", "   ", "\t\n", "a\u00a0b c", "x\x0by\x0cz\r\nw", None, "", "a b"]
+    got = llm.createDataFrame([(i, t) for i, t in enumerate(texts)], "i long, t string").select("i", mixing.tokens("t").alias("n")).collect()
+    assert [r["n"] for r in sorted(got)] == [2, 1, 0, 0, 2, 4, 0, 0, 2]
+    out = mixing.mix(docs_of(llm, texts), max_repeats=1.0).collect()
+    assert {r["doc_id"] for r in out} == {0, 1, 4, 5, 8}
+
+
 def test_mixing_edges(llm):
     d = docs_of(llm, ["a b", None, "", "c", "c", "d e f"], source=["x", "x", None, None, None, "y"])
     out = mixing.mix(clashing(d)).collect()
@@ -294,6 +343,27 @@ def test_url_rules_and_hosts(llm):
     assert len(urls.judge(pages.unionAll(pages), none).collect()) == 2 * len(cases)
 
 
+def test_beta_bound(llm):
+    """The probability of a share up to the limit, against sums of exact binomial tails for whole parameters."""
+    from math import comb
+
+    cases = [(a, b) for a in (1, 2, 5, 30, 300) for b in (1, 2, 7, 60, 300)]
+    rows = llm.createDataFrame([(i, a / (a + b), float(a + b)) for i, (a, b) in enumerate(cases)], "i long, m double, w double")
+    from pyspark.sql import functions as F
+
+    got = [r["p"] for r in rows.select("i", F.expr(urls.below_sql("m", "w")).alias("p")).orderBy("i").collect()]
+    x = urls.LIMIT
+    for (a, b), p in zip(cases, got):
+        n = a + b - 1
+        want = sum(comb(n, j) * x**j * (1 - x) ** (n - j) for j in range(a, n + 1))
+        assert abs(p - want) < 3e-3, (a, b, p, want)
+    sql = ", ".join(f"({i}, {a / (a + b)!r}, {float(a + b)!r})" for i, (a, b) in enumerate(cases))
+    duck = duckdb.execute(f"SELECT {urls.below_sql('m', 'w', 'duckdb')} FROM (VALUES {sql}) t(i, m, w) ORDER BY i").fetchall()
+    assert np.allclose([r[0] for r in duck], got, atol=1e-12)
+    odd = llm.createDataFrame([(0.001, 1.0), (0.999, 1.0), (0.5, 1e9)], "m double, w double").select(F.expr(urls.below_sql("m", "w")).alias("p")).collect()
+    assert odd[0]["p"] > 0.99 and odd[1]["p"] < 0.01 and odd[2]["p"] == 0
+
+
 def test_reputation_shrinks(llm):
     rows = [("bad.shady.biz", 1)] * 30 + [("tiny.shady.biz", 0)] + [("ok.fine.edu", 0)] * 40 + [("one.fine.edu", 1)] + [("big.fine.edu", 1)] * 3 + [("big.fine.edu", 0)] * 60
     out = llm.createDataFrame(rows, "host string, bad int")
