@@ -5,8 +5,10 @@ consecutive words, or the whole item if it has fewer, but not none. The automato
 benchmark's vocabulary; other words are 0) and finds every window of every item in one pass over a text. Words keep
 their byte offsets in the original, so hits map back to spans of it.
 
-The benchmark is collected and sent to the workers, in blocks of MAX_WINDOWS windows; a block has an automaton. A benchmark of
-one block, the usual case, means one automaton and one pass. With more, workers load one block at a time.
+Items are dealt by hash into blocks of about MAX_WORDS words, as many as a count of all words asks for. A block has one automaton; it is collected,
+broadcast, used in one pass and dropped before the next, so driver and workers hold one block at a time, whatever the benchmark's
+size. A benchmark of one block, the usual case, means one automaton and one pass without a shuffle; with more, what the passes so far have found stays
+with each document in written tables.
 
 Edge cases: null and empty texts have no words and no hits; an empty benchmark hits nothing; items with equal windows all count;
 null items have no windows; repeated rows are judged alike; very long texts are scanned whole.
@@ -23,7 +25,9 @@ from pyspark.sql import functions as F
 
 from . import common as C
 
-WINDOW, MAX_WINDOWS = 10, 500_000
+WINDOW, MAX_WORDS = 10, 500_000
+#: The words of a text as a pattern over characters.
+WORD = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
 
 
 class Windows:
@@ -60,19 +64,16 @@ def item_words(text: str | None) -> list[bytes]:
     return (text or "").encode("utf-8", "surrogatepass").translate(C.BY_ALNUM.tobytes()).split()
 
 
-def blocks_of(items: list[tuple[str, str | None]]) -> list[Windows]:
-    out, now, n = [], [], 0
-    for name, text in items:
-        words = item_words(text)
-        if words:
-            now.append((name, words))
-            n += max(1, len(words) - WINDOW + 1)
-            if n >= MAX_WINDOWS:
-                out, now, n = [*out, Windows(now)], [], 0
-    return [*out, Windows(now)] if now else out
+def blocks_of(benchmark: DataFrame) -> tuple[DataFrame, int]:
+    """name, text, block of all items with words, written out, and the number of blocks."""
+    words = F.regexp_count("text", F.lit(WORD))
+    items = C.columns_only(benchmark, "item_id", "text").select(F.col("item_id").cast("string").alias("name"), "text", words.alias("n")).where("n > 0")
+    items = C.cut(items, "items")
+    n = max(1, -(-(items.agg(F.sum("n")).first()[0] or 0) // MAX_WORDS))
+    return items.select("name", "text", F.pmod(F.xxhash64("name", "text"), F.lit(n)).alias("block")), n
 
 
-def find(texts: pa.Array, blocks: list[Windows]):
+def find(texts: pa.Array, block: Windows):
     """For each text: number of words, which words are hit (as positions), names of the items found, and spans: (item, start, end) in
     bytes of the original."""
     w = C.Words(texts, C.BY_ALNUM)
@@ -80,11 +81,9 @@ def find(texts: pa.Array, blocks: list[Windows]):
     hit: list[set[int]] = [set() for _ in range(n)]
     names: list[set[str]] = [set() for _ in range(n)]
     spans: list[list[tuple[str, int, int]]] = [[] for _ in range(n)]
-    uniq = w.uniq.cast(pa.binary()).to_pylist()
-    for block in blocks:
-        vocab, auto, least = block.build()
-        if not least:
-            continue
+    vocab, auto, least = block.build()
+    if least:
+        uniq = w.uniq.cast(pa.binary()).to_pylist()
         ids = np.fromiter((vocab.get(x, 0) for x in uniq), np.int64, len(uniq))[w.codes]
         known = np.r_[0, np.cumsum(ids > 0)]
         lo, hi = w.offs[:-1], w.offs[1:]
@@ -98,28 +97,55 @@ def find(texts: pa.Array, blocks: list[Windows]):
     return np.diff(w.offs), hit, names, spans
 
 
+def runs(places: set[int]) -> list[int]:
+    """First and last positions of runs of consecutive positions, one after the other."""
+    out: list[int] = []
+    for p in sorted(places):
+        if out and out[-1] == p - 1:
+            out[-1] = p
+        else:
+            out += [p, p]
+    return out
+
+
 def contamination(docs: DataFrame, benchmark: DataFrame, text: str = "text", with_spans: bool = False) -> DataFrame:
-    """docs' columns plus n_words, n_hit, items (names, sorted as strings) and, if asked, spans; no shuffle."""
-    items = [(str(r["item_id"]), r["text"]) for r in C.columns_only(benchmark, "item_id", "text").orderBy("item_id", "text").toLocalIterator()]
-    blocks = blocks_of(items)
-    shared = docs.sparkSession.sparkContext.broadcast(blocks)
-    docs = C.without(docs, "n_words", "n_hit", "items", "spans")
+    """docs' columns plus n_words, n_hit, items (names, sorted as strings) and, if asked, spans."""
     from pyspark.sql.types import ArrayType, LongType, StringType, StructField, StructType
 
+    items, n_blocks = blocks_of(benchmark)
+    docs = C.without(docs, "n_words", "n_hit", "items", "spans", "__hit")
+    columns = docs.columns
     span = StructType([StructField("item", StringType()), StructField("start", LongType()), StructField("end", LongType())])
-    new = [StructField("n_words", LongType()), StructField("n_hit", LongType()), StructField("items", ArrayType(StringType()))] + [StructField("spans", ArrayType(span))] * with_spans
-    names = [*docs.columns, *(f.name for f in new)]
     span_type = pa.list_(pa.struct([("item", pa.string()), ("start", pa.int64()), ("end", pa.int64())]))
-
-    def run(batches):
-        for b in C.pieces(batches, text):
-            n, hit, found, spans = find(C.field(b, text), shared.value)
-            cols = [pa.array(n, pa.int64()), pa.array(map(len, hit), pa.int64()), pa.array([sorted(x) for x in found], pa.list_(pa.string()))]
-            if with_spans:
-                cols.append(pa.array([[{"item": k, "start": a, "end": z} for k, a, z in x] for x in spans], span_type))
-            yield pa.RecordBatch.from_arrays([*b.columns, *cols], names=names)
-
-    return docs.mapInArrow(run, StructType([*docs.schema.fields, *new]))
+    new = [StructField("n_words", LongType()), StructField("n_hit", LongType()), StructField("items", ArrayType(StringType())), StructField("__hit", ArrayType(LongType()))]
+    new += [StructField("spans", ArrayType(span))] * with_spans
+    schema = StructType([*docs.schema.fields, *new])
+    names = [f.name for f in schema.fields]
+    for k in range(n_blocks):
+        rows = [(r["name"], r["text"]) for r in items.where(F.col("block") == k).orderBy("name", "text").collect()]  # about MAX_WORDS words
+        block = Windows([(name, item_words(t)) for name, t in rows])
+        shared = docs.sparkSession.sparkContext.broadcast(block)
+
+        def run(batches, shared=shared, first=k == 0):
+            for b in C.pieces(batches, text):
+                n, hit, found, spans = find(C.field(b, text), shared.value)
+                if not first:  # add what the blocks before have found
+                    for i, (h, f) in enumerate(zip(C.field(b, "__hit").to_pylist(), C.field(b, "items").to_pylist())):
+                        found[i].update(f)
+                        for a, z in zip(h[::2], h[1::2]):
+                            hit[i].update(range(a, z + 1))
+                cols = [pa.array(n, pa.int64()), pa.array(map(len, hit), pa.int64()), pa.array([sorted(x) for x in found], pa.list_(pa.string())), pa.array([runs(x) for x in hit], pa.list_(pa.int64()))]
+                if with_spans:
+                    mine = [[{"item": k, "start": a, "end": z} for k, a, z in x] for x in spans]
+                    before = C.field(b, "spans").to_pylist() if not first else [[]] * len(mine)
+                    cols.append(pa.array([x + y for x, y in zip(before, mine)], span_type))
+                yield pa.RecordBatch.from_arrays([*(C.field(b, c) for c in columns), *cols], names=names)
+
+        docs = docs.mapInArrow(run, schema)
+        if k < n_blocks - 1:
+            docs = C.cut(docs, "hits")
+            shared.unpersist()
+    return docs.drop("__hit")
 
 
 def op5_decontaminate(spark, sf_dir: str) -> DataFrame:
