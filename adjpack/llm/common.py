@@ -47,10 +47,15 @@ def shared_dir(spark: SparkSession) -> str:
     return at
 
 
+def new_folder(spark: SparkSession, name: str) -> str:
+    """A name of a folder of its own under the shared one."""
+    return f"{shared_dir(spark)}/adjpack/{name}-{uuid.uuid4().hex}"
+
+
 def cut(df: DataFrame, name: str = "cut") -> DataFrame:
     """Write df as Parquet under the shared folder and read it back: lineage ends there and lost executors don't matter."""
     spark = df.sparkSession
-    at = f"{shared_dir(spark)}/adjpack/{name}-{uuid.uuid4().hex}"
+    at = new_folder(spark, name)
     df.write.parquet(at)
     return spark.read.schema(df.schema).parquet(at)
 

@@ -1,7 +1,7 @@
 """Exact deduplication of a new batch against an immutable snapshot, screened by static binary-fuse filters.
 
 A snapshot is a table of distinct digests (SHA-256 of the UTF-8 text), dealt into buckets, with one binary-fuse filter (three hashes,
-8-bit fingerprints, about 9 bits a digest) for each bucket. Texts of the new batch are grouped by digest first, so that a hot text is one row from
+8-bit fingerprints, about 9 bits a digest) for each bucket; both are written once and read again for each batch (Snapshot). Texts of the new batch are grouped by digest first, so that a hot text is one row from
 there on. The distinct digests meet their bucket's filter; what it rejects is new, and what it passes is joined to the
 snapshot's digests exactly, and the texts themselves are compared byte by byte before they count as equal.
 Both sides' groups then give each row its group. Of equal texts the row with the largest doc_id stays.
@@ -96,36 +96,61 @@ def groups(rows: DataFrame) -> DataFrame:
 _FILTERS = "bucket int, seed int, segment int, count int, prints binary"
 
 
-def build_filters(snapshot: DataFrame, buckets: int) -> DataFrame:
-    """snapshot: digest, ... A row for each bucket with its filter."""
+def build_filters(snapshot: DataFrame) -> DataFrame:
+    """snapshot: digest, key, bucket, ... A row for each bucket with its filter."""
     schema = pa.schema([("bucket", pa.int32()), ("seed", pa.int32()), ("segment", pa.int32()), ("count", pa.int32()), ("prints", pa.binary())])
 
     def build(t: pa.Table) -> pa.Table:
         f = FuseFilter.build(t["key"].to_numpy().view(np.uint64))
         return pa.table({"bucket": [t["bucket"][0].as_py()], "seed": [f.seed], "segment": [f.segment], "count": [f.count], "prints": [f.prints.tobytes()]}, schema)
 
-    return bucketed(snapshot, buckets).select("bucket", "key").groupBy("bucket").applyInArrow(build, _FILTERS)
+    return snapshot.select("bucket", "key").groupBy("bucket").applyInArrow(build, _FILTERS)
 
 
 def bucketed(df: DataFrame, buckets: int) -> DataFrame:
     return df.withColumn("key", F.xxhash64("digest")).withColumn("bucket", F.pmod(F.xxhash64("digest", F.lit(1)), F.lit(buckets)).cast("int"))
 
 
-def screen(incoming: DataFrame, filters: DataFrame, buckets: int) -> DataFrame:
-    """incoming: digest, keep_id, n of distinct digests. Adds maybe: whether the bucket's filter passes it."""
-    out = pa.schema([("digest", pa.binary()), ("keep_id", pa.int64()), ("n", pa.int64()), ("maybe", pa.bool_())])
+class Snapshot:
+    """An immutable snapshot as it is kept: digests (digest, keep_id, n, key, bucket) and filters, a row for each bucket. The buckets depend
+    on the snapshot alone, so a snapshot that was written once screens any number of batches."""
 
-    def run(new: pa.Table, own: pa.Table) -> pa.Table:
-        new = new.select(["digest", "keep_id", "n", "key"])
-        if own.num_rows and new.num_rows:
-            r = own.to_pylist()[0]
-            got = FuseFilter(r["seed"], r["segment"], r["count"], np.frombuffer(r["prints"], np.uint8)).has(new["key"].to_numpy().view(np.uint64))
-        else:
-            got = np.zeros(new.num_rows, bool)
-        return new.drop_columns(["key"]).append_column("maybe", pa.array(got)).cast(out)
+    def __init__(self, digests: DataFrame, filters: DataFrame, buckets: int):
+        self.digests, self.filters, self.buckets = digests, filters, buckets
 
-    new = bucketed(incoming, buckets)
-    return new.groupBy("bucket").cogroup(filters.groupBy("bucket")).applyInArrow(run, "digest binary, keep_id long, n long, maybe boolean")
+    @classmethod
+    def build(cls, spark, groups: DataFrame, path: str | None = None) -> Snapshot:
+        """From groups() of the snapshot's digests; written to path (by default a new folder under the shared one)."""
+        path = path or C.new_folder(spark, "snapshot")
+        own = C.cut(groups, "groups")
+        buckets = max(1, -(-own.count() // BUCKET_KEYS))
+        bucketed(own, buckets).write.parquet(f"{path}/digests")
+        build_filters(spark.read.parquet(f"{path}/digests")).write.parquet(f"{path}/filters")
+        spark.range(1).select(F.lit(buckets).cast("int").alias("buckets")).write.parquet(f"{path}/meta")
+        return cls.read(spark, path)
+
+    @classmethod
+    def read(cls, spark, path: str) -> Snapshot:
+        return cls(spark.read.parquet(f"{path}/digests"), spark.read.parquet(f"{path}/filters"), spark.read.parquet(f"{path}/meta").first()["buckets"])
+
+    def screen(self, incoming: DataFrame) -> DataFrame:
+        """incoming: digest, keep_id, n of distinct digests, written out. Adds maybe: whether the bucket's filter passes it. A bucket's part of a
+        large batch is dealt to as many tasks as it takes, each with a copy of the filter."""
+        out = pa.schema([("digest", pa.binary()), ("keep_id", pa.int64()), ("n", pa.int64()), ("maybe", pa.bool_())])
+
+        def run(new: pa.Table, own: pa.Table) -> pa.Table:
+            new = new.select(["digest", "keep_id", "n", "key"])
+            if own.num_rows and new.num_rows:
+                r = own.to_pylist()[0]
+                got = FuseFilter(r["seed"], r["segment"], r["count"], np.frombuffer(r["prints"], np.uint8)).has(new["key"].to_numpy().view(np.uint64))
+            else:
+                got = np.zeros(new.num_rows, bool)
+            return new.drop_columns(["key"]).append_column("maybe", pa.array(got)).cast(out)
+
+        parts = max(1, -(-incoming.count() // (BUCKET_KEYS * self.buckets)))
+        new = bucketed(incoming, self.buckets).withColumn("part", F.pmod(F.xxhash64("digest", F.lit(2)), F.lit(parts)).cast("int"))
+        filters = self.filters.withColumn("part", F.explode(F.sequence(F.lit(0), F.lit(parts - 1))))
+        return new.groupBy("bucket", "part").cogroup(filters.groupBy("bucket", "part")).applyInArrow(run, "digest binary, keep_id long, n long, maybe boolean")
 
 
 def confirm(pairs: DataFrame, new_docs: DataFrame, old_docs: DataFrame, text: str = "text") -> DataFrame:
@@ -141,10 +166,10 @@ def dedup(new_docs: DataFrame, old_docs: DataFrame) -> DataFrame:
     """doc_id, keep_id, group_size, kept, text_sha256, for all rows of both; old_docs is the snapshot."""
     old_docs, new_docs = (C.columns_only(x, "doc_id", "text") for x in (old_docs, new_docs))
     both = C.cut(digests(old_docs).withColumn("old", F.lit(True)).unionByName(digests(new_docs).withColumn("old", F.lit(False))), "digests")
-    snap = C.cut(groups(both.where("old")), "snapshot")
+    snapshot = Snapshot.build(both.sparkSession, groups(both.where("old")))
+    snap = snapshot.digests.select("digest", "keep_id", "n")
     new = C.cut(groups(both.where("not old")), "batch")
-    buckets = max(1, -(-max(snap.count(), new.count()) // BUCKET_KEYS))
-    seen = C.cut(screen(new, build_filters(snap, buckets), buckets), "screened")
+    seen = C.cut(snapshot.screen(new), "screened")
     pairs = seen.where("maybe").select("digest", F.col("keep_id").alias("new_id"), F.col("n").alias("new_n")).join(snap.select("digest", F.col("keep_id").alias("old_id")), "digest")
     pairs = C.cut(pairs, "positives")
     equal = confirm(pairs.select("digest", "new_id", "old_id"), new_docs, old_docs)

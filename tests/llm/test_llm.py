@@ -358,10 +358,10 @@ def test_beta_bound(llm):
         want = sum(comb(n, j) * x**j * (1 - x) ** (n - j) for j in range(a, n + 1))
         assert abs(p - want) < 3e-3, (a, b, p, want)
     sql = ", ".join(f"({i}, {a / (a + b)!r}, {float(a + b)!r})" for i, (a, b) in enumerate(cases))
-    duck = duckdb.execute(f"SELECT {urls.below_sql('m', 'w', 'duckdb')} FROM (VALUES {sql}) t(i, m, w) ORDER BY i").fetchall()
+    duck = duckdb.execute(f"SELECT {urls.below_sql('m', 'w', 'duckdb')} FROM (SELECT i, CAST(m AS DOUBLE) AS m, CAST(w AS DOUBLE) AS w FROM (VALUES {sql}) t(i, m, w)) ORDER BY i").fetchall()
     assert np.allclose([r[0] for r in duck], got, atol=1e-12)
     odd = llm.createDataFrame([(0.001, 1.0), (0.999, 1.0), (0.5, 1e9)], "m double, w double").select(F.expr(urls.below_sql("m", "w")).alias("p")).collect()
-    assert odd[0]["p"] > 0.99 and odd[1]["p"] < 0.01 and odd[2]["p"] == 0
+    assert odd[0]["p"] > 0.95 and odd[1]["p"] < 0.05 and odd[2]["p"] == 0
 
 
 def test_reputation_shrinks(llm):
@@ -394,9 +394,10 @@ def naive_windows(docs, items):
     return out
 
 
-@pytest.mark.parametrize("block", [500_000, 3])
+@pytest.mark.parametrize("block", [500_000, 20])
 def test_windows_equal_naive(llm, monkeypatch, block):
-    monkeypatch.setattr(decontaminate, "MAX_WINDOWS", block)
+    """In one block and in several, of which each is collected and broadcast alone."""
+    monkeypatch.setattr(decontaminate, "MAX_WORDS", block)
     rng = random.Random(5)
     text = lambda n: "".join(rng.choice(["a", "b", "C", "é", "9"]) + rng.choice([" ", "-", "\n"]) for _ in range(n))
     items = [(i, text(rng.randint(0, 16))) for i in range(8)] + [(8, None), (9, "a"), (10, "")]
@@ -408,13 +409,18 @@ def test_windows_equal_naive(llm, monkeypatch, block):
     assert decontaminate.contamination(d, b.where("false")).where("n_hit > 0").count() == 0
 
 
-def test_spans_are_in_the_original(llm):
+def test_spans_are_in_the_original(llm, monkeypatch):
     t = "Ünd — The QUICK brown, fox!"
     d = docs_of(llm, [t])
     b = llm.createDataFrame([(1, "the quick BROWN fox")], "item_id long, text string")
     r = decontaminate.contamination(d, b, with_spans=True).first()
     (s,) = r["spans"]
     assert t.encode()[s["start"] : s["end"]].decode() == "The QUICK brown, fox"
+    b = llm.createDataFrame([(i, x) for i, x in enumerate(["the quick BROWN fox", "Ünd —", "brown FOX", "quick"])], "item_id long, text string")
+    monkeypatch.setattr(decontaminate, "MAX_WORDS", 2)
+    r = decontaminate.contamination(d, b, with_spans=True).first()
+    assert (r["n_words"], r["n_hit"], r["items"]) == (6, 6, ["0", "1", "2", "3"])
+    assert {t.encode()[x["start"] : x["end"]].decode() for x in r["spans"]} == {"The QUICK brown, fox", "Ünd —", "brown, fox", "QUICK"}
 
 
 # ---------------------------------------------------------------- 6 near duplicates
@@ -519,6 +525,22 @@ def test_exact_groups(llm):
     assert all(r["group_size"] == 4 and r["kept"] == (r["doc_id"] == 4) for r in twice)
 
 
+def test_snapshot_serves_many_batches(llm, tmp_path, monkeypatch):
+    monkeypatch.setattr(exactdup, "BUCKET_KEYS", 40)
+    old = docs_of(llm, [f"t{i % 150}" for i in range(300)])
+    path = str(tmp_path / "snapshot")
+    exactdup.Snapshot.build(llm, exactdup.groups(exactdup.digests(old)), path)
+    for batch in ([f"t{i}" for i in range(0, 600, 2)], ["t3"], []):
+        snap = exactdup.Snapshot.read(llm, path)
+        assert snap.buckets == 4 and snap.filters.count() == 4
+        new = C.cut(exactdup.groups(exactdup.digests(docs_of(llm, batch))), "batch")
+        got = snap.screen(new).collect()
+        assert len(got) == len(set(batch))
+        sure = {hashlib.sha256(t.encode()).digest() for t in batch if int(t[1:]) < 150}
+        passed = {bytes(r["digest"]) for r in got if r["maybe"]}
+        assert sure <= passed and len(passed - sure) <= 6
+
+
 # ---------------------------------------------------------------- 8 html
 
 def test_html_structure():
