@@ -172,6 +172,33 @@ def test_classifier_edges(llm):
         assert toxicity.score(d.where("false"), fit(d, labels, F.lit(True))).count() == 0
 
 
+def test_bradley_terry_against_a_plain_optimiser(monkeypatch):
+    """The same weights as Newton's steps on the written-out loss of all drawn pairs."""
+    monkeypatch.setattr(quality, "PAIRS", 3000)
+    monkeypatch.setattr(quality, "STEPS", 3000)
+    rng = np.random.default_rng(1)
+    good, bad = rng.normal(0.4, 1, (50, 4)), rng.normal(0, 1, (70, 4))
+    ridge = np.array([1e-3, 1e-3, 0.1, 0.1])
+    i, j = quality.draw(50, 70)
+    d, w = good[i] - bad[j], np.zeros(4)
+    for _ in range(50):
+        p = 1 / (1 + np.exp(d @ w))
+        w -= np.linalg.solve((d * (p * (1 - p))[:, None]).T @ d / 3000 + np.diag(ridge), -(d * p[:, None]).mean(0) + ridge * w)
+    assert np.allclose(quality.bradley_terry(good, bad, ridge), w, atol=2e-3) and np.abs(w).max() > 0.1
+
+
+def test_quality_measures_equal_naive():
+    texts = ["The cat, THE hat!", "", None, "äb ab", "x" * 500 + " end"]
+    got = quality.content(pa.array(texts))
+    for t, row in zip(texts, got):
+        words = re.findall(r"[a-z\x80-\U0010ffff]+", re.sub("[A-Z]", lambda m: m[0].lower(), t or ""))
+        want = np.zeros(quality.HASHED)
+        for w in words:
+            want[int(C.hash_words(pa.array([w]))[0]) % quality.HASHED] += 1
+        assert np.allclose(row[: quality.HASHED] ** 2, want / max(1, len(words)))
+        assert abs((row[quality.HASHED :] ** 2).sum() - (len((t or "").encode()) >= 3)) < 1e-9
+
+
 def direct_kneser_ney(counts, history, ch, k):
     """The probability of ch after history (4 characters) in class k, from counts of 5-grams, by the definition alone."""
     d, n = toxicity.DISCOUNT, len(history)
@@ -379,17 +406,20 @@ def test_reputation_shrinks(llm):
 
 def naive_windows(docs, items):
     words = lambda t: re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", re.sub("[A-Z]", lambda m: m[0].lower(), t or ""))
+    windows = defaultdict(set)
+    for k, it in items:
+        v = words(it)
+        n = min(10, len(v))
+        for i in range(len(v) - n + 1) if n else ():
+            windows[tuple(v[i : i + n])].add(str(k))
     out = []
     for t in docs:
         w, hit, found = words(t), set(), set()
-        for k, it in items:
-            v = words(it)
-            n = min(10, len(v))
-            for i in range(len(v) - n + 1) if n else ():
-                for j in range(len(w) - n + 1):
-                    if w[j : j + n] == v[i : i + n]:
-                        hit |= set(range(j, j + n))
-                        found.add(str(k))
+        for n in {len(x) for x in windows}:
+            for j in range(len(w) - n + 1):
+                if own := windows.get(tuple(w[j : j + n])):
+                    hit |= set(range(j, j + n))
+                    found |= own
         out.append((len(w), len(hit), sorted(found)))
     return out
 
@@ -682,10 +712,8 @@ def test_pipeline_by_brute_force(llm, tmp_path):
     comps = naive_clusters([r["text"] for r in rows], 5, 80)
     assert ids(3) == sorted(r["doc_id"] for i, r in enumerate(rows) if comps[i][1] == i)
     items = [(r["item_id"], r["text"]) for r in llm.read.parquet(f"{SF}/benchmark.parquet").collect()]
-    short = [r for r in sorted(at[3]) if len(r["text"]) < 2500]
-    hits = naive_windows([r["text"] for r in short], items)
-    left = set(ids(4))
-    assert [r["doc_id"] in left for r in short] == [h[1] == 0 for h in hits]
+    before = sorted(at[3])
+    assert ids(4) == [r["doc_id"] for r, h in zip(before, naive_windows([r["text"] for r in before], items)) if not h[1]]
     c = duckdb.connect()
     import pandas as pd
 
