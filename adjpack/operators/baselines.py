@@ -61,7 +61,7 @@ def explicit_bits(g: Graph, p: PackParams, deletions: bool = False, n_shards: in
         r, _ = kernel.choose(c, p.r_max)
         return pa.table({"n": [lists.n], "m": [len(lists.succ)], "bits": [int(c[r, np.arange(lists.n)].sum())]})
 
-    return shards.by_shard(g, shards.shard_size(g, p, n_shards), run, "n long, m long, bits long").agg(*[F.sum(c).alias(c) for c in ("n", "m", "bits")])
+    return shards.by_shard(g, shards.cuts(g, p, n_shards), run, "n long, m long, bits long").agg(*[F.sum(c).alias(c) for c in ("n", "m", "bits")])
 
 
 def variants(g: Graph, p: PackParams, n_shards: int | None = None) -> DataFrame:
@@ -78,7 +78,7 @@ def variants(g: Graph, p: PackParams, n_shards: int | None = None) -> DataFrame:
             rows[name] = int(c[r, np.arange(lists.n)].sum())
         return pa.table({"variant": list(rows), "n": [lists.n] * len(rows), "m": [len(lists.succ)] * len(rows), "bits": list(rows.values())})
 
-    return shards.by_shard(g, shards.shard_size(g, p, n_shards), run, "variant string, n long, m long, bits long").groupBy("variant").agg(*[F.sum(c).alias(c) for c in ("n", "m", "bits")])
+    return shards.by_shard(g, shards.cuts(g, p, n_shards), run, "variant string, n long, m long, bits long").groupBy("variant").agg(*[F.sum(c).alias(c) for c in ("n", "m", "bits")])
 
 
 def parquet_bits(df: DataFrame, path: str, codec: str = "zstd") -> int:

@@ -34,7 +34,7 @@ def ref_code_window(g: Graph, ws=(7, 16, 32), r_codes=("unary", "gamma"), p: Pac
         w, c, m, b = zip(*rows)
         return pa.table({"w": pa.array(w, pa.int32()), "r_code": list(c), "m": list(m), "bits": list(b)})
 
-    return shards.by_shard(g, shards.shard_size(g, p, n_shards), run, "w int, r_code string, m long, bits long").groupBy("w", "r_code").agg(F.sum("m").alias("m"), F.sum("bits").alias("bits"))
+    return shards.by_shard(g, shards.cuts(g, p, n_shards), run, "w int, r_code string, m long, bits long").groupBy("w", "r_code").agg(F.sum("m").alias("m"), F.sum("bits").alias("bits"))
 
 
 def best_codes(g: Graph, p: PackParams | None = None, names=codes.ALL[:9], n_shards: int | None = None) -> DataFrame:
@@ -47,7 +47,7 @@ def best_codes(g: Graph, p: PackParams | None = None, names=codes.ALL[:9], n_sha
         k, c, b = zip(*rows)
         return pa.table({"kind": list(k), "code": list(c), "bits": list(b)})
 
-    return shards.by_shard(g, shards.shard_size(g, p, n_shards), run, "kind string, code string, bits long").groupBy("kind", "code").agg(F.sum("bits").alias("bits"))
+    return shards.by_shard(g, shards.cuts(g, p, n_shards), run, "kind string, code string, bits long").groupBy("kind", "code").agg(F.sum("bits").alias("bits"))
 
 
 def pair_bits(x: int, sx: list[int], sy: list[int], r: int, kept: list[bool], p: PackParams) -> int:
@@ -115,4 +115,4 @@ def redundant_intervals(g: Graph, p: PackParams | None = None, longest: int = 24
         node, full, best = zip(*out) if out else ((), (), ())
         return pa.table({"node": pa.array(node, pa.int64()), "full": pa.array(full, pa.int64()), "best": pa.array(best, pa.int64())})
 
-    return shards.by_shard(g, shards.shard_size(g, p, n_shards), run, "node long, full long, best long")
+    return shards.by_shard(g, shards.cuts(g, p, n_shards), run, "node long, full long, best long")

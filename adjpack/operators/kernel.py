@@ -165,6 +165,25 @@ class Parts:
         return owner[order], kind[order], value[order], word[order], size[order]
 
 
+def layout(parts: Parts, p: PackParams) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Owner, codeword and end (bits from the start of its owner's body) of all symbols but the degrees, in no order, and the bits of each body.
+    Where a symbol ends is a sum over its owner's symbols before it, so nothing is sorted."""
+    got, n = parts.counts(p), parts.lists.n
+    before = np.zeros(n, np.int64)
+    out = []
+    for kinds in (("r",), ("b",), ("block",), ("i",), ("left", "len"), ("residual",)):
+        owner = got[kinds[0]][0]
+        both = [codes.words(got[k][1], p.codes[k]) for k in kinds]
+        word, size = (np.stack(x, 1).ravel() for x in zip(*both))
+        owner = np.repeat(owner, len(kinds))
+        c = np.r_[0, np.cumsum(size)]
+        at = c[np.searchsorted(owner, np.arange(n + 1))]
+        out.append((owner, word, before[owner] + c[1:] - at[owner]))
+        before = before + at[1:] - at[:-1]
+    owner, word, end = (np.concatenate(x) for x in zip(*out))
+    return owner, word, end, before
+
+
 def costs(lists: Lists, p: PackParams) -> list[tuple[np.ndarray, Parts]]:
     """For r = 0 .. w: bits of each node with its reference at distance r (BIG where there is no such candidate), and the parts.
     A candidate needs x - r in the range and a successor in common."""
@@ -182,16 +201,29 @@ def costs(lists: Lists, p: PackParams) -> list[tuple[np.ndarray, Parts]]:
     return out
 
 
+def chain_lengths(r: np.ndarray) -> np.ndarray:
+    """References on the way from each node to one without, by doubling."""
+    at, d = np.arange(len(r)) - r, (r > 0).astype(np.int64)
+    while (step := d[at]).any():
+        d, at = d + step, at[at]
+    return d
+
+
+def roots(r: np.ndarray) -> np.ndarray:
+    """The last node of each chain."""
+    at = np.arange(len(r)) - r
+    while ((nxt := at[at]) != at).any():
+        at = nxt
+    return at
+
+
 def choose(bits: np.ndarray, r_max: int | None) -> tuple[np.ndarray, np.ndarray]:
     """bits: (w + 1) x n. The distance of fewest bits for each node, the smallest of such, and the chain's length. With a limit,
     nodes go from left to right and candidates whose chain would be too long don't count."""
     w, n = bits.shape[0] - 1, bits.shape[1]
     if r_max is None or r_max >= n:
         r = bits.argmin(0)
-        chain = np.zeros(n, np.int64)
-        for x in np.flatnonzero(r).tolist():
-            chain[x] = chain[x - r[x]] + 1
-        return r, chain
+        return r, chain_lengths(r)
     r, chain = np.zeros(n, np.int64), [0] * n
     if r_max == 0:
         return r, np.zeros(n, np.int64)
@@ -228,9 +260,7 @@ class Encoded:
         self.lists, self.p = lists, p
         if forced is not None:
             self.r = forced.astype(np.int64)
-            self.chain = np.zeros(lists.n, np.int64)
-            for x in np.flatnonzero(self.r).tolist():
-                self.chain[x] = self.chain[x - self.r[x]] + 1
+            self.chain = chain_lengths(self.r)
         else:
             got = costs(lists, p) if p.w else costs(lists, p.but(w=0))
             self.r, self.chain = choose(np.stack([b for b, _ in got]), p.r_max)

@@ -1,12 +1,19 @@
 """Packed graphs: writing records as bits, and reading them by sequential scan or at random.
 
-A shard's lists are written in blocks of J nodes: a block is a row with the J out-degrees in one binary and the J bodies in another.
-Degrees of a whole block are known without decoding any list, so a list can be skipped by its own symbols alone. A row with no
-successors has an empty body. bit_index has the bit position of each body, for readers that want to jump within a block.
+A shard's lists are written in blocks of J nodes: a block is a row with the out-degrees in one binary and the bodies in another. Degrees of a whole block
+are known without decoding any list, so a list can be passed over by its own symbols alone. A node without successors has an
+empty body. No position is stored but that of each block, which is its row. A reader passes over the lists before the one it looks for, or
+has an index of every jump-th position made when the graph is loaded (indexed()); its size is that of offsets.sizes.
+
+All rows of a shard lie in one partition, as pack() and read() leave them, so scans and recompression are narrow: no shuffle. Random
+access joins the ids with the rows' heads, and then only those blocks are read that hold lists of the ids' chains, or the out-degrees of
+references that are passed over: from low_node less W to the id's own block.
 """
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -14,84 +21,153 @@ from pyspark.sql import functions as F
 
 from ..functions import codes
 from ..functions.ints import unfold_int
-from ..params import ADJ, KINDS, PACKED, PackParams
+from ..params import ADJ, PACKED, PackParams
+from ..sources.tables import new_folder
 from . import iters, kernel, shards
+from .decode import Blocks
 from .graph import Graph
 
 
 def pack(g: Graph, p: PackParams | None = None, n_shards: int | None = None) -> PackedGraph:
     """One shuffle of arcs; a shard is encoded in one task."""
     p = p or PackParams()
-    size = -(-shards.shard_size(g, p, n_shards) // p.j) * p.j  # whole blocks
 
     def run(lists: kernel.Lists, first: int, own: int) -> pa.Table:
-        return packed_table(kernel.Encoded(lists, p), size)
+        return packed_table(kernel.Encoded(lists, p))
 
-    return PackedGraph(shards.by_shard(g, size, run, PACKED), p, g.n_src, size)
+    return PackedGraph(shards.by_shard(g, shards.cuts(g, p, n_shards, unit=p.j), run, PACKED), p, g.n_src)
 
 
 PACKED_NAMES = [x.split()[0] for x in PACKED.split(", ")]
 
 
-def packed_table(e: kernel.Encoded, size: int) -> pa.Table:
+def binaries(word: np.ndarray, end: np.ndarray, size: np.ndarray) -> pa.Array:
+    """One binary for each block: codewords that end at bit end of their block's bytes; end counts from the start of all bytes."""
+    data = codes.write_at(word, end, int(size.sum()) * 8)
+    at = np.r_[0, np.cumsum(size)]
+    if at[-1] < 1 << 31:
+        return pa.Array.from_buffers(pa.binary(), len(size), [None, pa.py_buffer(at.astype(np.int32)), pa.py_buffer(data)])
+    return pa.array([data[a:z] for a, z in zip(at, at[1:])], pa.binary())
+
+
+def packed_table(e: kernel.Encoded) -> pa.Table:
+    """The rows of a shard."""
     lists, p = e.lists, e.p
-    n, j = lists.n, p.j
+    first = np.unique(np.maximum(lists.first, np.arange(lists.first // p.j * p.j, lists.first + lists.n, p.j)))
+    at = first - lists.first
+    count = np.diff(np.r_[at, lists.n])
+    of = np.repeat(np.arange(len(first)), count)  # block of each node
+    per = lambda bits: np.add.reduceat(bits, at) if len(at) else np.zeros(0, np.int64)
+
+    def begins(bits: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Where each node's bits begin if blocks are whole bytes; bits and bytes of each block."""
+        total = per(bits)
+        size = -(-total // 8)
+        return (np.cumsum(size) - size)[of] * 8 + np.cumsum(bits) - bits - (np.cumsum(total) - total)[of], total, size
+
     d_word, d_bits = codes.words(lists.deg, p.codes["d"])
-    owner, _, _, word, bits = e.parts.symbols(p, KINDS[1:])
-    body = kernel.sums(owner, bits, n)
-    rows = []
-    at = np.searchsorted(owner, np.arange(n + 1))
-    for a in range(0, n, j):
-        z = min(n, a + j)
-        s = slice(at[a], at[z])
-        pos = np.cumsum(body[a:z]) - body[a:z]
-        rows.append(((lists.first + a) // size, (lists.first + a) // j, lists.first + a, z - a, codes.write(d_word[a:z], d_bits[a:z]), codes.write(word[s], bits[s]), int(d_bits[a:z].sum()), int(body[a:z].sum()), pos.tolist()))
-    types = [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary(), pa.binary(), pa.int64(), pa.int64(), pa.list_(pa.int32())]
-    return pa.table([pa.array([r[k] for r in rows], t) for k, t in enumerate(types)], names=PACKED_NAMES)
+    d_at, d_total, d_size = begins(d_bits)
+    owner, word, end, body = kernel.layout(e.parts, p)
+    b_at, b_total, b_size = begins(body)
+    low = np.minimum.reduceat(kernel.roots(e.r), at) if len(at) else at
+    k = len(first)
+    cols = {
+        "shard": np.full(k, lists.first), "shard_nodes": np.full(k, lists.n), "block": first // p.j, "first_node": first, "n_nodes": pa.array(count, pa.int32()), "low_node": low + lists.first,
+        "degrees": binaries(d_word, d_at + d_bits, d_size), "payload": binaries(word, b_at[owner] + end, b_size), "degree_bits": d_total, "payload_bits": b_total,
+    }
+    return pa.table({c: cols[c] for c in PACKED_NAMES})
+
+
+# ---------------------------------------------------------------- whole shards in the rows of a partition
+
+#: Nodes from which on the shards that have come in are decoded together.
+GATHER = 1 << 16
+
+
+def whole_shards(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Table]:
+    """Rows of one or several whole shards, in order of their nodes. Rows of a shard must follow each other."""
+    held: list[pa.RecordBatch] = []
+    shard, left, nodes = None, 0, 0
+    for b in batches:
+        ids, size, total = (b.column(b.schema.get_field_index(c)).to_numpy(zero_copy_only=False) for c in ("shard", "n_nodes", "shard_nodes"))
+        edge = np.r_[0, np.flatnonzero(np.diff(ids)) + 1, len(ids)]
+        for a, z in zip(edge, edge[1:]):
+            if z == a:
+                continue
+            if shard != ids[a]:
+                if left:
+                    raise RuntimeError(f"rows of shard {shard} aren't all together: use gathered()")
+                if nodes >= GATHER:
+                    yield pa.Table.from_batches(held).sort_by("first_node")
+                    held, nodes = [], 0
+                shard, left = ids[a], int(total[a])
+            held.append(b.slice(a, z - a))
+            left -= int(size[a:z].sum())
+            nodes += int(size[a:z].sum())
+    if left:
+        raise RuntimeError(f"rows of shard {shard} aren't all together: use gathered()")
+    if held:
+        yield pa.Table.from_batches(held).sort_by("first_node")
+
+
+def blocks_of(t: pa.Table, p: PackParams, jump: int | None = None) -> Blocks:
+    """t: rows in order of first_node."""
+    get = lambda c: t[c].to_pylist()
+    return Blocks(t["first_node"].to_numpy(), t["n_nodes"].to_numpy(), get("degrees"), get("payload"), p, get("starts") if jump else None, jump)
+
+
+def adjacency_batches(node: np.ndarray, offs: np.ndarray, succ: np.ndarray, links: int = 1 << 20) -> Iterator[pa.RecordBatch]:
+    """ADJ rows, of about so many links each."""
+    edge = np.unique(np.r_[0, np.searchsorted(offs, np.arange(links, int(offs[-1]), links)), len(node)])
+    for a, z in zip(edge, edge[1:]):
+        o = offs[a : z + 1] - offs[a]
+        yield pa.RecordBatch.from_arrays([pa.array(node[a:z]), pa.array(np.diff(o)), pa.ListArray.from_arrays(pa.array(o.astype(np.int32)), pa.array(succ[offs[a] : offs[z]]))], names=["node", "d", "succ"])
 
 
 DEEP = 100
 
 
 class Shard:
-    """Decodes the lists of one shard from its packed rows. Lists that are needed stay in a memo of bounded size."""
+    """Decodes single lists of one shard from (some of) its packed rows, number by number; counts what it handles."""
 
     def __init__(self, rows: list[dict], p: PackParams):
-        self.p, self.rows = p, {r["first_node"]: r for r in rows}
+        self.p, self.rows = p, sorted(rows, key=lambda r: r["first_node"])
+        self.firsts = np.array([r["first_node"] for r in self.rows])
         self.open: dict[int, tuple] = {}
         self.memo: dict[int, list[int]] = {}
         self.touched = self.lists_decoded = self.skipped = 0
 
-    def block(self, x: int):
-        first = x // self.p.j * self.p.j
-        if first not in self.open:
-            r = self.rows[first]
+    def block(self, x: int) -> tuple:
+        """Degrees, bits, known positions (of the k-th body, for some k) and first node of x's block."""
+        k = int(np.searchsorted(self.firsts, x, "right")) - 1
+        if k not in self.open:
+            r = self.rows[k]
             read = codes.BitReader(r["degrees"], r["degree_bits"]).reader(self.p.codes["d"])
             deg = [read() for _ in range(r["n_nodes"])]
             if len(self.open) > 64:
                 self.open.clear()
-            self.open[first] = (deg, codes.BitReader(r["payload"], r["payload_bits"]), r["bit_index"], first)
-        return self.open[first]
+            self.open[k] = (deg, codes.BitReader(r["payload"], r["payload_bits"]), [0], r["first_node"])
+        return self.open[k]
 
     def degree(self, x: int) -> int:
         deg, _, _, first = self.block(x)
         return deg[x - first]
 
-    def heads(self, x: int, skip: bool = False):
-        """Out-degree, distance, stored runs, intervals (left, length) and a generator of residuals. skip: find the body by passing over those
-        before it in the block, instead of by the index."""
-        deg, bits, index, first = self.block(x)
+    def heads(self, x: int):
+        """Out-degree, distance, stored runs, intervals (left, length) and a generator of residuals. Lists before it in the block are passed over
+        once; their ends are then known."""
+        deg, bits, known, first = self.block(x)
         k = x - first
+        while len(known) <= k:
+            i = len(known) - 1
+            bits.at = known[i]
+            if deg[i]:
+                self.body(first + i, deg[i], bits, all_residuals=True)
+                self.skipped += 1
+            known.append(bits.at)
         if not deg[k]:
             return 0, 0, [], [], iter(())
-        if skip:
-            bits.at = 0
-            for i in range(k):
-                if deg[i]:
-                    self.body(first + i, deg[i], bits, all_residuals=True)
-                    self.skipped += 1
-        else:
-            bits.at = index[k]
+        bits.at = known[k]
         return self.body(x, deg[k], bits)
 
     def body(self, x: int, d: int, bits: codes.BitReader, all_residuals: bool = False):
@@ -110,9 +186,12 @@ class Shard:
                 v = read["left"]()
                 start = x + unfold_int(v) if i == 0 else spans[-1][0] + spans[-1][1] + v + 1
                 spans.append((start, read["len"]() + p.l_min))
-        self.touched += 1 + 2 * len(spans) + len(runs)
         count = extra - sum(n for _, n in spans)
-
+        if all_residuals:
+            for _ in range(count):
+                read["residual"]()
+            return None
+        self.touched += 1 + 2 * len(spans) + len(runs)
         start = bits.at
 
         def residuals():
@@ -125,9 +204,6 @@ class Shard:
                 self.touched += 1
                 yield prev
 
-        if all_residuals:
-            for _ in range(count):
-                read["residual"]()
         return d, r, runs, spans, residuals()
 
     def eager(self, x: int, memo: bool = True) -> list[int]:
@@ -171,96 +247,185 @@ class Shard:
 
 
 class PackedGraph:
-    """rows: PACKED; p: parameters; n: nodes; size: nodes in a shard (a multiple of j)."""
+    """rows: PACKED, and starts where there is an index of every jump-th position; p: parameters; n: nodes."""
 
-    def __init__(self, rows: DataFrame, p: PackParams, n: int, size: int):
-        self.rows, self.p, self.n, self.size = rows, p, n, size
+    def __init__(self, rows: DataFrame, p: PackParams, n: int, jump: int | None = None):
+        self.rows, self.p, self.n, self.jump = rows, p, n, jump
+
+    # ------------------------------------------------------------ whole graphs
 
     def scan(self) -> DataFrame:
-        """ADJ of all nodes. A task reads a shard from left to right with a ring of the last W lists; offsets aren't read."""
+        """ADJ of all nodes; narrow."""
         p = self.p
 
-        def run(t: pa.Table) -> pa.Table:
-            shard = Shard(t.sort_by("block").to_pylist(), p)
-            node, deg, flat = [], [], []
-            ring: dict[int, list[int]] = {}
-            for first in sorted(shard.rows):
-                d_all, bits, _, _ = shard.block(first)
-                bits.at = 0
-                for k, d in enumerate(d_all):
-                    x = first + k
-                    out = []
-                    if d:
-                        _, r, runs, spans, rest = shard.body(x, d, bits)
-                        rest = list(rest)
-                        out = (iters.expand_mask(ring[x - r], runs) if r else []) + rest
-                        for a, n in spans:
-                            out += range(a, a + n)
-                        out.sort()
-                    ring[x] = out
-                    ring.pop(x - p.w - 1, None)
-                    node.append(x), deg.append(len(out)), flat.extend(out)
-            offs = np.r_[0, np.cumsum(deg)].astype(np.int32) if deg else np.zeros(1, np.int32)
-            return pa.table({"node": pa.array(node, pa.int64()), "d": pa.array(deg, pa.int64()), "succ": pa.ListArray.from_arrays(pa.array(offs), pa.array(flat, pa.int64()))})
-
-        return self.rows.drop("bit_index").groupBy("shard").applyInArrow(lambda t: run(t.append_column("bit_index", pa.nulls(t.num_rows, pa.list_(pa.int32())))), ADJ)
+        def run(batches):
+            for t in whole_shards(batches):
+                b = blocks_of(t, p)
+                b.parse_all()
+                yield from adjacency_batches(b.node, *b.lists())
+
+        return self.rows.select("shard", "shard_nodes", "first_node", "n_nodes", "degrees", "payload").mapInArrow(run, ADJ)
 
     def arcs(self) -> DataFrame:
         return self.scan().select(F.col("node").alias("src"), F.explode("succ").alias("dst"))
 
-    def _each(self, ids: DataFrame, run, schema: str) -> DataFrame:
-        """run(shard, sorted ids) for the shards that ids (column node) lie in; other shards' rows aren't read into Python."""
-        p, size = self.p, self.size
-        want = ids.select(F.expr(f"node div {size}").alias("shard"), "node").where((F.col("node") >= 0) & (F.col("node") < self.n)).distinct()
-        rows = self.rows.join(want.select("shard").distinct(), "shard", "left_semi")
-        return rows.groupBy("shard").cogroup(want.groupBy("shard")).applyInArrow(lambda t, w: run(Shard(t.to_pylist(), p), sorted(w["node"].to_pylist())), schema)
+    def repack(self, p: PackParams) -> PackedGraph:
+        """The same graph under other parameters: shards are decoded and encoded one by one, without a shuffle."""
+        own = self.p
+
+        def run(batches):
+            for t in whole_shards(batches):
+                b = blocks_of(t, own)
+                b.parse_all()
+                offs, succ = b.lists()
+                shard = np.repeat(t["shard"].to_numpy(), b.count)
+                edge = np.r_[0, np.flatnonzero(np.diff(shard)) + 1, b.n]
+                for a, z in zip(edge, edge[1:]):
+                    lists = kernel.Lists(int(b.node[a]), offs[a : z + 1] - offs[a], succ[offs[a] : offs[z]])
+                    yield from packed_table(kernel.Encoded(lists, p)).to_batches()
+
+        return PackedGraph(self.rows.select("shard", "shard_nodes", "first_node", "n_nodes", "degrees", "payload").mapInArrow(run, PACKED), p, self.n)
+
+    def indexed(self, jump: int) -> PackedGraph:
+        """With the bit positions of every jump-th body in each block, as found by one narrow pass; jump must divide the nodes of a block."""
+        p = self.p
+        if p.j % jump:
+            raise ValueError(f"a jump of {jump} doesn't divide blocks of {p.j}")
+        if jump == p.j:
+            return PackedGraph(self.rows.select(*PACKED_NAMES), p, self.n)
+
+        def run(batches):
+            for t in whole_shards(batches):
+                b = blocks_of(t, p)
+                b.parse_all()
+                starts = [(b.body_at[a : a + n : jump] - pos).tolist() for a, n, pos in zip(b.begin, b.count, b.lane_pos)]
+                yield from t.select(PACKED_NAMES).append_column("starts", pa.array(starts, pa.list_(pa.int64()))).combine_chunks().to_batches()
+
+        return PackedGraph(self.rows.select(*PACKED_NAMES).mapInArrow(run, f"{PACKED}, starts array<long>"), p, self.n, jump)
+
+    def skips(self, jumps=(1, 4, 16, 64)) -> DataFrame:
+        """jump, n, read, passed: for single accesses to all nodes, how many lists of their chains are read and how many others are passed over to
+        find those, if every jump-th position is known."""
+        p = self.p
+
+        def run(batches):
+            for t in whole_shards(batches):
+                b = blocks_of(t, p)
+                b.parse_all()
+                up, chain = np.arange(b.n) - b.r, b.depth()
+                for jump in jumps:
+                    at, total = up, b.node % jump
+                    live = b.r > 0
+                    while live.any():
+                        total = total + np.where(live, total[at], 0)
+                        live, at = live & live[at], at[at]
+                    yield pa.RecordBatch.from_pydict({"jump": pa.array([jump], pa.int32()), "n": [b.n], "read": [int((chain + 1).sum())], "passed": [int(total.sum())]})
+
+        s = lambda c: F.sum(c).alias(c)
+        return self.rows.select("shard", "shard_nodes", "first_node", "n_nodes", "degrees", "payload").mapInArrow(run, "jump int, n long, read long, passed long").groupBy("jump").agg(s("n"), s("read"), s("passed"))
+
+    # ------------------------------------------------------------ random access
+
+    def _each(self, ids: DataFrame, run, schema: str, whole: bool = False, cols: tuple[str, ...] = ("node",)) -> DataFrame:
+        """run(rows of the blocks that the chains of some ids need, those ids) by shard; whole: all blocks of the shards they lie in."""
+        p = self.p
+        want = ids.select(*cols).where((F.col("node") >= 0) & (F.col("node") < self.n)).distinct().withColumn("block", F.expr(f"node div {p.j}"))
+        heads = self.rows.select(*[F.col(c).alias(c) for c in ("shard", "block", "first_node", "n_nodes", "low_node")])  # columns of their own
+        at = want.join(heads, "block").where("node >= first_node AND node < first_node + n_nodes").select("shard", *cols, "first_node", "low_node")
+        if whole:
+            rows = self.rows.join(at.select("shard").distinct(), "shard", "left_semi")
+        else:
+            low = F.expr(f"greatest(low_node - {p.w}, shard) div {p.j}")
+            need = at.select("shard", low.alias("low"), F.expr(f"first_node div {p.j}").alias("own")).distinct()
+            need = need.select("shard", F.explode(F.sequence("low", "own")).alias("block")).distinct()
+            rows = self.rows.join(need, ["shard", "block"], "left_semi")
+        return rows.groupBy("shard").cogroup(at.select("shard", *cols).groupBy("shard")).applyInArrow(lambda t, w: run(t.sort_by("first_node"), w), schema)
 
     def lookup(self, ids: DataFrame) -> DataFrame:
         """ADJ of ids, through their reference chains."""
+        p, jump = self.p, self.jump
 
-        def run(s: Shard, want: list[int]) -> pa.Table:
-            got = [s.eager(x) for x in want]
-            return pa.table({"node": pa.array(want, pa.int64()), "d": pa.array([len(v) for v in got], pa.int64()), "succ": pa.array(got, pa.list_(pa.int64()))})
+        def run(t: pa.Table, w: pa.Table) -> pa.Table:
+            b = blocks_of(t, p, jump)
+            want = np.sort(w["node"].to_numpy())
+            k = np.searchsorted(b.first, want, "right") - 1
+            at = b.begin[k] + want - b.first[k]
+            offs, succ = b.lists(b.parse_for(at))
+            d = b.deg[at]
+            to = np.r_[0, np.cumsum(d)]
+            flat = succ[np.repeat(offs[at] - to[:-1], d) + np.arange(int(to[-1]))]
+            return pa.Table.from_batches(list(adjacency_batches(want, to, flat)))
 
         return self._each(ids, run, ADJ)
 
+    def access(self, ids: DataFrame) -> DataFrame:
+        """shard, ids, blocks, lists, needed: what lookup(ids) reads of each shard: blocks, lists in them, and those of the ids' chains."""
+        p, jump = self.p, self.jump
+
+        def run(t: pa.Table, w: pa.Table) -> pa.Table:
+            b = blocks_of(t, p, jump)
+            want = w["node"].to_numpy()
+            k = np.searchsorted(b.first, want, "right") - 1
+            need = b.parse_for(b.begin[k] + want - b.first[k])
+            return pa.table({"shard": t["shard"][:1], "ids": [len(want)], "blocks": [len(b.first)], "lists": [int(b.parsed.sum())], "needed": [len(need)]})
+
+        return self._each(ids, run, "shard long, ids long, blocks long, lists long, needed long")
+
     def first_k(self, ids: DataFrame, k: int) -> DataFrame:
         """node, succ: the first k successors of ids, without expanding lists."""
+        p = self.p
 
-        def run(s: Shard, want: list[int]) -> pa.Table:
-            got = [s.lazy(x).take(k) for x in want]
-            return pa.table({"node": pa.array(want, pa.int64()), "succ": pa.array(got, pa.list_(pa.int64()))})
+        def run(t: pa.Table, w: pa.Table) -> pa.Table:
+            s, want = Shard(t.to_pylist(), p), sorted(w["node"].to_pylist())
+            return pa.table({"node": pa.array(want, pa.int64()), "succ": pa.array([s.lazy(x).take(k) for x in want], pa.list_(pa.int64()))})
 
         return self._each(ids, run, "node long, succ array<long>")
 
     def degree(self, ids: DataFrame) -> DataFrame:
-        """node, d: only headers are read."""
-        names = ["shard", "block", "first_node", "n_nodes", "degrees", "degree_bits"]
-        slim = PackedGraph(self.rows.select(*names, F.lit(b"").alias("payload"), F.lit(0).cast("long").alias("payload_bits"), F.array().cast("array<int>").alias("bit_index")), self.p, self.n, self.size)
-        return slim._each(ids, lambda s, want: pa.table({"node": pa.array(want, pa.int64()), "d": pa.array([s.degree(x) for x in want], pa.int64())}), "node long, d long")
+        """node, d: only headers of the ids' own blocks are read."""
+        p = self.p
+        heads = self.rows.select("block", "first_node", "n_nodes", "degrees")
+        want = ids.select("node").distinct().withColumn("block", F.expr(f"node div {p.j}"))
+        at = want.join(heads, "block").where("node >= first_node AND node < first_node + n_nodes").groupBy("first_node", "n_nodes", "degrees").agg(F.collect_list("node").alias("ids"))  # p.j ids at most
+
+        def run(batches):
+            for b in batches:
+                if b.num_rows:
+                    t = pa.Table.from_batches([b])
+                    x = Blocks(t["first_node"].to_numpy(), t["n_nodes"].to_numpy(), t["degrees"].to_pylist(), [b""] * b.num_rows, p)
+                    own = t["ids"].combine_chunks()
+                    ids, many = own.flatten().to_numpy(), np.diff(own.offsets.to_numpy())
+                    yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(x.deg[np.repeat(x.begin - x.first, many) + ids])], names=["node", "d"])
+
+        return at.mapInArrow(run, "node long, d long")
 
     def has_arc(self, pairs: DataFrame) -> DataFrame:
-        """pairs: src, dst. src, dst, found; the lazy iterator skips ahead and stops at the first successor not below dst."""
-        p, size = self.p, self.size
-        want = pairs.select(F.expr(f"src div {size}").alias("shard"), "src", "dst")
-        rows = self.rows.join(want.select("shard").distinct(), "shard", "left_semi")
+        """pairs: src, dst. src, dst, found for each different pair of a node; the lazy iterator stops at the first successor not below dst."""
+        p = self.p
 
         def run(t: pa.Table, w: pa.Table) -> pa.Table:
             s = Shard(t.to_pylist(), p)
-            found = []
-            for x, y in zip(w["src"].to_pylist(), w["dst"].to_pylist()):
-                v = next((v for v in s.lazy(x) if v >= y), None) if t.num_rows else None
+            pairs = sorted(zip(w["node"].to_pylist(), w["dst"].to_pylist()))
+            found, at, it, v = [], None, None, None
+            for x, y in pairs:  # one pass over a list for all of its pairs
+                if x != at:
+                    at, it = x, s.lazy(x)
+                    v = next(it, None)
+                while v is not None and v < y:
+                    v = next(it, None)
                 found.append(v == y)
-            return pa.table({"src": w["src"], "dst": w["dst"], "found": pa.array(found, pa.bool_())})
+            return pa.table({"src": pa.array([x for x, _ in pairs], pa.int64()), "dst": pa.array([y for _, y in pairs], pa.int64()), "found": pa.array(found, pa.bool_())})
 
-        return rows.groupBy("shard").cogroup(want.groupBy("shard")).applyInArrow(run, "src long, dst long, found boolean")
+        return self._each(pairs.select(F.col("src").alias("node"), "dst"), run, "src long, dst long, found boolean", cols=("node", "dst"))
 
     def touched(self, ids: DataFrame, k: int | None = None) -> DataFrame:
         """node, lazy, eager: numbers that a reader handles to give the first k successors (all without k)."""
+        p = self.p
 
-        def run(s: Shard, want: list[int]) -> pa.Table:
+        def run(t: pa.Table, w: pa.Table) -> pa.Table:
+            s = Shard(t.to_pylist(), p)
             out = {"node": [], "lazy": [], "eager": []}
-            for x in want:
+            for x in sorted(w["node"].to_pylist()):
                 s.touched = 0
                 s.lazy(x).take(k if k is not None else s.degree(x))
                 lazy, s.touched = s.touched, 0
@@ -274,13 +439,16 @@ class PackedGraph:
         """node, header, plain: records that must be read to reach node from its block's start. With degrees in a header only those
         before it; where each record has its own out-degree inside, also those of all their references, on and on, since a record's end is known
         only with the out-degree of its reference."""
+        p = self.p
 
-        def run(s: Shard, want: list[int]) -> pa.Table:
+        def run(t: pa.Table, w: pa.Table) -> pa.Table:
+            s = Shard(t.to_pylist(), p)
             header, plain = [], []
             ref: dict[int, int] = {}
+            start = lambda x: max(x // p.j * p.j, int(s.firsts[0]))
+            want = sorted(w["node"].to_pylist())
             for x in want:
-                first = x // s.p.j * s.p.j
-                need = list(range(first, x))
+                need = list(range(start(x), x))
                 header.append(len(need))
                 seen: set[int] = set()
                 while need:
@@ -292,27 +460,36 @@ class PackedGraph:
                         ref[y] = s.heads(y)[1]
                     if ref[y]:  # its reference's record lies in a block that is read from its start
                         z = y - ref[y]
-                        need += range(z // s.p.j * s.p.j, z + 1)
+                        need += range(start(z), z + 1)
                 plain.append(len(seen))
             return pa.table({"node": pa.array(want, pa.int64()), "header": pa.array(header, pa.int64()), "plain": pa.array(plain, pa.int64())})
 
-        return self._each(ids, run, "node long, header long, plain long")
+        return self._each(ids, run, "node long, header long, plain long", whole=True)
 
-    def repack(self, p: PackParams) -> PackedGraph:
-        """The same graph under other parameters: shards are decoded and encoded one by one."""
-        return pack(Graph(self.arcs(), self.n, self.n), p, max(1, -(-self.n // self.size)))
+    # ------------------------------------------------------------ measures and storage
 
     def measures(self) -> DataFrame:
         """n, m from headers aside: total bits, as written."""
         return self.rows.agg(F.sum("n_nodes").cast("long").alias("n"), F.sum("degree_bits").alias("degree_bits"), F.sum("payload_bits").alias("payload_bits"))
 
+    def gathered(self) -> PackedGraph:
+        """The same rows with those of each shard in one partition again, by a shuffle."""
+        return PackedGraph(self.rows.repartition("shard").sortWithinPartitions("shard", "first_node"), self.p, self.n, self.jump)
+
+    def stored(self, name: str = "packed") -> PackedGraph:
+        """Written under the shared folder and read back: lineage ends there."""
+        spark = self.rows.sparkSession
+        at = new_folder(spark, name)
+        self.write(at)
+        return PackedGraph.read(spark, at)
+
     def write(self, path: str) -> None:
-        """Rows by shard as Parquet, sorted by block, and the parameters beside them as one row of JSON text."""
+        """Rows as Parquet with a folder and one file for each shard, and the parameters beside them as one row of JSON text."""
         import json
         from dataclasses import asdict
 
-        self.rows.repartitionByRange("shard", "block").sortWithinPartitions("shard", "block").write.partitionBy("shard").parquet(f"{path}/lists")
-        meta = json.dumps({"params": asdict(self.p), "n": self.n, "size": self.size})
+        self.rows.sortWithinPartitions("shard", "block").write.partitionBy("shard").parquet(f"{path}/lists")
+        meta = json.dumps({"params": asdict(self.p), "n": self.n, "jump": self.jump})
         self.rows.sparkSession.createDataFrame([(meta,)], "value string").coalesce(1).write.text(f"{path}/meta")
 
     @classmethod
@@ -320,5 +497,6 @@ class PackedGraph:
         import json
 
         meta = json.loads(spark.read.text(f"{path}/meta").first()[0])
-        rows = spark.read.parquet(f"{path}/lists").select(*[F.col(c).cast("long").alias(c) if c == "shard" else F.col(c) for c in PACKED_NAMES])
-        return cls(rows, PackParams(**meta["params"]), meta["n"], meta["size"])
+        names = PACKED_NAMES + ["starts"] * (meta["jump"] is not None)
+        schema = f"{PACKED}, starts array<long>" if meta["jump"] is not None else PACKED
+        return cls(spark.read.schema(schema).parquet(f"{path}/lists").select(*names), PackParams(**meta["params"]), meta["n"], meta["jump"])

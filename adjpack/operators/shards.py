@@ -1,6 +1,7 @@
 """Whole graphs through the shard kernel: costs, choices, records and measures.
 
-Arcs are dealt by src into shards of contiguous nodes: one shuffle, after which all is narrow. A shard is sized by its links. References don't
+Arcs are dealt by src into shards of contiguous nodes: one shuffle, after which all is narrow. Shards are cut by links, from counts over at most
+MAX_CELLS ranges of nodes, so dense ranges make short shards and a hub has one to itself. References don't
 cross shards, so with a given number of shards a few lists lose candidates (measured as C15), as in packing, records and symbols.
 exact_candidates and exact_choice take in W lists of halo and pass over islands instead, and give the sequential answer for any sharding.
 candidates, choice and grid do so wherever the number of shards isn't given and there is more than one: their rows don't depend on size.
@@ -8,9 +9,12 @@ candidates, choice and grid do so wherever the number of shards isn't given and
 
 from __future__ import annotations
 
+from dataclasses import dataclass
+
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+import pyarrow.compute as pc
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..params import CANDS, CHOICE, KINDS, RECORD, SYMBOLS, PackParams
@@ -18,37 +22,84 @@ from ..sources.tables import cut
 from . import kernel
 from .graph import Graph
 
+#: Ranges of nodes that links are counted over: rows that the driver gets, and that are broadcast, at most.
+MAX_CELLS = 1 << 20
+
+
+@dataclass
+class Cuts:
+    """Shards of contiguous nodes: the first node of each (first[0] is 0), n nodes in all. All boundaries are multiples of cell."""
+
+    first: np.ndarray
+    n: int
+    cell: int
+    even: bool  # every cell is a shard
+
+    @property
+    def many(self) -> bool:
+        return len(self.first) > 1
+
+    def sizes(self) -> np.ndarray:
+        return np.diff(np.r_[self.first, self.n])
 
-def shard_size(g: Graph, p: PackParams, shards: int | None = None) -> int:
-    """Nodes in a shard; without a number of shards, as many as have shard_links links on average (one action counts the arcs)."""
-    if shards is None:
-        shards = max(1, -(-g.arcs.count() // p.shard_links))
-    return max(1, -(-g.n_src // shards))
+    def shard_of(self, df: DataFrame, node: Column, name: str) -> DataFrame:
+        """df with the first node of the shard that node lies in."""
+        if not self.many:
+            return df.withColumn(name, F.lit(0).cast("long"))
+        cell = F.floor(node / self.cell) if self.cell == 1 else (node - F.pmod(node, F.lit(self.cell))) / self.cell
+        if self.even:
+            return df.withColumn(name, node - F.pmod(node, F.lit(self.cell)))
+        cells = np.arange(-(-self.n // self.cell))
+        at = self.first[np.searchsorted(self.first, cells * self.cell, "right") - 1]
+        table = df.sparkSession.createDataFrame(pa.table({"__cell": cells, name: at}))  # MAX_CELLS rows at most
+        return df.withColumn("__cell", cell.cast("long")).join(F.broadcast(table), "__cell").drop("__cell")
 
 
-def dealt(g: Graph, size: int, halo: int = 0) -> DataFrame:
-    """shard, src, dst; with a halo, arcs of a shard's last `halo` nodes also go to the next. Shards without arcs have one row of nulls."""
-    arcs = g.arcs.select(F.expr(f"src div {size}").alias("shard"), "src", "dst")
-    if halo:
-        extra = arcs.where((F.col("src") % size >= size - halo) & (F.col("src") < (g.n_src - 1) // size * size)).withColumn("shard", F.col("shard") + 1)
-        arcs = arcs.unionAll(extra)
-    every = arcs.sparkSession.range(-(-g.n_src // size)).select(F.col("id").alias("shard"), F.lit(None).cast("long").alias("src"), F.lit(None).cast("long").alias("dst"))
-    return arcs.unionAll(every)
+def cuts(g: Graph, p: PackParams, shards: int | None = None, unit: int = 1, least: int = 1) -> Cuts:
+    """Shards whose boundaries are multiples of unit and which have at least `least` nodes: so many of equal size, or, without a number, of
+    shard_links links each (one pass counts them)."""
+    up = lambda v: max(1, -(-v // unit)) * unit
+    n = g.n_src
+    if shards is not None:
+        size = up(max(-(-n // shards), least))
+        return Cuts(np.arange(0, max(n, 1), size), n, size, True)
+    cell = up(max(least, 64, -(-n // MAX_CELLS)))
+    got = g.arcs.groupBy(F.expr(f"src div {cell}").alias("cell")).agg(F.count("*").alias("m")).toArrow()
+    links = np.zeros(max(1, -(-n // cell)), np.int64)
+    links[got["cell"].to_numpy()] = got["m"].to_numpy()
+    before = np.cumsum(links) - links
+    new = np.r_[True, np.diff(before // p.shard_links) > 0]
+    return Cuts(np.flatnonzero(new) * cell, n, cell, False)
+
+
+def dealt(g: Graph, c: Cuts, halo: int = 0) -> DataFrame:
+    """shard (its first node), src, dst; with a halo, arcs of the last `halo` nodes before a shard go to it as well. Each shard also has a row
+    that tells its size: src is negative there and dst the number of nodes."""
+    arcs = c.shard_of(g.arcs.select("src", "dst"), F.col("src"), "shard").select("shard", "src", "dst")
+    if halo and c.many:
+        after = c.shard_of(arcs, F.least(F.col("src") + halo, F.lit(c.n - 1)), "after").where("after > shard")
+        arcs = arcs.unionAll(after.select(F.col("after").alias("shard"), "src", "dst"))
+    spark = arcs.sparkSession
+    if c.even:
+        first = spark.range(len(c.first)).select((F.col("id") * c.cell).alias("shard"))
+        every = first.select("shard", F.lit(-1).cast("long").alias("src"), F.least(F.lit(c.cell), c.n - F.col("shard")).cast("long").alias("dst"))
+    else:
+        every = spark.createDataFrame(pa.table({"shard": c.first, "src": np.full(len(c.first), -1), "dst": c.sizes()}))
+    return arcs.unionAll(every.where("dst > 0"))
 
 
-def lists_of(t: pa.Table, size: int, n: int, halo: int = 0) -> tuple[kernel.Lists, int, int]:
+def lists_of(t: pa.Table, halo: int = 0) -> tuple[kernel.Lists, int, int]:
     """The lists of a shard's rows, the first own node and how many."""
-    shard = t["shard"][0].as_py()
-    first = shard * size
+    first = t["shard"][0].as_py()
+    tells = pc.less(t["src"], 0)
+    own = t.filter(tells)["dst"][0].as_py()
     low = max(0, first - halo)
-    own = max(0, min(n, first + size) - first)
-    t = t.drop_null()
+    t = t.filter(pc.invert(tells))
     return kernel.Lists.of_arcs(t["src"].to_numpy(), t["dst"].to_numpy(), low, first + own - low), first, own
 
 
-def by_shard(g: Graph, size: int, run, schema: str, halo: int = 0) -> DataFrame:
-    n = g.n_src
-    return dealt(g, size, halo).groupBy("shard").applyInArrow(lambda t: run(*lists_of(t, size, n, halo)), schema)
+def by_shard(g: Graph, c: Cuts, run, schema: str, halo: int = 0) -> DataFrame:
+    return dealt(g, c, halo).groupBy("shard").applyInArrow(lambda t: run(*lists_of(t, halo)), schema)
 
 
 def node_ids(lists: kernel.Lists) -> np.ndarray:
@@ -57,10 +108,10 @@ def node_ids(lists: kernel.Lists) -> np.ndarray:
 
 def candidates(g: Graph, p: PackParams, shards: int | None = None) -> DataFrame:
     """CANDS: bits of each node at each distance that is a candidate (0 always)."""
-    size = shard_size(g, p, shards)
-    if shards is None and size < g.n_src:
+    c = cuts(g, p, shards)
+    if shards is None and c.many:
         return exact_candidates(g, p)
-    return by_shard(g, size, lambda lists, first, own: candidate_table(lists, p, first), CANDS)
+    return by_shard(g, c, lambda lists, first, own: candidate_table(lists, p, first), CANDS)
 
 
 def candidate_table(lists: kernel.Lists, p: PackParams, first: int, exact: bool = False) -> pa.Table:
@@ -74,17 +125,14 @@ def candidate_table(lists: kernel.Lists, p: PackParams, first: int, exact: bool
 
 def exact_candidates(g: Graph, p: PackParams, shards: int | None = None) -> DataFrame:
     """CANDS with no loss at shards' borders: each shard also reads the W lists before it."""
-    return by_shard(g, halo_size(g, p, shards), lambda lists, first, own: candidate_table(lists, p, first), CANDS, halo=p.w)
+    return by_shard(g, halo_cuts(g, p, shards), lambda lists, first, own: candidate_table(lists, p, first), CANDS, halo=p.w)
 
 
-def halo_size(g: Graph, p: PackParams, shards: int | None = None) -> int:
-    """shard_size for shards with a halo, which must have more nodes than the window."""
-    size = shard_size(g, p, shards)
-    if size <= p.w:
-        if shards is not None:
-            raise ValueError("shards must have more nodes than the window")
-        size = p.w + 1
-    return size
+def halo_cuts(g: Graph, p: PackParams, shards: int | None = None) -> Cuts:
+    """Shards with a halo must have more nodes than the window."""
+    if shards is not None and -(-g.n_src // shards) <= p.w:
+        raise ValueError("shards must have more nodes than the window")
+    return cuts(g, p, shards, least=p.w + 1)
 
 
 def exact_totals(g: Graph, p: PackParams, ws, rs) -> DataFrame:
@@ -99,7 +147,7 @@ def exact_totals(g: Graph, p: PackParams, ws, rs) -> DataFrame:
             out.append([ok + lists.first, np.full(len(ok), r), bits[ok], lists.deg[ok], x.n_copied[ok], inter[ok], x.n_res[ok]])
         return pa.table([pa.array(np.concatenate(c), t) for c, t in zip(zip(*out), (pa.int64(), pa.int32(), *[pa.int64()] * 5))], names=["node", "r", "bits", "d", "copied", "inter", "rest"])
 
-    cands = cut(by_shard(g, halo_size(g, p), run, "node long, r int, bits long, d long, copied long, inter long, rest long", halo=p.w), "totals")
+    cands = cut(by_shard(g, halo_cuts(g, p), run, "node long, r int, bits long, d long, copied long, inter long, rest long", halo=p.w), "totals")
     s = lambda c, name: F.coalesce(F.sum(c), F.lit(0)).cast("long").alias(name)
     out = None
     for w in ws:
@@ -118,13 +166,13 @@ def choice(g: Graph, p: PackParams, shards: int | None = None) -> DataFrame:
         e = kernel.Encoded(lists, p)
         return pa.table({"node": node_ids(lists), "d": lists.deg, "r": pa.array(e.r, pa.int32()), "bits": e.bits, "chain_len": pa.array(e.chain, pa.int32()), "n_copied": e.parts.n_copied})
 
-    size = shard_size(g, p, shards)
-    if shards is None and size < g.n_src:
+    c = cuts(g, p, shards)
+    if shards is None and c.many:
         cands = cut(exact_candidates(g, p), "candidates")
         d = g.arcs.groupBy(F.col("src").alias("node")).agg(F.count("*").alias("d"))
         got = exact_choice(g, p, cands=cands).join(cands.select("node", "r", "n_copied"), ["node", "r"]).join(d, "node", "left")
         return got.select("node", F.coalesce("d", F.lit(0)).cast("long").alias("d"), "r", "bits", "chain_len", "n_copied")
-    return by_shard(g, size, run, CHOICE)
+    return by_shard(g, c, run, CHOICE)
 
 
 def records(g: Graph, p: PackParams, shards: int | None = None) -> DataFrame:
@@ -133,7 +181,7 @@ def records(g: Graph, p: PackParams, shards: int | None = None) -> DataFrame:
     def run(lists: kernel.Lists, first: int, own: int) -> pa.Table:
         return record_table(kernel.Encoded(lists, p))
 
-    return by_shard(g, shard_size(g, p, shards), run, RECORD)
+    return by_shard(g, cuts(g, p, shards), run, RECORD)
 
 
 def record_table(e: kernel.Encoded) -> pa.Table:
@@ -154,7 +202,7 @@ def symbols(g: Graph, p: PackParams, shards: int | None = None) -> DataFrame:
         rank = np.arange(len(owner)) - np.searchsorted(owner, owner)
         return pa.table({"node": owner + lists.first, "ord": pa.array(rank, pa.int32()), "kind": pa.array(np.array(KINDS)[kind], pa.string()), "value": value, "bits": pa.array(size, pa.int32())})
 
-    return by_shard(g, shard_size(g, p, shards), run, SYMBOLS)
+    return by_shard(g, cuts(g, p, shards), run, SYMBOLS)
 
 
 def component_bits(g: Graph, p: PackParams, shards: int | None = None) -> DataFrame:
@@ -165,7 +213,7 @@ def component_bits(g: Graph, p: PackParams, shards: int | None = None) -> DataFr
         got, bits = x.counts(p), x.bits_by_kind(p)
         return pa.table({"kind": list(KINDS), "n": [len(got[k][0]) for k in KINDS], "bits": [int(bits[k].sum()) for k in KINDS]})
 
-    return by_shard(g, shard_size(g, p, shards), run, "kind string, n long, bits long").groupBy("kind").agg(F.sum("n").alias("n"), F.sum("bits").alias("bits"))
+    return by_shard(g, cuts(g, p, shards), run, "kind string, n long, bits long").groupBy("kind").agg(F.sum("n").alias("n"), F.sum("bits").alias("bits"))
 
 
 GRID = "w int, r_max int, n long, m long, bits long, chain_sum long, chain_max int, n_ref long, n_copied long, n_interval long, n_residual long"
@@ -175,8 +223,8 @@ def grid(g: Graph, ws=(1, 3, 7), rs=(None, 3, 1), p: PackParams | None = None, s
     """One row for each (w, r_max): totals for the measures. Costs of all distances are worked out once, for the largest w."""
     p = p or PackParams()
     top = max(ws)
-    size = shard_size(g, p, shards)
-    if shards is None and size < g.n_src and top > 0:
+    c = cuts(g, p, shards)
+    if shards is None and c.many and top > 0:
         out = exact_totals(g, p, [w for w in ws if w], rs)
         return out if 0 not in ws else out.unionByName(grid(g, (0,), (None,), p))  # without references borders don't matter
 
@@ -199,7 +247,7 @@ def grid(g: Graph, ws=(1, 3, 7), rs=(None, 3, 1), p: PackParams | None = None, s
                 rows.append((w, r_max, lists.n, len(lists.succ), total, int(chain.sum()), int(chain.max(initial=0)), int((r > 0).sum()), copied, inter, rest))
         return pa.table([pa.array(c, t) for c, t in zip(zip(*rows), GRID_TYPES)], names=GRID_NAMES)
 
-    per = by_shard(g, size, run, GRID)
+    per = by_shard(g, c, run, GRID)
     s = lambda c: F.sum(c).alias(c)
     return per.groupBy("w", "r_max").agg(s("n"), s("m"), s("bits"), s("chain_sum"), F.max("chain_max").alias("chain_max"), s("n_ref"), s("n_copied"), s("n_interval"), s("n_residual"))
 
@@ -208,7 +256,11 @@ GRID_NAMES = [x.split()[0] for x in GRID.split(", ")]
 GRID_TYPES = [pa.int32() if x.endswith(" int") else pa.int64() for x in GRID.split(", ")]
 
 
-def exact_choice(g: Graph, p: PackParams, shards: int | None = None, max_island: int | None = None, repair: bool = True, cands: DataFrame | None = None) -> DataFrame:
+#: Nodes of an island that one task passes over, at most.
+MAX_ISLAND = 1 << 17
+
+
+def exact_choice(g: Graph, p: PackParams, shards: int | None = None, max_island: int = MAX_ISLAND, repair: bool = True, cands: DataFrame | None = None) -> DataFrame:
     """node, r, bits, chain_len as one pass from left to right over all nodes gives them, for any sharding.
 
     Only profitable candidates matter. A free cut lies before a node if no node from there on has a profitable candidate before it: that
@@ -226,20 +278,14 @@ def exact_choice(g: Graph, p: PackParams, shards: int | None = None, max_island:
     w = max(1, p.w)
     both = rows.select("node", "low", F.explode(F.array_distinct(F.array(part, F.expr(f"greatest(node - {w - 1}, 0) div {size}")))).alias("p"))
     reach = F.min("low").over(Window.partitionBy("p").orderBy("node").rowsBetween(0, w - 1))
-    cuts = both.withColumn("reach", reach).where(F.expr(f"node div {size} = p")).select("node", "p", (F.col("reach") >= F.col("node")).cast("long").alias("free"))
-    inner = F.sum("free").over(Window.partitionBy("p").orderBy("node"))
-    cuts = cut(cuts.withColumn("k", inner), "cuts")
-    sums = cuts.groupBy("p").agg(F.sum("free").alias("s"))  # a row for each 65,536 nodes
-    before = F.coalesce(F.sum("s").over(Window.orderBy("p").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before")
-    isles = cuts.join(sums.select("p", before), "p").select("node", (F.col("k") + F.col("before")).alias("island"))
-    rows = rows.join(isles, "node").select("node", "base", "c", "island")
-    if max_island is None:
-        todo = rows.withColumn("piece", F.lit(0).cast("long"))
-    else:
-        start = F.min("node").over(Window.partitionBy("island"))
-        todo = rows.withColumn("piece", F.floor((F.col("node") - start) / max_island))
+    free = both.withColumn("reach", reach).where(F.expr(f"node div {size} = p")).select("node", "p", F.expr("CASE WHEN reach >= node THEN node END").alias("free"))
+    # an island is named by its first node: the last free cut up to a node
+    free = cut(free.withColumn("own", F.max("free").over(Window.partitionBy("p").orderBy("node"))), "cuts")
+    last = free.groupBy("p").agg(F.max("own").alias("last"))  # a row for each 65,536 nodes
+    before = F.max("last").over(Window.orderBy("p").rowsBetween(Window.unboundedPreceding, -1)).alias("before")
+    isles = free.join(last.select("p", before), "p").select("node", F.coalesce("own", "before").alias("island"))
+    todo = rows.join(isles, "node").select("node", "base", "c", "island", F.expr(f"(node - island) div {max_island}").alias("piece"))
     todo = cut(todo, "islands")
-    ring_schema = "island long, piece long, ring array<int>"
     out_schema = "node long, r int, bits long, chain_len int, island long, piece long"
 
     def run(t: pa.Table, assumed: list[int]) -> pa.Table:
@@ -260,7 +306,7 @@ def exact_choice(g: Graph, p: PackParams, shards: int | None = None, max_island:
             r_out.append(r), bits_out.append(bits), chain_out.append(depth)
         return pa.table({"node": pa.array(node, pa.int64()), "r": pa.array(r_out, pa.int32()), "bits": pa.array(bits_out, pa.int64()), "chain_len": pa.array(chain_out, pa.int32()), "island": t["island"], "piece": t["piece"]})
 
-    if max_island is None:
+    if todo.where("piece > 0").isEmpty():
         return todo.groupBy("island").applyInArrow(lambda t: run(t, []), out_schema).select("node", "r", "bits", "chain_len")
     done = cut(todo.groupBy("island", "piece").applyInArrow(lambda t: run(t, []), out_schema), "pieces")
     if not repair:

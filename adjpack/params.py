@@ -41,4 +41,5 @@ CANDS = "node long, r int, b long, n_copied long, bits long"
 CHOICE = "node long, d long, r int, bits long, chain_len int, n_copied long"
 RECORD = "node long, d long, r int, b int, blocks array<long>, i int, lefts array<long>, lens array<long>, residuals array<long>, n_copied long, chain_len int, bits long"
 SYMBOLS = "node long, ord int, kind string, value long, bits int"
-PACKED = "shard long, block long, first_node long, n_nodes int, degrees binary, payload binary, degree_bits long, payload_bits long, bit_index array<int>"
+#: shard: its first node; low_node: the least node on a chain that begins in the block.
+PACKED = "shard long, shard_nodes long, block long, first_node long, n_nodes int, low_node long, degrees binary, payload binary, degree_bits long, payload_bits long"

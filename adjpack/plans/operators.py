@@ -15,7 +15,7 @@ from ..params import PackParams
 from ..sources import graphs as G
 from ..sources import textio, web
 from ..sources.packed_source import PackedSource
-from ..sources.tables import cut, load
+from ..sources.tables import cut, load, new_folder
 from ..streaming import arcs as streams
 from . import sqltext as S
 
@@ -36,13 +36,7 @@ def query(name: str, oracle: str | None = None):
 
 def scratch(spark) -> str:
     """A new folder in the shared one."""
-    at = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not at:
-        import tempfile
-
-        at = tempfile.mkdtemp(prefix="adjpack-shared")
-        spark.sparkContext.setCheckpointDir(at)
-    return f"{at}/adjpack/scratch-{uuid.uuid4().hex}"
+    return new_folder(spark, "scratch")
 
 
 # ---------------------------------------------------------------- scans, filters, text

@@ -31,14 +31,36 @@ def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return ship(spark).read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def cut(df: DataFrame, name: str = "cut") -> DataFrame:
-    """Write df as Parquet under spark.checkpoint.dir and read it back, so that lineage ends and lost executors don't matter.
-    Where the setting is unset (tests), a folder of our own is used."""
-    spark = df.sparkSession
+def shared_dir(spark: SparkSession) -> str:
+    """The folder of spark.checkpoint.dir. Where that is unset, a folder of our own if all runs on this machine, as in tests, else an error."""
     at = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not at:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
         at = tempfile.mkdtemp(prefix="adjpack-shared")
         spark.sparkContext.setCheckpointDir(at)
-    at = f"{at}/adjpack/{name}-{uuid.uuid4().hex}"
+    return at
+
+
+def own_dir(spark: SparkSession) -> str:
+    """This application's folder in the shared one."""
+    return f"{shared_dir(spark)}/adjpack/{spark.sparkContext.applicationId}"
+
+
+def new_folder(spark: SparkSession, name: str) -> str:
+    """A name of a new folder in it."""
+    return f"{own_dir(spark)}/{name}-{uuid.uuid4().hex}"
+
+
+def clean(spark: SparkSession) -> None:
+    """Delete all that this application has cut. Frames that were made from it can't be read any more."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(own_dir(spark))
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+
+
+def cut(df: DataFrame, name: str = "cut") -> DataFrame:
+    """Write df as Parquet in a new folder and read it back, so that lineage ends and lost executors don't matter. clean() deletes such folders."""
+    spark = df.sparkSession
+    at = new_folder(spark, name)
     df.write.parquet(at)
     return spark.read.schema(df.schema).parquet(at)

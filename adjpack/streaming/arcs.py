@@ -8,10 +8,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.ints import fold_int
-from ..operators import packed
-from ..operators.graph import Graph
-from ..params import PackParams
-from ..sources.tables import load
+from ..operators import kernel, packed, shards
+from ..params import PACKED, PackParams
+from ..sources.tables import cut, load, new_folder
 
 
 def events_stream(spark: SparkSession, sf_dir: str, files: int = 1) -> DataFrame:
@@ -61,35 +60,55 @@ def gap_state(arcs: DataFrame) -> DataFrame:
 
 
 def drain(stream: DataFrame, name: str, mode: str = "append", checkpoint: str | None = None) -> DataFrame:
-    """Run a stream over what is there now, into a table in memory, and give that table; for tests and small results."""
-    w = stream.writeStream.outputMode(mode).format("memory").queryName(name).trigger(availableNow=True)
-    q = (w.option("checkpointLocation", checkpoint) if checkpoint else w).start()
+    """Run a stream over what is there now and give its rows, from Parquet files: each batch has a folder of its own, which it overwrites if
+    it runs again; in complete mode the last batch has all. Files and the stream's state lie in the shared folder."""
+    spark = stream.sparkSession
+    at = new_folder(spark, name)
+    done: list[str] = []
+
+    def put(batch: DataFrame, epoch: int) -> None:
+        to = f"{at}/rows/{epoch}"
+        batch.write.mode("overwrite").parquet(to)
+        if to not in done:
+            done.append(to)
+
+    q = stream.writeStream.outputMode(mode).foreachBatch(put).option("checkpointLocation", checkpoint or f"{at}/state").trigger(availableNow=True).start()
     q.awaitTermination()
-    return stream.sparkSession.table(name)
+    if not done:
+        return spark.createDataFrame([], stream.schema)
+    return spark.read.schema(stream.schema).parquet(*(done if mode == "append" else done[-1:]))
 
 
 class RepackSink:
-    """foreachBatch sink: appends a batch's arcs to a log, and packs anew the shards of nodes that it touches, and no others."""
+    """foreachBatch sink: keeps a packed graph of shards of shard_nodes nodes. A batch is kept as it came, and merged with the lists of the shards that
+    it touches, which are packed anew; nothing else is read, so a batch costs the links of its shards, whatever came before. Lists are
+    sets, so a batch that runs again changes nothing."""
 
     def __init__(self, path: str, p: PackParams, shard_nodes: int):
         self.path, self.p, self.size = path, p, -(-shard_nodes // p.j) * p.j
 
     def __call__(self, batch: DataFrame, epoch: int) -> None:
-        spark = batch.sparkSession
-        new = batch.select("src", "dst").withColumn("shard", F.expr(f"src div {self.size}"))
-        new.write.mode("overwrite").parquet(f"{self.path}/log/epoch={epoch}")  # a batch that runs again replaces itself
-        dirty = spark.read.parquet(f"{self.path}/log/epoch={epoch}").select("shard").distinct()
-        arcs = spark.read.parquet(f"{self.path}/log").join(F.broadcast(dirty), "shard", "left_semi").select("src", "dst").distinct()
-        top = arcs.agg(F.max("src")).first()[0]
-        if top is None:
-            return
-        n = (top // self.size + 1) * self.size
-        got = packed.pack(Graph(arcs, n, n), self.p, n // self.size)
-        keep = got.rows.join(F.broadcast(dirty), "shard", "left_semi")
-        keep.write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("shard").parquet(f"{self.path}/lists")
+        spark, shard = batch.sparkSession, F.col("src") - F.pmod("src", F.lit(self.size))
+        batch.select("src", "dst").write.mode("overwrite").parquet(f"{self.path}/log/epoch={epoch}")
+        new = spark.read.schema("src long, dst long").parquet(f"{self.path}/log/epoch={epoch}").select(shard.alias("shard"), "src", "dst")
+        dirty = new.where("shard >= 0").select("shard").distinct()  # with a filter, so that it prunes the folders of lists
+        every = new
+        if self._exists(spark):
+            old = packed.PackedGraph(self._rows(spark).join(dirty, "shard", "left_semi"), self.p, 0)
+            every = new.unionAll(old.arcs().select(shard.alias("shard"), "src", "dst"))
+        sizes = dirty.select("shard", F.lit(-1).cast("long").alias("src"), F.lit(self.size).cast("long").alias("dst"))
+        p = self.p
+        rows = every.unionAll(sizes).groupBy("shard").applyInArrow(lambda t: packed.packed_table(kernel.Encoded(shards.lists_of(t)[0], p)), PACKED)
+        rows = cut(rows, "repacked")  # whole before the folders that it was read from are replaced
+        rows.write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("shard").parquet(f"{self.path}/lists")
+
+    def _exists(self, spark: SparkSession) -> bool:
+        at = spark._jvm.org.apache.hadoop.fs.Path(f"{self.path}/lists")
+        return at.getFileSystem(spark._jsc.hadoopConfiguration()).exists(at)
+
+    def _rows(self, spark: SparkSession) -> DataFrame:
+        return spark.read.schema(PACKED).parquet(f"{self.path}/lists").select(*packed.PACKED_NAMES)
 
     def read(self, spark: SparkSession) -> packed.PackedGraph:
-        rows = spark.read.parquet(f"{self.path}/lists")
-        rows = rows.select(*[F.col(c).cast("long").alias(c) if c == "shard" else F.col(c) for c in packed.PACKED_NAMES])
-        n = (rows.agg(F.max("shard")).first()[0] + 1) * self.size
-        return packed.PackedGraph(rows, self.p, n, self.size)
+        rows = self._rows(spark)
+        return packed.PackedGraph(rows, self.p, rows.agg(F.max("shard")).first()[0] + self.size)

@@ -44,6 +44,31 @@ def test_write_read(code):
     assert reader.at == bits.sum()
 
 
+@pytest.mark.parametrize("code", [*NAMES, "minbin1000", "minbin1", "zeta7"])
+def test_read_at_many_positions(code):
+    """The same numbers by position, all at once, and by one run after another from the first position."""
+    rng = np.random.default_rng(1)
+    top = {"minbin1000": 999, "minbin1": 0, "unary": 300, "fixed40": 2**40 - 1}.get(code, 300 if code.startswith(("golomb", "rice")) else 2**44)
+    n = np.minimum((2.0 ** (rng.random(2000) * 44)).astype(np.int64) - 1, top)
+    word, bits = codes.words(n, code)
+    data = codes.Bits(np.frombuffer(codes.write(word, bits) + bytes(16), np.uint8))
+    at = np.cumsum(bits) - bits
+    some = rng.permutation(2000)[:500]
+    v, end = data.read(code, at[some])
+    assert v.tolist() == n[some].tolist() and end.tolist() == (at + bits)[some].tolist()
+    v, end = data.read_run(code, 0, 2000)
+    assert v.tolist() == n.tolist() and end == bits.sum()
+
+
+def test_numbers_out_of_range():
+    """A code refuses what it has no word for, so that nothing is written that would be read back as something else."""
+    for code, n in (("fixed8", 256), ("fixed8", -1), ("minbin5", 5), ("gamma", -1), ("nibble", 2**45), ("vbyte", 2**49), ("zeta3", 2**55)):
+        for f in (codes.words, codes.lengths):
+            with pytest.raises(ValueError):
+                f(np.array([0, n]), code)
+    assert codes.words(np.array([255]), "fixed8")[0].tolist() == [255]
+
+
 @pytest.mark.parametrize("code", NAMES[:-4])
 def test_prefix_free_and_kraft(code):
     word, bits = codes.words(np.arange(64), code)

@@ -76,6 +76,70 @@ def test_packed_graph_reads(spark, sf, n_shards):
     assert p.positioning(ids).where("header > plain").count() == 0
 
 
+def plan_of(df) -> str:
+    return df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_scan_and_repack_are_narrow(spark, sf):
+    p = packed.pack(G.ps(spark, sf), P.but(j=16), 4).stored()
+    assert "Exchange" not in plan_of(p.scan()) and "Exchange" not in plan_of(p.repack(P.but(w=1)).rows)
+    want = rows(p.arcs())
+    assert rows(p.repack(P.but(w=1, j=64)).arcs()) == want and rows(p.repack(P.but(w=1, j=24)).arcs()) == want
+    again = p.repack(P.but(w=3, j=24)).stored()
+    assert {r["node"]: len(r["succ"]) for r in again.lookup(spark.range(0, again.n, 5).withColumnRenamed("id", "node")).collect()} == {r["node"]: r["d"] for r in p.scan().where("node % 5 = 0").collect()}
+    torn = packed.PackedGraph(p.rows.repartition(7, "block"), p.p, p.n)
+    with pytest.raises(Exception, match="gathered"):
+        torn.scan().count()
+    assert rows(torn.gathered().arcs()) == want
+
+
+@pytest.mark.parametrize("r_max", [1, 3])
+def test_access_reads_few_blocks(spark, r_max):
+    """A list is found in the blocks of its chain and the one before, whatever the size of the shard."""
+    g = G.synthetic(spark, 3000)
+    p = packed.pack(g, P.but(r_max=r_max, j=16), 1).stored()
+    total = p.rows.count()
+    for x in (0, 17, 1500, 2999):
+        r = p.access(spark.createDataFrame([(x,)], "node long")).first()
+        assert r["blocks"] <= r_max + 1 < total / 20 and r["needed"] <= r_max + 1 and r["lists"] <= 16 * r["blocks"]
+
+
+def test_positions_of_every_jump(spark, sf):
+    g = G.ps(spark, sf)
+    p = packed.pack(g, P.but(j=64), 3).stored()
+    ids = g.ids().where("node % 11 = 3")
+    want = rows(p.lookup(ids))
+    read = []
+    for jump in (1, 4, 16, 64):
+        x = p.indexed(jump).stored()
+        assert rows(x.lookup(ids)) == want and x.measures().collect() == p.measures().collect()
+        a = x.access(ids).agg(F.sum("lists"), F.sum("needed")).first()
+        read.append(a[0])
+        assert a[0] == a[1] if jump == 1 else a[0] >= a[1]
+    assert read == sorted(read) and read[0] < read[-1]
+    with pytest.raises(ValueError):
+        p.indexed(3)
+    by = {r["jump"]: r for r in p.skips().collect()}
+    assert by[1]["passed"] == 0 < by[4]["passed"] < by[16]["passed"] < by[64]["passed"]
+
+
+def test_shards_are_cut_by_links(spark):
+    """A hub has a shard to itself, and no shard has many more links than asked for."""
+    hub = spark.range(200_000).select(F.lit(5000).cast("long").alias("src"), (F.col("id") * 7).alias("dst"))
+    short = spark.range(60_000).select((F.col("id") % 20_000).alias("src"), F.pmod(F.xxhash64("id"), F.lit(10**6)).alias("dst"))
+    g = Graph(hub.unionAll(short), 20_000, 1_400_000)
+    p = P.but(shard_links=6000)
+    c = shards.cuts(g, p, unit=p.j)
+    links = {r["src"]: r["count"] for r in g.arcs.groupBy("src").count().collect()}
+    size = [sum(links.get(x, 0) for x in range(a, a + n)) for a, n in zip(c.first.tolist(), c.sizes().tolist())]
+    assert sorted(size)[-2] < 2 * 6000 and max(size) < 200_000 + 2 * 6000 and all(f % p.j == 0 for f in c.first)
+    t = packed.pack(g, p)
+    assert t.rows.select("shard").distinct().count() == len(c.first)
+    assert rows(t.arcs().subtract(g.arcs)) == [] and t.arcs().count() == g.arcs.distinct().count()
+    low = P.but(w=3, r_max=2, shard_links=6000)
+    assert rows(shards.choice(g, low), "node", "r", "bits", "chain_len") == rows(shards.choice(g, low, 1), "node", "r", "bits", "chain_len")
+
+
 def test_exact_choice_for_any_sharding(spark, sf):
     g = G.ps(spark, sf)
     p = P.but(w=3, r_max=2)
@@ -90,7 +154,7 @@ def test_rows_do_not_depend_on_size(spark, sf):
     """Candidates, choices and grids are the same when the number of links makes many shards."""
     g = G.load_graph(spark, sf, "pages_t")
     one, many = PackParams(w=3, r_max=2), PackParams(w=3, r_max=2).but(shard_links=max(1, g.arcs.count() // 7))
-    assert shards.shard_size(g, many) < g.n_src <= shards.shard_size(g, one)
+    assert shards.cuts(g, many).many and not shards.cuts(g, one).many
     same = lambda f: sorted(map(str, f(many).collect())) == sorted(map(str, f(one).collect()))
     assert same(lambda p: shards.candidates(g, p).select("node", "r", "b", "n_copied", "bits"))
     assert same(lambda p: shards.choice(g, p).select("node", "d", "r", "bits", "chain_len", "n_copied"))

@@ -119,7 +119,7 @@ def test_choice_equals_plain_pass(adj, p):
 @given(adjacency, params)
 def test_lossless_and_lazy(adj, p):
     e = kernel.Encoded(lists_of(adj), p)
-    t = packed.packed_table(e, -(-len(adj) // p.j) * p.j)
+    t = packed.packed_table(e)
     assert int(e.bits.sum()) == sum(t["degree_bits"].to_pylist()) + sum(t["payload_bits"].to_pylist())
     s = packed.Shard(t.to_pylist(), p)
     for x, want in enumerate(adj):
@@ -129,8 +129,43 @@ def test_lossless_and_lazy(adj, p):
         for k in (1, 3):
             it = s.lazy(x)
             assert it.skip(k) == min(k, len(want)) and it.take(99) == want[k:]
-        got = s.heads(x, skip=True)
-        assert got[0] == len(want)
+    # all lists at once, and some of them along their chains, from the known positions of every jump-th list
+    b = packed.blocks_of(t, p)
+    b.parse_all()
+    offs, succ = b.lists()
+    assert [succ[a:z].tolist() for a, z in zip(offs, offs[1:])] == adj and b.r.tolist() == e.r.tolist() and b.depth().tolist() == e.chain.tolist()
+    starts = [(b.body_at[a : a + n : 2] - at).tolist() for a, n, at in zip(b.begin, b.count, b.lane_pos)]
+    for jump in (None, 2):
+        c = packed.blocks_of(t.append_column("starts", [starts]), p, jump)
+        want = np.arange(len(adj))[::3]
+        offs, succ = c.lists(c.parse_for(want))
+        assert all(succ[offs[x] : offs[x + 1]].tolist() == adj[x] for x in want)
+
+
+@pytest.mark.parametrize("code", ["delta", "zeta1", "golomb3", "rice2", "nibble", "vbyte", "fixed40"])
+def test_lossless_in_other_codes(code):
+    rng = np.random.default_rng(3)
+    adj = [sorted({*rng.integers(0, 300, rng.integers(0, 9)).tolist(), *range(k % 40, k % 40 + 6)}) for k in range(90)]
+    p = P.but(codes={k: "unary" if k == "r" else code for k in P.codes}, j=16)
+    t = packed.packed_table(kernel.Encoded(lists_of(adj), p))
+    b = packed.blocks_of(t, p)
+    b.parse_all()
+    offs, succ = b.lists()
+    assert [succ[a:z].tolist() for a, z in zip(offs, offs[1:])] == adj
+    s = packed.Shard(t.to_pylist(), p)
+    assert [s.eager(x) for x in range(90)] == adj
+
+
+def test_hubs_among_short_lists():
+    rng = np.random.default_rng(4)
+    adj = [sorted(set(rng.integers(0, 5000, 3).tolist())) for _ in range(200)]
+    adj[77] = sorted(set(rng.integers(0, 10**9, 30_000).tolist()))
+    adj[78] = adj[77][::2]
+    t = packed.packed_table(kernel.Encoded(lists_of(adj), P))
+    b = packed.blocks_of(t, P)
+    b.parse_all()
+    offs, succ = b.lists()
+    assert [succ[a:z].tolist() for a, z in zip(offs, offs[1:])] == adj
 
 
 def test_deep_chain_is_read_without_recursion():
@@ -138,7 +173,7 @@ def test_deep_chain_is_read_without_recursion():
     p = P.but(w=1, r_max=None)
     e = kernel.Encoded(lists_of(adj), p)
     assert e.chain.max() > 500
-    s = packed.Shard(packed.packed_table(e, 640).to_pylist(), p)
+    s = packed.Shard(packed.packed_table(e).to_pylist(), p)
     assert s.eager(600) == adj[0] and s.lazy(600).take(9) == adj[0]
 
 
@@ -150,7 +185,7 @@ def test_deep_chain_is_read_without_recursion():
 def test_edge_graphs(adj):
     for p in (P, P.but(l_min=None, r_max=None), P.but(w=0), P.but(w=1, r_max=1, j=1)):
         e = kernel.Encoded(lists_of(adj), p)
-        s = packed.Shard(packed.packed_table(e, -(-len(adj) // p.j) * p.j).to_pylist(), p)
+        s = packed.Shard(packed.packed_table(e).to_pylist(), p)
         assert [s.eager(x) for x in range(len(adj))] == adj
     if adj == [[1, 5]] * 3:
         e = kernel.Encoded(lists_of(adj), P.but(w=1), np.array([0, 1, 1]))
