@@ -39,6 +39,7 @@ class Blocks:
         self.begin = np.cumsum(self.count) - self.count
         self.n = int(self.count.sum())
         self.node = np.repeat(self.first - self.begin, self.count) + np.arange(self.n)
+        self.torn = bool((self.first[1:] != self.first[:-1] + self.count[:-1]).any())  # some blocks between aren't here
         data, at = laid_out(degrees)
         self.deg = np.zeros(self.n, np.int64)
         bits = codes.Bits(data)
@@ -95,6 +96,8 @@ class Blocks:
             self.r[x] = r
             i = np.flatnonzero(r)
             if len(i):
+                if (x[i] < r[i]).any() or (self.torn and (self.node[x[i] - r[i]] != self.node[x[i]] - r[i]).any()):
+                    raise ValueError("the block of a reference is missing")
                 n, at[i] = read(c["b"], at[i])
                 size = self.deg[x[i] - r[i]]
                 used, copied = np.zeros(len(i), np.int64), np.zeros(len(i), np.int64)

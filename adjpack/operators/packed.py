@@ -6,8 +6,8 @@ empty body. No position is stored but that of each block, which is its row. A re
 has an index of every jump-th position made when the graph is loaded (indexed()); its size is that of offsets.sizes.
 
 All rows of a shard lie in one partition, as pack() and read() leave them, so scans and recompression are narrow: no shuffle. Random
-access joins the ids with the rows' heads, and then only those blocks are read that hold lists of the ids' chains, or the out-degrees of
-references that are passed over: from low_node less W to the id's own block.
+access joins the ids with the rows' heads, and then only the blocks from low_node's to the id's own are read, which hold the lists of its chain,
+and the out-degrees (not the bodies) of the W nodes before them, which lists that are passed over may refer to.
 """
 
 from __future__ import annotations
@@ -335,10 +335,11 @@ class PackedGraph:
         if whole:
             rows = self.rows.join(at.select("shard").distinct(), "shard", "left_semi")
         else:
-            low = F.expr(f"greatest(low_node - {p.w}, shard) div {p.j}")
-            need = at.select("shard", low.alias("low"), F.expr(f"first_node div {p.j}").alias("own")).distinct()
-            need = need.select("shard", F.explode(F.sequence("low", "own")).alias("block")).distinct()
-            rows = self.rows.join(need, ["shard", "block"], "left_semi")
+            low, before = F.expr(f"low_node div {p.j}"), F.expr(f"greatest(low_node div {p.j} * {p.j} - {p.w}, shard) div {p.j}")
+            need = at.select("shard", before.alias("before"), low.alias("low"), F.expr(f"first_node div {p.j}").alias("own")).distinct()
+            need = need.select("shard", "low", F.explode(F.sequence("before", "own")).alias("block")).groupBy("shard", "block").agg(F.max(F.col("block") >= F.col("low")).alias("body"))
+            names = [c for c in self.rows.columns if c != "payload"]
+            rows = self.rows.join(need, ["shard", "block"]).select(*names, F.when(F.col("body"), F.col("payload")).otherwise(F.lit(b"")).alias("payload"))
         return rows.groupBy("shard").cogroup(at.select("shard", *cols).groupBy("shard")).applyInArrow(lambda t, w: run(t.sort_by("first_node"), w), schema)
 
     def lookup(self, ids: DataFrame) -> DataFrame:
@@ -359,7 +360,8 @@ class PackedGraph:
         return self._each(ids, run, ADJ)
 
     def access(self, ids: DataFrame) -> DataFrame:
-        """shard, ids, blocks, lists, needed: what lookup(ids) reads of each shard: blocks, lists in them, and those of the ids' chains."""
+        """shard, ids, blocks, headers, lists, needed: what lookup(ids) reads of each shard: whole blocks and headers of others, lists, and those of them
+        that are on the ids' chains."""
         p, jump = self.p, self.jump
 
         def run(t: pa.Table, w: pa.Table) -> pa.Table:
@@ -367,9 +369,10 @@ class PackedGraph:
             want = w["node"].to_numpy()
             k = np.searchsorted(b.first, want, "right") - 1
             need = b.parse_for(b.begin[k] + want - b.first[k])
-            return pa.table({"shard": t["shard"][:1], "ids": [len(want)], "blocks": [len(b.first)], "lists": [int(b.parsed.sum())], "needed": [len(need)]})
+            whole = sum(len(v) > 0 for v in t["payload"].to_pylist())
+            return pa.table({"shard": t["shard"][:1], "ids": [len(want)], "blocks": [whole], "headers": [len(b.first) - whole], "lists": [int(b.parsed.sum())], "needed": [len(need)]})
 
-        return self._each(ids, run, "shard long, ids long, blocks long, lists long, needed long")
+        return self._each(ids, run, "shard long, ids long, blocks long, headers long, lists long, needed long")
 
     def first_k(self, ids: DataFrame, k: int) -> DataFrame:
         """node, succ: the first k successors of ids, without expanding lists."""

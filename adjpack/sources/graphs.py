@@ -177,17 +177,22 @@ def example(spark) -> Graph:
     return Graph(spark.createDataFrame(rows, "src long, dst long"), 19, 3042)
 
 
-def synthetic(spark: SparkSession, n: int, copy: float = 0.85, site: int = 50, seed: int = 7) -> Graph:
-    """A copying model over sites of `site` consecutive nodes: each page links to a run of its site (navigation), to pages given by hashes
-    of a template that it shares with its neighbours (each kept with probability `copy`), and to a few of its own. All from hashes,
-    so any part can be made anywhere."""
+def synthetic(spark: SparkSession, n: int, copy: float = 0.95, site: int = 200, folder: int = 40, seed: int = 7) -> Graph:
+    """A copying model of a crawl in order of its keys: sites of `site` consecutive nodes, folders of `folder` nodes in them. Each page links to a run of its
+    site (navigation), to pages of a template that its folder shares and of one that pages of its kind in the folder share (each link
+    kept with probability `copy`), to a page nearby and to one anywhere. Pages of a kind lie some places apart, so a larger window finds
+    better references, with and without a limit of chains. All from hashes, so any part can be made anywhere."""
     u = lambda *c: F.pmod(F.xxhash64(*c, F.lit(seed)), F.lit(1_000_000)) / 1_000_000.0
-    base = spark.range(n).select(F.col("id").alias("src"), (F.floor(F.col("id") / site) * site).alias("s"))
+    h = lambda m, *c: F.pmod(F.xxhash64(*c, F.lit(seed + 1)), F.lit(m))
+    node = lambda c: F.least(F.greatest(c, F.lit(0)), F.lit(n - 1)).cast("long").alias("dst")
+    base = spark.range(n).select(F.col("id").alias("src"), F.expr(f"id div {site} * {site}").alias("s"), F.expr(f"id div {folder}").alias("f"), h(2, "id").alias("kind"))
     nav = base.select("src", F.explode(F.expr(f"sequence(s, least(s + {min(4, site - 1)}, {n - 1}))")).alias("dst"))
-    k = base.select("src", "s", F.floor(F.col("src") / 4).alias("t"), F.explode(F.sequence(F.lit(0), F.lit(9))).alias("k"))
-    shared = k.where(u("src", "k") < copy).select("src", F.pmod(F.xxhash64("t", "k", F.lit(seed + 1)), F.lit(site * 4)).alias("h"), "s").select("src", F.least(F.greatest(F.col("s") - 2 * site + F.col("h"), F.lit(0)), F.lit(n - 1)).alias("dst"))
-    own = k.where("k < 2").select("src", F.pmod(F.xxhash64("src", "k", F.lit(seed + 2)), F.lit(n)).alias("dst"))
-    return Graph(nav.unionAll(shared).unionAll(own).select("src", F.col("dst").cast("long").alias("dst")).distinct(), n, n)
+    k = base.select("*", F.explode(F.sequence(F.lit(0), F.lit(14))).alias("k"))
+    of = F.when(F.col("k") < 12, -1).otherwise(F.col("kind"))  # 12 links of the folder's template, 3 of the kind's
+    shared = k.where(u("src", "k") < copy).select("src", node(F.col("s") - site + h(2 * site, "f", "k", of)))
+    near = base.select("src", node(F.col("src") - site // 4 + h(site // 2, "src", F.lit("near"))))
+    far = base.select("src", node(h(n, "src", F.lit("far"))))
+    return Graph(nav.unionAll(shared).unionAll(near).unionAll(far).distinct(), n, n)
 
 
 ALL = {f.__name__: f for f in (pages, sp, ps, cp, pc, op, co, oc, day, nc, pp, ue, dt, td, db, nn, conv)} | {"pages_t": lambda s, d: pages(s, d).transpose()}

@@ -142,6 +142,33 @@ def test_lossless_and_lazy(adj, p):
         assert all(succ[offs[x] : offs[x + 1]].tolist() == adj[x] for x in want)
 
 
+@pytest.mark.parametrize("j, w, r_max", [(4, 7, None), (16, 7, 3), (16, 3, 1), (64, 7, 3)])
+def test_blocks_from_low_node_suffice(j, w, r_max):
+    """Each list is read from the blocks of low_node to its own, and only out-degrees before them."""
+    rng = np.random.default_rng(5)
+    adj = [[1, 5, 9]]
+    for x in range(400):
+        s = set(adj[max(0, x - rng.integers(0, 7))]) if rng.random() < 0.8 else set()
+        adj.append(sorted({v for v in s if rng.random() < 0.9} | set(rng.integers(0, 400, 3).tolist())))
+    p = P.but(j=j, w=w, r_max=r_max)
+    t = packed.packed_table(kernel.Encoded(lists_of(adj), p))
+    for x in range(0, 401, 7):
+        own = x // j
+        low = t["low_node"][own].as_py() // j
+        before = max(low * j - w, 0) // j
+        rows = t.slice(before, own - before + 1)
+        rows = rows.set_column(rows.schema.get_field_index("payload"), "payload", [[v if b >= low else b"" for b, v in zip(rows["block"].to_pylist(), rows["payload"].to_pylist())]])
+        b = packed.blocks_of(rows, p)
+        at = np.array([x - before * j])
+        offs, succ = b.lists(b.parse_for(at))
+        assert succ[offs[at[0]] : offs[at[0] + 1]].tolist() == adj[x]
+        s = packed.Shard(rows.to_pylist(), p)
+        assert s.eager(x) == adj[x] and list(s.lazy(x)) == adj[x]
+    if r_max is None:
+        with pytest.raises(ValueError):
+            packed.blocks_of(t.slice(90, 5), p).parse_for(np.arange(20))
+
+
 @pytest.mark.parametrize("code", ["delta", "zeta1", "golomb3", "rice2", "nibble", "vbyte", "fixed40"])
 def test_lossless_in_other_codes(code):
     rng = np.random.default_rng(3)
