@@ -6,9 +6,24 @@ from ..functions.codes import length_sql
 from ..functions.ints import fold_sql
 from ..params import DEFAULT_CODES
 
-KEY = "regexp_extract(url, '^(?:[a-zA-Z]+://)?([^?#]*)', 1)"
-_WEB = f"""links AS (SELECT {KEY} AS s, regexp_extract(url, '://([^/?#]*)', 1) || unnest(regexp_extract_all(html, '<a href="([^"]*)"', 1)) AS t FROM pages),
-keys AS (SELECT s AS key FROM links UNION SELECT t FROM links UNION SELECT {KEY} FROM pages),
+_BARE = "regexp_extract(url, '^(?:[a-zA-Z]+://)?([^?#]*)', 1)"
+
+
+def _pathed(bare: str) -> str:
+    return f"(lower(split_part({bare}, '/', 1)) || CASE WHEN contains({bare}, '/') THEN substr({bare}, strpos({bare}, '/')) ELSE '/' END)"
+
+
+KEY = _pathed(_BARE)
+_RAW = "|".join(["<!--.*?-->", *(f"<{t}\\b.*?</{t}\\s*>" for t in ("script", "style", "textarea", "template", "title", "noscript", "iframe"))])
+#: Anchors by the rule, in steps: raw text goes, attributes up to the first href, the value, what it means on its page, dots.
+_WEB = f"""pg AS (SELECT {KEY} AS s, regexp_replace(html, '(?is){_RAW}', ' ', 'g') AS html FROM pages WHERE url IS NOT NULL),
+an AS (SELECT s, unnest(regexp_extract_all(html, '(?is)<a(\\s(?:[^>"'']|"[^"]*"|''[^'']*'')*)>', 1)) AS a FROM pg),
+q AS (SELECT s, regexp_extract(a, '(?is)^(?:[\\s/]+[^\\s=>/"'']+(?:\\s*=\\s*(?:"[^"]*"|''[^'']*''|[^\\s>"'']+))?)*?[\\s/]+href\\s*=\\s*("[^"]*"|''[^'']*''|[^\\s>"'']+)', 1) AS q FROM an),
+v AS (SELECT s, regexp_replace(regexp_replace(replace(trim(CASE WHEN q[1] IN ('"', '''') THEN q[2:-2] ELSE q END, ' ' || chr(9) || chr(10) || chr(13)), '&amp;', '&'), '[\\t\\r\\n]', '', 'g'), '(?s)[?#].*$', '') AS v FROM q WHERE q <> ''),
+u AS (SELECT s, CASE WHEN v = '' THEN s WHEN regexp_matches(v, '(?i)^https?://[^/]') THEN {_pathed("substr(v, strpos(v, '//') + 2)")} WHEN regexp_matches(v, '^[a-zA-Z][a-zA-Z0-9+.-]*:') THEN NULL
+ WHEN regexp_matches(v, '^//[^/]') THEN {_pathed("substr(v, 3)")} WHEN v[1] = '/' THEN split_part(s, '/', 1) || v ELSE regexp_extract(s, '^.*/') || v END AS u FROM v),
+links AS (SELECT s, CASE WHEN contains(u, '/.') THEN split_part(u, '/', 1) || list_reduce(string_split(u, '/')[2:], lambda a, x: CASE x WHEN '.' THEN a WHEN '..' THEN regexp_replace(a, '/[^/]*$', '') ELSE a || '/' || x END, '') || CASE WHEN regexp_matches(u, '/\\.\\.?$') THEN '/' ELSE '' END ELSE u END AS t FROM u WHERE u IS NOT NULL),
+keys AS (SELECT s AS key FROM links UNION SELECT t FROM links UNION SELECT s FROM pg),
 nodes AS (SELECT row_number() OVER (ORDER BY key) - 1 AS node, key FROM keys)"""
 _CONV = """turns AS (SELECT conv_id, turn, lead(turn) OVER (PARTITION BY conv_id ORDER BY turn) AS nx FROM conversations),
 links AS (SELECT lpad(CAST(conv_id AS VARCHAR), 12, '0') || '/' || lpad(CAST(turn AS VARCHAR), 6, '0') AS s, lpad(CAST(conv_id AS VARCHAR), 12, '0') || '/' || lpad(CAST(nx AS VARCHAR), 6, '0') AS t FROM turns WHERE nx IS NOT NULL),
