@@ -22,12 +22,11 @@ def lengths(choice: DataFrame) -> DataFrame:
 def path(choice: DataFrame, ids: DataFrame) -> DataFrame:
     """start, step, node along the chains of ids (column node), by a recursive query."""
     spark = choice.sparkSession
-    choice.select("node", "r").createOrReplaceTempView("adjpack_choice")
-    ids.select("node").createOrReplaceTempView("adjpack_ids")
     return spark.sql(
-        "WITH RECURSIVE p(start, step, node) AS (SELECT node, 0, node FROM adjpack_ids UNION ALL "
-        "SELECT p.start, p.step + 1, p.node - c.r FROM p JOIN adjpack_choice c ON c.node = p.node WHERE c.r > 0) SELECT start, step, node FROM p"
-    )
+        "WITH RECURSIVE p(start, step, node) AS (SELECT node, 0, node FROM {ids} UNION ALL "
+        "SELECT p.start, p.step + 1, p.node - c.r FROM p JOIN {choice} c ON c.node = p.node WHERE c.r > 0) SELECT start, step, node FROM p",
+        ids=ids.select("node"), choice=choice.select("node", "r"),
+    )
 
 
 def histogram(choice: DataFrame) -> DataFrame:

@@ -59,9 +59,9 @@ class Graph:
         n = max(self.n_src, self.n_dst)
         return Graph(self.arcs.union(self.transpose().arcs).distinct(), n, n, self.nodes)
 
-    def renumber(self, order) -> Graph:
-        """Ids by another order of the same nodes; order is a Column over key."""
-        new = numbering.by(self.nodes.withColumnRenamed("node", "old"), order, "key")
+    def renumber(self, order, nodes: DataFrame | None = None) -> Graph:
+        """Ids by another order of the same nodes; order is a Column over key, or over the columns of nodes (node, key and more)."""
+        new = numbering.by((nodes if nodes is not None else self.nodes).withColumnRenamed("node", "old"), order, "key")
         a = new.select(F.col("old").alias("src"), F.col("node").alias("s"))
         b = new.select(F.col("old").alias("dst"), F.col("node").alias("t"))
         arcs = self.arcs.join(a, "src").join(b, "dst").select(F.col("s").alias("src"), F.col("t").alias("dst"))

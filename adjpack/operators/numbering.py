@@ -34,6 +34,11 @@ def host_reversed(key: Column) -> Column:
     return F.concat(F.array_join(F.reverse(F.split(h, r"\.")), "."), F.substring(key, F.length(h) + 1, 1_000_000))
 
 
+def path_first(key: Column) -> Column:
+    """The key's path, then its host, so that the same path of several hosts stands together."""
+    return F.concat(F.substring(key, F.length(F.substring_index(key, "/", 1)) + 1, 1_000_000), F.lit(" "), F.substring_index(key, "/", 1))
+
+
 def random_order(key: Column) -> Column:
     return F.md5(key)
 
@@ -60,3 +65,34 @@ def front_coded_bits(nodes: DataFrame, block: int = 64) -> DataFrame:
     return both.select("node", shared.cast("long").alias("shared"), F.octet_length("key").alias("size"), "key").select(
         "node", "shared", (16 + 8 * F.octet_length(F.expr("substring(key, cast(shared as int) + 1)"))).cast("long").alias("bits")
     )
+
+
+class KeyMap:
+    """Keys and nodes, stored to be asked both ways: rows sorted by node, and, unless the numbering is that of the keys' order, once more by key. A
+    single key or node is looked for by a filter that prunes files and row groups by their least and greatest values; many by a join."""
+
+    def __init__(self, by_node: DataFrame, by_key: DataFrame):
+        self.by_node, self.by_key = by_node, by_key
+
+    @classmethod
+    def write(cls, nodes: DataFrame, path: str, key_order: bool = False) -> KeyMap:
+        for c in ("node",) if key_order else ("node", "key"):
+            nodes.select("node", "key").repartitionByRange(c).sortWithinPartitions(c).write.parquet(f"{path}/by_{c}")
+        return cls.read(nodes.sparkSession, path, key_order)
+
+    @classmethod
+    def read(cls, spark, path: str, key_order: bool = False) -> KeyMap:
+        rows = lambda c: spark.read.schema("node long, key string").parquet(f"{path}/by_{c}")
+        return cls(rows("node"), rows("node" if key_order else "key"))
+
+    def node_of(self, key: str) -> DataFrame:
+        return self.by_key.where(F.col("key") == key)
+
+    def key_of(self, node: int) -> DataFrame:
+        return self.by_node.where(F.col("node") == node)
+
+    def nodes_of(self, keys: DataFrame) -> DataFrame:
+        return lookup_key(self.by_key, keys)
+
+    def keys_of(self, ids: DataFrame) -> DataFrame:
+        return lookup_node(self.by_node, ids)

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..sources.tables import cut
 from ..sources.web import key_host
 from . import gaps, intervals, reference
 from .graph import Graph
@@ -32,14 +33,43 @@ def log_binned(hist: DataFrame) -> DataFrame:
     return b.select(F.col("bin").cast("long").alias("bin"), "gaps", F.round(F.col("n") / F.pow(F.lit(2.0), "bin"), 6).alias("density"))
 
 
+#: Ranges of values that quantiles() sums over first.
+CELLS = 1 << 16
+
+
+def quantiles(values: DataFrame, col: str, qs=(0.25, 0.5, 0.75)) -> DataFrame:
+    """One row with p25 and so on: exact quantiles of a whole-number column, between two values in proportion. No task sees all values: they are
+    counted, the counts summed over CELLS ranges of values at most, and only the ranges that hold the ranks asked for are ordered."""
+    hist = cut(values.where(F.col(col).isNotNull()).groupBy(F.col(col).cast("long").alias("v")).agg(F.count("*").alias("n")), "histogram")
+    total, low, high = hist.agg(F.sum("n"), F.min("v"), F.max("v")).first()
+    if not total:
+        return values.sparkSession.range(1).select(*[F.lit(None).cast("double").alias(f"p{int(q * 100)}") for q in qs])
+    step = (high - low) // CELLS + 1
+    cell = F.expr(f"(v - {low}) div {step}").alias("cell")
+    sums = hist.groupBy(cell).agg(F.sum("n").alias("m"))  # CELLS rows and one at most
+    sums = sums.withColumn("before", F.coalesce(F.sum("m").over(Window.orderBy("cell").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
+    at = {q: q * (total - 1) for q in qs}
+    ranks = sorted({r for h in at.values() for r in (int(h), min(int(h) + 1, total - 1))})
+    holds = lambda a, n, r: (F.col(a) <= r) & (F.col(a) + F.col(n) > r)
+    some = F.lit(False)
+    for r in ranks:
+        some = some | holds("before", "m", r)
+    rows = hist.withColumn("cell", cell).join(F.broadcast(sums.where(some)), "cell")
+    first = F.col("before") + F.coalesce(F.sum("n").over(Window.partitionBy("cell").orderBy("v").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    rows = rows.withColumn("first", first)
+    one = rows.agg(*[F.max(F.when(holds("first", "n", r), F.col("v"))).cast("double").alias(f"r{r}") for r in ranks])
+    lo, hi = (lambda h: F.col(f"r{int(h)}")), (lambda h: F.col(f"r{min(int(h) + 1, total - 1)}"))
+    return one.select(*[(lo(h) + (hi(h) - lo(h)) * (h - int(h))).alias(f"p{int(q * 100)}") for q, h in at.items()])
+
+
 def locality(g: Graph) -> DataFrame:
     """m, same_host, and exact percentiles 10, 50, 90 of |x - y|."""
     keys = g.nodes.select("node", key_host(F.col("key")).alias("host"))
     arcs = g.arcs.distinct()
     both = arcs.join(keys.select(F.col("node").alias("src"), F.col("host").alias("a")), "src").join(keys.select(F.col("node").alias("dst"), F.col("host").alias("b")), "dst")
-    far = F.abs(F.col("src") - F.col("dst"))
-    pct = lambda q: F.expr(f"percentile(abs(src - dst), {q})").alias(f"p{int(q * 100)}")
-    return both.agg(F.count("*").alias("m"), F.sum((F.col("a") == F.col("b")).cast("long")).alias("same_host"), F.max(far).alias("farthest"), pct(0.1), pct(0.5), pct(0.9))
+    both = both.withColumn("far", F.abs(F.col("src") - F.col("dst")))
+    one = both.agg(F.count("*").alias("m"), F.sum((F.col("a") == F.col("b")).cast("long")).alias("same_host"), F.max("far").alias("farthest"))
+    return one.crossJoin(quantiles(both, "far", (0.1, 0.5, 0.9)))  # single rows
 
 
 def similarity(g: Graph, w: int = 7) -> DataFrame:
@@ -106,5 +136,5 @@ def hubs(g: Graph, k: int = 20) -> DataFrame:
 
 
 def gap_percentiles(g: Graph) -> DataFrame:
-    pct = lambda q: F.expr(f"percentile(gap, {q})").alias(f"p{int(q * 100)}")
-    return gaps.encode_long(g.arcs.distinct()).agg(F.count("*").alias("m"), pct(0.25), pct(0.5), pct(0.75), pct(0.99))
+    rows = gaps.encode_long(g.arcs.distinct())
+    return rows.agg(F.count("*").alias("m")).crossJoin(quantiles(rows, "gap", (0.25, 0.5, 0.75, 0.99)))  # single rows

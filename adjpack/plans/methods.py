@@ -7,15 +7,13 @@ from pyspark.sql import functions as F
 from ..functions import codes, ints
 from ..operators import adjacency, analytics, baselines, chains, explore, gaps, intervals, measures, numbering, offsets, packed, reference, shards, stats, verbs
 from ..operators.graph import Graph
-from ..params import PackParams
+from ..params import KINDS, PackParams
 from ..sources import graphs as G
 from ..sources import web
-from ..sources.tables import cut, load
+from ..sources.tables import cut, load, new_folder
 from . import sqltext as S
 
 P = PackParams()
-#: Node ids that sample queries look at: a stated query set, by hash.
-SAMPLE = "node % 37 = 5"
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
 
@@ -155,7 +153,7 @@ query("ps_choice_islands_repair", S.with_choice("ps", 3, 2, _CHOICE))(lambda s,
 query("pages_t7_grid", S.grid("pages") + " UNION ALL SELECT * FROM (" + S.grid("pages_t") + ")")(lambda s, d: measures.grid({"pages": (g := G.pages(s, d)), "pages_t": g.transpose()}))
 query("ps_t7_grid", S.grid("ps"))(lambda s, d: measures.grid({"ps": G.ps(s, d)}))
 query("sp_t7_grid", S.grid("sp"))(lambda s, d: measures.grid({"sp": G.sp(s, d)}))
-query("cp_t7_grid", S.grid("cp", ws=(1, 3)))(lambda s, d: measures.grid({"cp": G.cp(s, d)}, ws=(1, 3)))
+query("cp_t7_grid", S.grid("cp"))(lambda s, d: measures.grid({"cp": G.cp(s, d)}))
 
 
 @query("w0_lmin_ablation", " UNION ALL ".join(f"SELECT * FROM ({S.graph(g, '').rstrip()}, {S.candidates(0, lm)} SELECT '{g}' AS graph, {lm or 0} AS l_min, CAST(sum(bits) AS BIGINT) AS bits FROM cand)" for g in ("pages_t", "sp", "ps") for lm in (2, 3, 4, None)))
@@ -197,7 +195,7 @@ def copylist_vs_blocks(s, d):
 @query(
     "ref_code_window",
     " UNION ALL ".join(
-        f"SELECT * FROM ({S.graph('pages_t', '').rstrip()}, {S.candidates(32, 3, P.codes | {'r': c})} " + " UNION ALL ".join(f"SELECT {w} AS w, '{c}' AS r_code, (SELECT count(*) FROM arcs) AS m, CAST(sum(b) AS BIGINT) AS bits FROM (SELECT x, min(bits) AS b FROM cand WHERE r <= {w} GROUP BY x)" for w in (7, 16, 32)) + ")"
+        f"SELECT * FROM ({S.graph('pages_t', '').rstrip()}, {S.candidates(64, 3, P.codes | {'r': c})} " + " UNION ALL ".join(f"SELECT {w} AS w, '{c}' AS r_code, (SELECT count(*) FROM arcs) AS m, CAST(sum(b) AS BIGINT) AS bits FROM (SELECT x, min(bits) AS b FROM cand WHERE r <= {w} GROUP BY x)" for w in (7, 16, 32, 64)) + ")"
         for c in ("unary", "gamma")
     ),
 )
@@ -205,7 +203,15 @@ def ref_code_window(s, d):
     return explore.ref_code_window(G.load_graph(s, d, "pages_t"))
 
 
-query("best_codes")(lambda s, d: explore.best_codes(G.load_graph(s, d, "pages_t"), P))
+_KIND_CODES = " UNION ALL ".join(f"SELECT k.kind, '{c}' AS code, CAST(coalesce(sum({S.bits('value', c)}), 0) AS BIGINT) AS bits FROM kinds k LEFT JOIN vals v ON v.kind = k.kind GROUP BY k.kind" for c in codes.ALL[:9])
+query("best_codes", S.with_choice("pages_t", 7, 3, "").rstrip() + f", {S.values()}, kinds AS (SELECT unnest({list(KINDS)}) AS kind) {_KIND_CODES}")(lambda s, d: explore.best_codes(G.load_graph(s, d, "pages_t"), P))
+query(
+    "param_grid",
+    " UNION ALL ".join(
+        f"SELECT * FROM ({S.graph('pages_t', '').rstrip()}, {S.candidates(7, lm, P.codes | {'residual': c})} " + " UNION ALL ".join(f"SELECT {w} AS w, {lm or 0} AS l_min, '{c}' AS residual, CAST(sum(b) AS BIGINT) AS bits FROM (SELECT x, min(bits) AS b FROM cand WHERE r <= {w} GROUP BY x)" for w in (1, 7)) + ")"
+        for lm in (2, 3, None) for c in ("zeta2", "zeta3", "gamma")
+    ),
+)(lambda s, d: explore.grid(G.load_graph(s, d, "pages_t")))
 query("redundant_intervals")(lambda s, d: explore.redundant_intervals(G.load_graph(s, d, "pages_t"), P))
 query("link_classes", S.with_choice("pages_t", 7, None, "SELECT 7 AS w, CAST(NULL AS INT) AS r_max, (SELECT count(*) FROM arcs) AS m, CAST(sum(n_copied) AS BIGINT) AS n_copied, CAST(sum(n_int) AS BIGINT) AS n_interval, CAST(sum(n_res) AS BIGINT) AS n_residual FROM ch1 JOIN cand USING (x, r)"))(
     lambda s, d: measures.link_classes(shards.grid(G.load_graph(s, d, "pages_t"), (7,), (None,)))
@@ -217,13 +223,9 @@ def front_coded_keys(s, d):
     return numbering.front_coded_bits(G.pages(s, d).nodes)
 
 
-query("key_lookup", f"WITH {S._WEB} SELECT key, node FROM nodes WHERE node % 37 = 5")(lambda s, d: (lambda n: numbering.lookup_key(n, numbering.lookup_node(n, n.where(SAMPLE).select("node")).select("key")))(G.pages(s, d).nodes))
-_COMPONENTS = f"""dch AS (SELECT c.x, c.d, c.r, c.bits FROM ch1 JOIN cand c USING (x, r)), mx AS (SELECT x, r, k, len, max(k) OVER (PARTITION BY x, r) AS mx FROM rn)
-SELECT 'd' AS kind, count(*) AS n, CAST(coalesce(sum({S.bits('d', 'gamma')}), 0) AS BIGINT) AS bits FROM dch UNION ALL SELECT 'r', count(*), CAST(coalesce(sum(r + 1), 0) AS BIGINT) FROM dch WHERE d > 0
-UNION ALL SELECT 'b', count(*), CAST(coalesce(sum({S.bits('bk.b', 'gamma')}), 0) AS BIGINT) FROM dch JOIN bk USING (x, r)
-UNION ALL SELECT 'block', count(*), CAST(coalesce(sum(CASE WHEN k = 0 THEN {S.bits('len', 'gamma')} ELSE {S.bits('len - 1', 'gamma')} END), 0) AS BIGINT) FROM dch JOIN mx USING (x, r) WHERE k < mx.mx
-UNION ALL SELECT 'residual', CAST(coalesce(sum(rs.n_res), 0) AS BIGINT), CAST(coalesce(sum(rs.bits), 0) AS BIGINT) FROM dch JOIN rs USING (x, r)"""
-query("bits_by_component", S.with_choice("pages_t", 7, None, "").rstrip() + ", " + _COMPONENTS)(lambda s, d: shards.component_bits(G.load_graph(s, d, "pages_t"), P.but(r_max=None)).where(~F.col("kind").isin("i", "left", "len")))
+query("key_lookup", f"WITH {S._WEB} SELECT key, node FROM nodes")(lambda s, d: (lambda n: numbering.lookup_key(n, numbering.lookup_node(n, n.select("node")).select("key")))(G.pages(s, d).nodes))
+_BY_KIND = " UNION ALL ".join(f"SELECT '{k}' AS kind, count(value) AS n, CAST(coalesce(sum({S.bits('value', c)}), 0) AS BIGINT) AS bits FROM vals WHERE kind = '{k}'" for k, c in P.codes.items())
+query("bits_by_component", S.with_choice("pages_t", 7, None, "").rstrip() + f", {S.values()} {_BY_KIND}")(lambda s, d: shards.component_bits(G.load_graph(s, d, "pages_t"), P.but(r_max=None)))
 query("chain_lengths", S.with_choice("pages_t", 7, None, "SELECT x AS node, chain AS chain_len FROM ch1"))(lambda s, d: chains.lengths(shards.choice(G.load_graph(s, d, "pages_t"), P.but(r_max=None))))
 query("chain_histogram", S.with_choice("ps", 7, None, "SELECT chain AS chain_len, count(*) AS nodes FROM ch1 GROUP BY chain"))(lambda s, d: chains.histogram(shards.choice(G.ps(s, d), P.but(r_max=None))))
 
@@ -252,21 +254,36 @@ query("consecutivity", S.graph("sp", "").rstrip() + f", {_ISL} SELECT len, count
 _DUAL = "WITH {} SELECT '{}' AS graph, (SELECT count(*) FROM arcs a JOIN arcs b ON b.src = a.src AND b.dst = a.dst + 1) AS consecutive, (SELECT count(*) FROM arcs a JOIN arcs b ON b.src = a.src AND b.dst = a.dst + 1) AS shared, (SELECT count(*) FROM arcs a JOIN arcs b ON b.dst = a.dst AND b.src = a.src + 1) AS consecutive_t, (SELECT count(*) FROM arcs a JOIN arcs b ON b.dst = a.dst AND b.src = a.src + 1) AS shared_t"
 query("duality", " UNION ALL ".join(f"SELECT * FROM ({_DUAL.format(S.GRAPHS[g], g)})" for g in ("pages", "sp", "cp")))(lambda s, d: _union(stats.duality(G.load_graph(s, d, g)).select(F.lit(g).alias("graph"), "*") for g in ("pages", "sp", "cp")))
 
-_ORDERS = {"lexicographic": "key", "random": "md5(key)", "host_reversed": "array_to_string(list_reverse(string_split(split_part(key, '/', 1), '.')), '.') || substr(key, length(split_part(key, '/', 1)) + 1)"}
+_ORDERS = {
+    "lexicographic": "key", "random": "md5(key)", "host_reversed": "array_to_string(list_reverse(string_split(split_part(key, '/', 1), '.')), '.') || substr(key, length(split_part(key, '/', 1)) + 1)",
+    "path_first": "substr(key, strpos(key, '/')) || ' ' || split_part(key, '/', 1)", "degree": "-dg",
+}
+_BY_DEGREE = "FROM (SELECT key, coalesce(dg, 0) AS dg FROM keys LEFT JOIN (SELECT s AS key, count(DISTINCT t) AS dg FROM links GROUP BY s) USING (key)))"
 
 
 @query(
     "numbering_ablation",
     " UNION ALL ".join(
-        f"SELECT * FROM (WITH {S._WEB.replace('ORDER BY key', f'ORDER BY {o}, key')}, {S._BY_KEYS.format(a='x.node', b='y.node')}, {S.gaps_cte()} SELECT '{k}' AS numbering, count(*) AS m, CAST(sum({S.bits('gap', 'gamma')}) AS BIGINT) AS gap_bits FROM gp)"
+        f"SELECT * FROM (WITH {S._WEB.replace('ORDER BY key', f'ORDER BY {o}, key').replace('FROM keys)', _BY_DEGREE)}, {S._BY_KEYS.format(a='x.node', b='y.node')}, {S.gaps_cte()} SELECT '{k}' AS numbering, count(*) AS m, CAST(sum({S.bits('gap', 'gamma')}) AS BIGINT) AS gap_bits FROM gp)"
         for k, o in _ORDERS.items()
     ),
 )
 def numbering_ablation(s, d):
     g = G.pages(s, d)
-    orders = {"lexicographic": F.col("key"), "random": numbering.random_order(F.col("key")), "host_reversed": numbering.host_reversed(F.col("key"))}
-    cost = lambda x: gaps.encode_long(x.arcs).agg(F.count("*").alias("m"), F.sum(codes.length("gap", "gamma")).alias("gap_bits"))
-    return _union(cost(g if k == "lexicographic" else g.renumber(o)).select(F.lit(k).alias("numbering"), "*") for k, o in orders.items())
+    key = F.col("key")
+    orders = {"random": numbering.random_order(key), "host_reversed": numbering.host_reversed(key), "path_first": numbering.path_first(key)}
+    graphs = {"lexicographic": g} | {k: g.renumber(o) for k, o in orders.items()}
+    d = g.nodes.join(adjacency.degrees(g), "node")
+    graphs["degree"] = g.renumber(-F.col("d"), d)
+    return _union(gaps.encode_long(x.arcs).agg(F.count("*").alias("m"), F.sum(codes.length("gap", "gamma")).alias("gap_bits")).select(F.lit(k).alias("numbering"), "*") for k, x in graphs.items())
+
+
+@query("key_map_both_ways", f"WITH {S._WEB.replace('ORDER BY key', 'ORDER BY ' + _ORDERS['host_reversed'] + ', key')} SELECT key, node FROM nodes")
+def key_map_both_ways(s, d):
+    """A stored map, asked from nodes to keys and back."""
+    nodes = G.pages(s, d).nodes
+    m = numbering.KeyMap.write(numbering.by(nodes.select("key"), numbering.host_reversed(F.col("key")), "key"), new_folder(s, "map"))
+    return m.nodes_of(m.keys_of(nodes.select("node")).select("key"))
 
 
 # ---------------------------------------------------------------- offsets and layout
@@ -294,29 +311,86 @@ query("block_header_bits", S.with_choice("pages_t", 7, 3, f"SELECT ch1.x // 16 A
 for _g in ("pages", "pages_t", "sp", "ps", "cp", "op", "co", "oc", "day", "nc", "ue", "conv", "dt", "td"):
     query(f"roundtrip_{_g}", S.graph(_g, "SELECT src, dst FROM arcs"))(lambda s, d, g=_g: packed.pack(G.load_graph(s, d, g), P, 3 if g in ("ps", "op") else None).arcs())
 query("packed_bits", S.with_choice("pages_t", 7, 3, f"SELECT (SELECT n FROM n) AS n, CAST(sum({S.bits('d', 'gamma')}) AS BIGINT) AS degree_bits, CAST(sum(bits - {S.bits('d', 'gamma')}) AS BIGINT) AS payload_bits FROM ch1 JOIN un USING (x)"))(lambda s, d: packed.pack(G.load_graph(s, d, "pages_t"), P, 1).measures())
-_LISTS = "SELECT x AS node, count(dst) AS d, coalesce(string_agg(CAST(dst AS VARCHAR), ',' ORDER BY dst), '') AS succ FROM range(0, (SELECT n FROM n)) u(x) LEFT JOIN arcs ON src = x WHERE x % 37 = 5 GROUP BY x"
+_LISTS = "SELECT x AS node, count(dst) AS d, coalesce(string_agg(CAST(dst AS VARCHAR), ',' ORDER BY dst), '') AS succ FROM range(0, (SELECT n FROM n)) u(x) LEFT JOIN arcs ON src = x GROUP BY x"
 for _g, _n in (("pages_t", "random_access_sample"), ("ps", "random_access_ps")):
-    query(_n, S.graph(_g, _LISTS))(lambda s, d, g=_g: (lambda x: packed.pack(x, P).lookup(x.ids().where(SAMPLE)).select("node", "d", joined("succ", "succ")))(G.load_graph(s, d, g)))
-query("random_access_unbounded", S.graph("ps", _LISTS))(lambda s, d: (lambda x: packed.pack(x, P.but(r_max=None)).lookup(x.ids().where(SAMPLE)).select("node", "d", joined("succ", "succ")))(G.ps(s, d)))
-query("first_k_lazy", S.graph("ps", "SELECT x AS node, coalesce(string_agg(CAST(dst AS VARCHAR), ',' ORDER BY dst) FILTER (k <= 5), '') AS succ FROM range(0, (SELECT n FROM n)) u(x) LEFT JOIN (SELECT *, row_number() OVER (PARTITION BY src ORDER BY dst) AS k FROM arcs) ON src = x WHERE x % 37 = 5 GROUP BY x"))(
-    lambda s, d: (lambda x: packed.pack(x, P).first_k(x.ids().where(SAMPLE), 5).select("node", joined("succ", "succ")))(G.ps(s, d))
-)
-query("degree_from_headers", S.graph("ps", "SELECT x AS node, count(dst) AS d FROM range(0, (SELECT n FROM n)) u(x) LEFT JOIN arcs ON src = x WHERE x % 37 = 5 GROUP BY x"))(lambda s, d: (lambda x: packed.pack(x, P).degree(x.ids().where(SAMPLE)))(G.ps(s, d)))
-query("has_arc_lazy", S.graph("ps", "SELECT x AS src, y AS dst, EXISTS (SELECT 1 FROM arcs WHERE src = x AND dst = y) AS found FROM range(0, (SELECT n FROM n)) u(x), range(0, 40) v(y) WHERE x % 37 = 5"))(
-    lambda s, d: (lambda x: packed.pack(x, P).has_arc(x.ids().where(SAMPLE).select(F.col("node").alias("src"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(39).cast("long"))).alias("dst"))))(G.ps(s, d))
+    query(_n, S.graph(_g, _LISTS))(lambda s, d, g=_g: (lambda x: packed.pack(x, P).lookup(x.ids()).select("node", "d", joined("succ", "succ")))(G.load_graph(s, d, g)))
+query("random_access_unbounded", S.graph("ps", _LISTS))(lambda s, d: (lambda x: packed.pack(x, P.but(r_max=None)).lookup(x.ids()).select("node", "d", joined("succ", "succ")))(G.ps(s, d)))
+query("first_k_lazy", S.graph("ps", "SELECT x AS node, coalesce(string_agg(CAST(dst AS VARCHAR), ',' ORDER BY dst) FILTER (k <= 5), '') AS succ FROM range(0, (SELECT n FROM n)) u(x) LEFT JOIN (SELECT *, row_number() OVER (PARTITION BY src ORDER BY dst) AS k FROM arcs) ON src = x GROUP BY x"))(
+    lambda s, d: (lambda x: packed.pack(x, P).first_k(x.ids(), 5).select("node", joined("succ", "succ")))(G.ps(s, d))
 )
-query("lazy_vs_eager_touch")(lambda s, d: (lambda x: packed.pack(x, P).touched(x.ids().where(SAMPLE), 5))(G.ps(s, d)))
-query("positioning_touch")(lambda s, d: (lambda x: packed.pack(x, P.but(j=16)).positioning(x.ids().where(SAMPLE)))(G.ps(s, d)))
+query("degree_from_headers", S.graph("ps", "SELECT x AS node, count(dst) AS d FROM range(0, (SELECT n FROM n)) u(x) LEFT JOIN arcs ON src = x GROUP BY x"))(lambda s, d: (lambda x: packed.pack(x, P).degree(x.ids()))(G.ps(s, d)))
+@query("has_arc_lazy", S.graph("ps", "SELECT src, dst, EXISTS (SELECT 1 FROM arcs a WHERE a.src = q.src AND a.dst = q.dst) AS found FROM (SELECT src, dst FROM arcs UNION SELECT src, dst + 1 FROM arcs) q"))
+def has_arc_lazy(s, d):
+    """Whether each link, and the pair after each link, is there."""
+    g = G.ps(s, d)
+    return packed.pack(g, P).has_arc(g.arcs.select("src", F.explode(F.array(F.col("dst"), F.col("dst") + 1)).alias("dst")).distinct())
+
+
+query("lazy_vs_eager_touch")(lambda s, d: (lambda x: packed.pack(x, P).touched(x.ids(), 5))(G.ps(s, d)))
+query("positioning_touch")(lambda s, d: (lambda x: packed.pack(x, P.but(j=16)).positioning(x.ids()))(G.ps(s, d)))
 query("repack_w7_to_w1", S.with_choice("pages_t", 1, 3, f"SELECT (SELECT n FROM n) AS n, CAST(sum({S.bits('d', 'gamma')}) AS BIGINT) AS degree_bits, CAST(sum(bits - {S.bits('d', 'gamma')}) AS BIGINT) AS payload_bits FROM ch1 JOIN un USING (x)"))(lambda s, d: packed.pack(G.load_graph(s, d, "pages_t"), P, 1).repack(P.but(w=1)).measures())
 
 
-@query("shard_cut_loss")
+def _within(k: int) -> str:
+    """A choice without references across the borders of k shards of equal size."""
+    return S.choices(7, 3, f"k{k}", f" AND r <= x % (((SELECT n FROM n) + {k - 1}) // {k})")
+
+
+@query("shard_cut_loss", f"WITH RECURSIVE {S.GRAPHS['ps']}, {S.candidates(7)}, {', '.join(_within(k) for k in (1, 4, 16))} " + " UNION ALL ".join(f"SELECT {k} AS shards, CAST(sum(bits) AS BIGINT) AS bits FROM k{k}" for k in (1, 4, 16)))
 def shard_cut_loss(s, d):
     """shards, bits: what forbidding references across shards costs."""
     g = G.ps(s, d)
     return _union(shards.grid(g, (7,), (3,), shards=k).select(F.lit(k).alias("shards"), "bits") for k in (1, 4, 16))
 
 
+_JUMPS = ", q AS (SELECT x AS node FROM ch1 UNION ALL SELECT q.node - ch1.r FROM q JOIN ch1 ON ch1.x = q.node WHERE ch1.r > 0) SELECT CAST(j AS INT) AS jump, (SELECT n FROM n) AS n, count(*) AS read, CAST(sum(node % j) AS BIGINT) AS passed FROM q, (VALUES (1), (4), (16), (64)) v(j) GROUP BY j"
+
+
+@query("jump_slowdown", S.with_choice("pages_t", 7, 3, "").rstrip() + _JUMPS)
+def jump_slowdown(s, d):
+    """Lists that single accesses to all nodes read, and those that they pass over to find them, by the jump of known positions."""
+    return packed.pack(G.load_graph(s, d, "pages_t"), P, 1).skips()
+
+
+def _naive(g: str) -> str:
+    return S.graph(g, f"SELECT '{g}' AS graph, 'naive' AS variant, (n + (SELECT count(*) FROM arcs)) * 32 AS bits FROM n")
+
+
+_SIZES = " UNION ALL ".join(
+    [f"SELECT graph, variant, bits FROM ({ORACLES['copylist_vs_blocks']})"]
+    + [f"SELECT * FROM ({_naive(g)})" for g in ("pages_t", "ps")]
+    + [f"SELECT * FROM ({S.graph(g, '').rstrip()}, {S.gaps_cte()}, dg AS (SELECT count(dst) AS d FROM range(0, (SELECT n FROM n)) u(x) LEFT JOIN arcs ON src = x GROUP BY x) SELECT '{g}' AS graph, 'gaps' AS variant, CAST((SELECT sum({S.bits('gap', 'zeta3')}) FROM gp) + (SELECT sum({S.bits('d', 'zeta3')}) FROM dg) AS BIGINT) AS bits)" for g in ("pages_t", "ps")]
+)
+
+
+@query("size_ratios", f"SELECT graph, variant, bits, round(CAST(bits AS DOUBLE) / max(bits) FILTER (variant = 'full') OVER (PARTITION BY graph), 6) AS ratio FROM ({_SIZES})")
+def size_ratios(s, d):
+    """Bits of each simpler way, and over those of the full record."""
+
+    def one(g):
+        x = G.load_graph(s, d, g)
+        rows = baselines.variants(x, P.but(r_max=None)).select("variant", "bits")
+        rows = rows.unionAll(baselines.naive_bits(x).select(F.lit("naive"), "bits")).unionAll(baselines.gap_bits(x, ("zeta3",)).select(F.lit("gaps"), "bits"))
+        rows = cut(rows, "sizes")
+        full = rows.where("variant = 'full'").select(F.col("bits").alias("f"))
+        return rows.crossJoin(F.broadcast(full)).select(F.lit(g).alias("graph"), "variant", "bits", F.round(F.col("bits") / F.col("f"), 6).alias("ratio"))  # one row
+
+    return _union(one(g) for g in ("pages_t", "ps"))
+
+
+@query("parquet_baseline")
+def parquet_baseline(s, d):
+    """graph, m, parquet_bits, full_bits: lists as compressed Parquet beside the full record (SQL can't say a file's size)."""
+
+    def one(g):
+        x = G.load_graph(s, d, g)
+        bits = baselines.parquet_bits(adjacency.build(x), new_folder(s, "parquet"))
+        full = shards.grid(x, (7,), (None,))
+        return full.select(F.lit(g).alias("graph"), "m", F.lit(bits).cast("long").alias("parquet_bits"), F.col("bits").alias("full_bits"))
+
+    return _union(one(g) for g in ("pages_t", "ps"))
+
+
 @query("records_symbols", S.with_choice("pages_t", 7, 3, "SELECT x AS node, bits FROM ch1"))
 def records_symbols(s, d):
     """Bits of a record as the sum over its symbols."""
@@ -338,22 +412,22 @@ query(
     "doc_inverted_index_bits",
     S.graph("td", "").rstrip() + f", {S.gaps_cte()}, dg AS (SELECT count(*) AS d FROM arcs GROUP BY src) " + " UNION ALL ".join(f"SELECT '{c}' AS code, (SELECT count(*) FROM arcs) AS m, CAST((SELECT sum({S.bits('gap', c)}) FROM gp) + (SELECT sum({S.bits('d', c)}) FROM dg) AS BIGINT) AS bits" for c in ("gamma", "delta", "zeta3")),
 )(lambda s, d: baselines.gap_bits(G.td(s, d), ("gamma", "delta", "zeta3")))
-query("doc_similarity_refs")(lambda s, d: measures.grid({"by_key": G.dt(s, d, True), "by_id": G.dt(s, d)}, ws=(7,), rs=(None, 3)))
+query("doc_similarity_refs", S.grid("dt_ordered", (7,), (None, 3), "by_key") + " UNION ALL SELECT * FROM (" + S.grid("dt", (7,), (None, 3), "by_id") + ")")(lambda s, d: measures.grid({"by_key": G.dt(s, d, True), "by_id": G.dt(s, d)}, ws=(7,), rs=(None, 3)))
 query("quality_subgraph", S.graph("dt", "SELECT src, dst FROM arcs WHERE src IN (SELECT doc_id FROM labels WHERE quality = 1) AND src NOT IN (SELECT doc_id FROM labels WHERE toxic = 1)"))(
     lambda s, d: (lambda g, l: g.arcs.join(l.where("quality = 1").select(F.col("doc_id").alias("src")), "src", "left_semi").join(l.where("toxic = 1").select(F.col("doc_id").alias("src")), "src", "left_anti"))(G.dt(s, d), load(s, d, "labels"))
 )
 query("bench_passages", "SELECT doc_id AS src, item_id AS dst FROM documents d JOIN benchmark b ON contains(d.text, b.text)")(lambda s, d: G.db(s, d).arcs)
-query("knn_graph_bits")(lambda s, d: measures.grid({"nn": (g := G.nn(s, d)), "nn_t": g.transpose()}, ws=(3,), rs=(None, 3)))
+query("knn_graph_bits", S.grid("nn", (3,), (None, 3)) + " UNION ALL SELECT * FROM (" + S.grid("nn_t", (3,), (None, 3)) + ")")(lambda s, d: measures.grid({"nn": (g := G.nn(s, d)), "nn_t": g.transpose()}, ws=(3,), rs=(None, 3)))
 query("conv_chain", S.graph("conv", "SELECT src, dst FROM arcs"))(lambda s, d: G.conv(s, d).arcs)
 
 
-@query("pages_rect_grid")
+@query("pages_rect_grid", S.grid("rect") + " UNION ALL SELECT * FROM (" + S.grid("rect_t") + ")")
 def pages_rect_grid(s, d):
     g = G.pages_rect(s, d)
     return measures.grid({"rect": g, "rect_t": g.transpose()})
 
 
-@query("synthetic_grid")
+@query("synthetic_grid", S.grid("synthetic") + " UNION ALL SELECT * FROM (" + S.grid("synthetic_t") + ")")
 def synthetic_grid(s, d):
     g = G.synthetic(s, 4000)
     return measures.grid({"synthetic": g, "synthetic_t": g.transpose()})

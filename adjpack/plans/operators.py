@@ -41,7 +41,7 @@ def scratch(spark) -> str:
 
 # ---------------------------------------------------------------- scans, filters, text
 
-query("op_scan_parquet_nodes", "SELECT page_id, strlen(url) AS url_bytes FROM pages WHERE page_id BETWEEN 10 AND 99")(lambda s, d: load(s, d, "pages").where(F.col("page_id").between(10, 99)).select("page_id", F.octet_length("url").cast("long").alias("url_bytes")))
+query("op_scan_parquet_nodes", "SELECT page_id, strlen(url) AS url_bytes FROM pages WHERE starts_with(url, 'https://')")(lambda s, d: load(s, d, "pages").where(F.col("url").startswith("https://")).select("page_id", F.octet_length("url").cast("long").alias("url_bytes")))
 
 
 def edges_roundtrip(kind: str):
@@ -103,10 +103,11 @@ query("op_anti_dangling", S.graph("pages", "SELECT DISTINCT dst AS node FROM arc
 query("op_window_distance_join", S.graph("ps", "SELECT a.src AS x, y.src AS y, CAST(k.r AS INT) AS r, count(*) AS shared FROM arcs a, range(1, 4) k(r) JOIN arcs y ON y.dst = a.dst AND y.src = a.src - k.r GROUP BY ALL"))(lambda s, d: reference.pairs(G.ps(s, d).arcs, 3))
 
 
-@query("op_asof_offset", S.with_choice("pages_t", 7, 3, "").rstrip() + ", of AS (SELECT x AS node, CAST(coalesce(sum(bits) OVER (ORDER BY x ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS o FROM ch1), p AS (SELECT i * 101 AS pos FROM range(0, 100) t(i)) SELECT pos, node, o AS bit_offset FROM p ASOF JOIN of ON p.pos >= of.o WHERE pos < (SELECT sum(bits) FROM ch1)")
+@query("op_asof_offset", S.with_choice("pages_t", 7, 3, "").rstrip() + ", of AS (SELECT x AS node, CAST(coalesce(sum(bits) OVER (ORDER BY x ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS o FROM ch1), p AS (SELECT unnest(range(0, (SELECT CAST(sum(bits) AS BIGINT) FROM ch1), 50)) AS pos) SELECT pos, node, o AS bit_offset FROM p ASOF JOIN of ON p.pos >= of.o WHERE pos < (SELECT sum(bits) FROM ch1)")
 def op_asof_offset(s, d):
     c = cut(shards.choice(G.load_graph(s, d, "pages_t"), P))
-    return offsets.locate(offsets.full(c), c.agg(F.sum("bits")).first()[0] or 0, s.range(100).select((F.col("id") * 101).alias("pos")), 256)
+    total = c.agg(F.sum("bits")).first()[0] or 0
+    return offsets.locate(offsets.full(c), total, s.range(0, total, 50).select(F.col("id").alias("pos")), 256)
 
 
 @query("op_range_block_join", S.with_choice("pages_t", 7, 3, f"SELECT u.x AS node, u.x // 16 AS block, b.first_node, b.body_bits FROM range(0, (SELECT n FROM n)) u(x) JOIN (SELECT ch1.x // 16 AS block, min(ch1.x) AS first_node, CAST(sum(bits - {S.bits('d', 'gamma')}) AS BIGINT) AS body_bits FROM ch1 JOIN un USING (x) GROUP BY ch1.x // 16) b ON b.block = u.x // 16"))
@@ -123,8 +124,7 @@ query("op_self_join_cooccur", S.graph("pp", "SELECT src, dst FROM arcs"))(lambda
 def op_lateral_topk(s, d):
     """The two largest successors of each list, by a correlated subquery over the list's own values."""
     adj = adjacency.build(G.ps(s, d)).where("d > 0")
-    adj.createOrReplaceTempView("adjpack_adj")
-    return s.sql("SELECT node, t.succ FROM adjpack_adj, LATERAL (SELECT v AS succ FROM (SELECT explode(adjpack_adj.succ) AS v) ORDER BY v DESC LIMIT 2) t")
+    return s.sql("SELECT node, t.succ FROM {adj} a, LATERAL (SELECT v AS succ FROM (SELECT explode(a.succ) AS v) ORDER BY v DESC LIMIT 2) t", adj=adj)
 
 
 # ---------------------------------------------------------------- aggregates
@@ -256,7 +256,7 @@ def op_stream_tumbling(s, d):
     return streams.drain(w, f"days_{uuid.uuid4().hex}", "complete")
 
 
-@query("op_stream_watermark_late")
+@query("op_stream_watermark_late", "SELECT date_trunc('day', ts)::TIMESTAMP AS start, event_type, count(*) AS arcs FROM events GROUP BY 1, 2 HAVING date_trunc('day', min(ts)) + INTERVAL 1 DAY <= (SELECT max(ts) FROM events) - INTERVAL 2 DAY")
 def op_stream_watermark_late(s, d):
     """Days that a watermark of two days has closed, in append mode; the last ones stay open."""
     e = streams.events_stream(s, d).withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "2 days")
@@ -299,8 +299,8 @@ def op_udaf_pack(s, d):
 @query("op_sql_functions", f"SELECT c_custkey, {fold_sql('v')} AS folded, v AS back, CAST({S.bits(fold_sql('v'), 'zeta3')} AS BIGINT) AS z3, CAST({S.bits(fold_sql('v'), 'delta')} AS BIGINT) AS dl FROM (SELECT c_custkey, CAST(round(c_acctbal) AS BIGINT) AS v FROM customer)")
 def op_sql_functions(s, d):
     sqlfns.register(s)
-    load(s, d, "customer").select("c_custkey", F.round("c_acctbal").cast("long").alias("v")).createOrReplaceTempView("adjpack_customer")
-    return s.sql("SELECT c_custkey, adj_fold(v) AS folded, adj_unfold(adj_fold(v)) AS back, adj_len_zeta3(adj_fold(v)) AS z3, adj_len_delta(adj_fold(v)) AS dl FROM adjpack_customer")
+    t = load(s, d, "customer").select("c_custkey", F.round("c_acctbal").cast("long").alias("v"))
+    return s.sql("SELECT c_custkey, adj_fold(v) AS folded, adj_unfold(adj_fold(v)) AS back, adj_len_zeta3(adj_fold(v)) AS z3, adj_len_delta(adj_fold(v)) AS dl FROM {t}", t=t)
 
 
 def written(s, d):
@@ -329,10 +329,10 @@ def op_datasource_pushed_filter(s, d):
 query("op_packed_write_read", S.graph("pages_t", "SELECT src, dst FROM arcs"))(lambda s, d: packed.PackedGraph.read(s, written(s, d)).arcs())
 
 
-@query("op_recursive_chain", S.with_choice("pages_t", 7, 3, "").rstrip() + ", q AS (SELECT x AS start, 0 AS step, x AS node FROM ch1 WHERE x % 37 = 5 UNION ALL SELECT q.start, q.step + 1, q.node - ch1.r FROM q JOIN ch1 ON ch1.x = q.node WHERE ch1.r > 0) SELECT start, step, node FROM q")
+@query("op_recursive_chain", S.with_choice("pages_t", 7, 3, "").rstrip() + ", q AS (SELECT x AS start, 0 AS step, x AS node FROM ch1 UNION ALL SELECT q.start, q.step + 1, q.node - ch1.r FROM q JOIN ch1 ON ch1.x = q.node WHERE ch1.r > 0) SELECT start, step, node FROM q")
 def op_recursive_chain(s, d):
     c = cut(shards.choice(G.load_graph(s, d, "pages_t"), P).select("node", "r"))
-    return chains.path(c, c.where("node % 37 = 5"))
+    return chains.path(c, c)
 
 
 query("op_two_hop", S.graph("conv", "SELECT a.src, b.dst, count(*) AS paths FROM arcs a JOIN arcs b ON b.src = a.dst GROUP BY ALL"))(lambda s, d: verbs.two_hop(G.conv(s, d)))
@@ -341,6 +341,6 @@ query("op_triangles", S.graph("conv", "").rstrip() + ", e AS (SELECT DISTINCT le
 query("op_triangles_parts", S.graph("pp", "").rstrip() + ", e AS (SELECT src AS a, dst AS b FROM arcs WHERE src < dst) SELECT count(*) AS triangles FROM e x JOIN e y ON y.a = x.b JOIN e z ON z.a = x.a AND z.b = y.b")(lambda s, d: verbs.triangles(G.pp(s, d)))
 query("op_bfs_levels", S.graph("pp", "").replace("WITH ", "WITH RECURSIVE ", 1).rstrip() + ", b AS (SELECT CAST(7 AS BIGINT) AS node, 0 AS level UNION SELECT dst, level + 1 FROM b JOIN arcs ON src = node WHERE level < 12) SELECT node, min(level) AS level FROM b GROUP BY node")(lambda s, d: analytics.bfs(G.pp(s, d), s.createDataFrame([(7,)], "node long"), 12))
 query("op_components", S.graph("conv", "").replace("WITH ", "WITH RECURSIVE ", 1).rstrip() + ", c AS (SELECT node, node AS component FROM nodes UNION SELECT e.b, c.component FROM c JOIN (SELECT src AS a, dst AS b FROM arcs UNION SELECT dst, src FROM arcs) e ON e.a = c.node WHERE c.component < e.b) SELECT node, min(component) AS component FROM c GROUP BY node")(lambda s, d: analytics.components(G.conv(s, d)))
-query("op_k_hop", S.graph("pages", "").replace("WITH ", "WITH RECURSIVE ", 1).rstrip() + ", b AS (SELECT node, 0 AS hop FROM nodes WHERE node % 37 = 5 UNION SELECT dst, hop + 1 FROM b JOIN arcs ON src = node WHERE hop < 2) SELECT node, min(hop) AS hop FROM b GROUP BY node")(lambda s, d: (lambda g: verbs.k_hop(g, g.ids().where("node % 37 = 5"), 2))(G.pages(s, d)))
+query("op_k_hop", S.graph("pages", "").replace("WITH ", "WITH RECURSIVE ", 1).rstrip() + ", b AS (SELECT node, 0 AS hop FROM nodes WHERE node NOT IN (SELECT dst FROM arcs) UNION SELECT dst, hop + 1 FROM b JOIN arcs ON src = node WHERE hop < 2) SELECT node, min(hop) AS hop FROM b GROUP BY node")(lambda s, d: (lambda g: verbs.k_hop(g, g.ids().join(g.arcs.select(F.col("dst").alias("node")), "node", "left_anti"), 2))(G.pages(s, d)))
 query("op_reciprocity", S.graph("pp", "SELECT (SELECT count(*) FROM arcs) AS m, (SELECT count(*) FROM arcs a JOIN arcs b ON b.src = a.dst AND b.dst = a.src) AS \"both\""))(lambda s, d: verbs.reciprocity(G.pp(s, d)))
 query("op_numbering_roundtrip", f"WITH {S._WEB} SELECT key FROM nodes")(lambda s, d: (lambda n: numbering.lookup_node(n, n.select("node")).select("key"))(G.pages(s, d).nodes))

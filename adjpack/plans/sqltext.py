@@ -17,12 +17,12 @@ KEY = _pathed(_BARE)
 _RAW = "|".join(["<!--.*?-->", *(f"<{t}\\b.*?</{t}\\s*>" for t in ("script", "style", "textarea", "template", "title", "noscript", "iframe"))])
 #: Anchors by the rule, in steps: raw text goes, attributes up to the first href, the value, what it means on its page, dots.
 _WEB = f"""pg AS (SELECT {KEY} AS s, regexp_replace(html, '(?is){_RAW}', ' ', 'g') AS html FROM pages WHERE url IS NOT NULL),
-an AS (SELECT s, unnest(regexp_extract_all(html, '(?is)<a(\\s(?:[^>"'']|"[^"]*"|''[^'']*'')*)>', 1)) AS a FROM pg),
-q AS (SELECT s, regexp_extract(a, '(?is)^(?:[\\s/]+[^\\s=>/"'']+(?:\\s*=\\s*(?:"[^"]*"|''[^'']*''|[^\\s>"'']+))?)*?[\\s/]+href\\s*=\\s*("[^"]*"|''[^'']*''|[^\\s>"'']+)', 1) AS q FROM an),
-v AS (SELECT s, regexp_replace(regexp_replace(replace(trim(CASE WHEN q[1] IN ('"', '''') THEN q[2:-2] ELSE q END, ' ' || chr(9) || chr(10) || chr(13)), '&amp;', '&'), '[\\t\\r\\n]', '', 'g'), '(?s)[?#].*$', '') AS v FROM q WHERE q <> ''),
-u AS (SELECT s, CASE WHEN v = '' THEN s WHEN regexp_matches(v, '(?i)^https?://[^/]') THEN {_pathed("substr(v, strpos(v, '//') + 2)")} WHEN regexp_matches(v, '^[a-zA-Z][a-zA-Z0-9+.-]*:') THEN NULL
- WHEN regexp_matches(v, '^//[^/]') THEN {_pathed("substr(v, 3)")} WHEN v[1] = '/' THEN split_part(s, '/', 1) || v ELSE regexp_extract(s, '^.*/') || v END AS u FROM v),
-links AS (SELECT s, CASE WHEN contains(u, '/.') THEN split_part(u, '/', 1) || list_reduce(string_split(u, '/')[2:], lambda a, x: CASE x WHEN '.' THEN a WHEN '..' THEN regexp_replace(a, '/[^/]*$', '') ELSE a || '/' || x END, '') || CASE WHEN regexp_matches(u, '/\\.\\.?$') THEN '/' ELSE '' END ELSE u END AS t FROM u WHERE u IS NOT NULL),
+wa AS (SELECT s, unnest(regexp_extract_all(html, '(?is)<a(\\s(?:[^>"'']|"[^"]*"|''[^'']*'')*)>', 1)) AS a FROM pg),
+wq AS (SELECT s, regexp_extract(a, '(?is)^(?:[\\s/]+[^\\s=>/"'']+(?:\\s*=\\s*(?:"[^"]*"|''[^'']*''|[^\\s>"'']+))?)*?[\\s/]+href\\s*=\\s*("[^"]*"|''[^'']*''|[^\\s>"'']+)', 1) AS q FROM wa),
+wv AS (SELECT s, regexp_replace(regexp_replace(replace(trim(CASE WHEN q[1] IN ('"', '''') THEN q[2:-2] ELSE q END, ' ' || chr(9) || chr(10) || chr(13)), '&amp;', '&'), '[\\t\\r\\n]', '', 'g'), '(?s)[?#].*$', '') AS v FROM wq WHERE q <> ''),
+wu AS (SELECT s, CASE WHEN v = '' THEN s WHEN regexp_matches(v, '(?i)^https?://[^/]') THEN {_pathed("substr(v, strpos(v, '//') + 2)")} WHEN regexp_matches(v, '^[a-zA-Z][a-zA-Z0-9+.-]*:') THEN NULL
+ WHEN regexp_matches(v, '^//[^/]') THEN {_pathed("substr(v, 3)")} WHEN v[1] = '/' THEN split_part(s, '/', 1) || v ELSE regexp_extract(s, '^.*/') || v END AS u FROM wv),
+links AS (SELECT s, CASE WHEN contains(u, '/.') THEN split_part(u, '/', 1) || list_reduce(string_split(u, '/')[2:], lambda a, x: CASE x WHEN '.' THEN a WHEN '..' THEN regexp_replace(a, '/[^/]*$', '') ELSE a || '/' || x END, '') || CASE WHEN regexp_matches(u, '/\\.\\.?$') THEN '/' ELSE '' END ELSE u END AS t FROM wu WHERE u IS NOT NULL),
 keys AS (SELECT s AS key FROM links UNION SELECT t FROM links UNION SELECT s FROM pg),
 nodes AS (SELECT row_number() OVER (ORDER BY key) - 1 AS node, key FROM keys)"""
 _CONV = """turns AS (SELECT conv_id, turn, lead(turn) OVER (PARTITION BY conv_id ORDER BY turn) AS nx FROM conversations),
@@ -59,6 +59,35 @@ GRAPHS = {
 }
 
 
+_DOCS_ORDERED = "(SELECT row_number() OVER (ORDER BY lang NULLS FIRST, source NULLS FIRST, text NULLS FIRST, doc_id) - 1 AS node, text FROM documents)"
+GRAPHS["dt_ordered"] = GRAPHS["dt"].replace("SELECT doc_id, unnest(", "SELECT node AS doc_id, unnest(").replace("AS key FROM documents)", f"AS key FROM {_DOCS_ORDERED})")
+_RECT = f"""{_WEB}, sk AS (SELECT row_number() OVER (ORDER BY key) - 1 AS node, key FROM (SELECT DISTINCT s AS key FROM pg)), tk AS (SELECT row_number() OVER (ORDER BY key) - 1 AS node, key FROM (SELECT DISTINCT t AS key FROM links)),
+arcs AS (SELECT DISTINCT {{a}} AS src, {{b}} AS dst FROM links JOIN sk x ON x.key = s JOIN tk y ON y.key = t), n AS (SELECT count(*) AS n FROM {{of}})"""
+GRAPHS["rect"], GRAPHS["rect_t"] = _RECT.format(a="x.node", b="y.node", of="sk"), _RECT.format(a="y.node", b="x.node", of="tk")
+
+
+def _number(*parts: str) -> str:
+    return f"CAST('0x' || substr(md5(concat_ws(':', '7', {', '.join(parts)})), 1, 8) AS BIGINT)"
+
+
+def _synthetic(n: int, src: str, dst: str, copy: float = 0.95, site: int = 200, folder: int = 40) -> str:
+    """The copying model of sources.graphs."""
+    node = lambda v: f"least(greatest({v}, 0), {n - 1})"
+    kind = "CASE WHEN k < 12 THEN -1 ELSE kind END"
+    return f"""bs AS (SELECT id, id // {site} * {site} AS s, id // {folder} AS f, {_number("'kind'", "id")} % 2 AS kind FROM range(0, {n}) t(id)),
+al AS (SELECT id AS a, unnest(range(s, least(s + {min(4, site - 1)}, {n - 1}) + 1)) AS b FROM bs
+ UNION ALL SELECT id, {node(f"s - {site} + {_number(chr(39) + 'link' + chr(39), 'f', 'k', kind)} % {2 * site}")} FROM bs, range(0, 15) u(k) WHERE {_number("'u'", "id", "k")} / 4294967296.0::DOUBLE < {copy}::DOUBLE
+ UNION ALL SELECT id, {node(f"id - {site // 4} + {_number(chr(39) + 'near' + chr(39), 'id')} % {site // 2}")} FROM bs UNION ALL SELECT id, {node(f"{_number(chr(39) + 'far' + chr(39), 'id')} % {n}")} FROM bs),
+arcs AS (SELECT DISTINCT {src} AS src, {dst} AS dst FROM al), n AS (SELECT {n} AS n)"""
+
+
+GRAPHS["synthetic"], GRAPHS["synthetic_t"] = _synthetic(4000, "a", "b"), _synthetic(4000, "b", "a")
+_NEAR = """qv AS (SELECT vec_id, CAST(embedding AS DOUBLE[]) AS e FROM embeddings WHERE vec_id IS NOT NULL AND embedding IS NOT NULL),
+sm AS (SELECT a.vec_id AS a, b.vec_id AS b, round(list_cosine_similarity(a.e, b.e), 9) AS s FROM qv a JOIN qv b ON a.vec_id <> b.vec_id WHERE a.vec_id % 100 = 0),
+al AS (SELECT a, b FROM (SELECT *, row_number() OVER (PARTITION BY a ORDER BY s DESC, b) AS k FROM sm) WHERE k <= 8), arcs AS (SELECT {} AS src, {} AS dst FROM al), n AS (SELECT coalesce(max(vec_id), -1) + 1 AS n FROM qv)"""
+GRAPHS["nn"], GRAPHS["nn_t"] = _NEAR.format("a", "b"), _NEAR.format("b", "a")
+
+
 def graph(name: str, select: str) -> str:
     return f"WITH {GRAPHS[name]} {select}"
 
@@ -95,10 +124,10 @@ cand AS MATERIALIZED (SELECT pr.x, un.d, pr.r, coalesce(bk.b, 0) AS b, pr.c AS n
  FROM pr JOIN un ON un.x = pr.x LEFT JOIN bk ON bk.x = pr.x AND bk.r = pr.r LEFT JOIN iv ON iv.x = pr.x AND iv.r = pr.r LEFT JOIN rs ON rs.x = pr.x AND rs.r = pr.r)"""
 
 
-def choices(w: int, r_max: int | None, name: str) -> str:
+def choices(w: int, r_max: int | None, name: str, where: str = "") -> str:
     """CTE `name`(x, r, bits, chain): the pass from left to right with the last w chain lengths as state. Needs cand."""
     limit = 1 << 30 if r_max is None else r_max
-    return f"""{name}_l AS MATERIALIZED (SELECT x, list({{'r': r, 'bits': bits}} ORDER BY bits, r) AS c FROM cand WHERE r <= {w} GROUP BY x),
+    return f"""{name}_l AS MATERIALIZED (SELECT x, list({{'r': r, 'bits': bits}} ORDER BY bits, r) AS c FROM cand WHERE r <= {w}{where} GROUP BY x),
 {name}_r AS (SELECT CAST(-1 AS BIGINT) AS x, CAST({[0] * w} AS INT[]) AS ring, CAST(0 AS BIGINT) AS r, CAST(0 AS BIGINT) AS bits, 0 AS chain
  UNION ALL SELECT x, list_prepend(chain, ring[1:{w - 1}]), r, bits, chain FROM (SELECT x, ring, CAST(p.r AS BIGINT) AS r, p.bits AS bits, CASE WHEN p.r = 0 THEN 0 ELSE ring[p.r] + 1 END AS chain
  FROM (SELECT l.x, q.ring, list_filter(l.c, lambda e: e.r = 0 OR q.ring[e.r] < {limit})[1] AS p FROM {name}_r q JOIN {name}_l l ON l.x = q.x + 1))),
@@ -109,7 +138,18 @@ def with_choice(g: str, w: int, r_max: int | None, select: str, l_min: int | Non
     return f"WITH RECURSIVE {GRAPHS[g]}, {candidates(w, l_min)}, {choices(w, r_max, 'ch1')} {select}"
 
 
-def grid(g: str, ws=(1, 3, 7), rs=(None, 3, 1)) -> str:
+def values() -> str:
+    """CTEs after with_choice(..., name ch1): dch(x, d, r, bits, n_copied) of the chosen records, and vals(kind, value) of all that they write."""
+    return f"""dch AS (SELECT c.x, c.d, c.r, c.bits, c.n_copied FROM ch1 JOIN cand c USING (x, r)), mx AS (SELECT x, r, k, len, max(k) OVER (PARTITION BY x, r) AS mx FROM rn),
+vals AS (SELECT 'd' AS kind, d AS value FROM dch UNION ALL SELECT 'r', r FROM dch WHERE d > 0 UNION ALL SELECT 'b', bk.b FROM dch JOIN bk USING (x, r)
+ UNION ALL SELECT 'block', CASE WHEN k = 0 THEN len ELSE len - 1 END FROM dch JOIN mx USING (x, r) WHERE k < mx.mx
+ UNION ALL SELECT 'i', coalesce(iv.i, 0) FROM dch LEFT JOIN iv USING (x, r) WHERE d > n_copied
+ UNION ALL SELECT 'left', CASE WHEN p IS NULL THEN {fold_sql("lo - x")} ELSE lo - p - 1 END FROM dch JOIN (SELECT *, lag(lo + len) OVER (PARTITION BY x, r ORDER BY lo) AS p FROM il WHERE len >= 3) USING (x, r)
+ UNION ALL SELECT 'len', len - 3 FROM dch JOIN il USING (x, r) WHERE len >= 3
+ UNION ALL SELECT 'residual', CASE WHEN p IS NULL THEN {fold_sql("v - x")} ELSE v - p - 1 END FROM dch JOIN (SELECT *, lag(v) OVER (PARTITION BY x, r ORDER BY v) AS p FROM (SELECT x, r, unnest(range(lo, lo + len)) AS v FROM il WHERE len < 3)) USING (x, r))"""
+
+
+def grid(g: str, ws=(1, 3, 7), rs=(None, 3, 1), label: str | None = None) -> str:
     """Rows of measures for each cell; a cell's choice is a CTE of its own."""
     ctes, rows = [], []
     for w in ws:
@@ -117,7 +157,7 @@ def grid(g: str, ws=(1, 3, 7), rs=(None, 3, 1)) -> str:
             name = f"c{w}_{r or 0}"
             ctes.append(choices(w, r, name))
             rows.append(
-                f"SELECT '{g}' AS graph, {w} AS w, {r if r is not None else 'CAST(NULL AS INT)'} AS r_max, count(*) AS n, (SELECT count(*) FROM arcs) AS m, CAST(sum(bits) AS BIGINT) AS bits, "
+                f"SELECT '{label or g}' AS graph, {w} AS w, {r if r is not None else 'CAST(NULL AS INT)'} AS r_max, count(*) AS n, (SELECT count(*) FROM arcs) AS m, CAST(sum(bits) AS BIGINT) AS bits, "
                 f"round(sum(bits) / CAST(count(*) AS DOUBLE), 6) AS bits_per_node, round(sum(bits) / CAST((SELECT count(*) FROM arcs) AS DOUBLE), 6) AS bits_per_link, round(sum(chain) / CAST(count(*) AS DOUBLE), 6) AS avg_chain, max(chain) AS chain_max, count(*) FILTER (r > 0) AS n_ref FROM {name}"
             )
     return f"WITH RECURSIVE {GRAPHS[g]}, {candidates(max(ws))}, {', '.join(ctes)} " + " UNION ALL ".join(rows)

@@ -115,47 +115,66 @@ def td(spark, sf):
 
 
 def db(spark, sf):
-    """Document to benchmark item whose whole text it contains. Texts are met through their first LEAD characters' words, by an equi-join."""
+    """Document to benchmark item whose whole text it contains. Texts and items of five words or more meet by an equi-join on three of an item's inner words, which
+    stand whole in the text; shorter items, whose words may be parts of a text's words, on their first characters at every position."""
     docs = load(spark, sf, "documents").select("doc_id", "text")
-    items = load(spark, sf, "benchmark").select("item_id", F.col("text").alias("passage"))
+    items = load(spark, sf, "benchmark").select("item_id", F.col("text").alias("passage")).where("length(passage) > 0")
     words = lambda c: F.filter(F.split(c, r"\s+"), lambda w: w != "")
     key = lambda c, i: F.concat_ws(" ", F.slice(c, i, 3))
-    first = items.withColumn("w", words("passage")).where("size(w) >= 5").withColumn("k", key(F.col("w"), 2))
+    items = items.withColumn("w", words("passage"))
+    first = items.where("size(w) >= 5").withColumn("k", key(F.col("w"), 2))
     grams = docs.withColumn("w", words("text")).withColumn("k", F.explode(F.array_distinct(F.transform(F.sequence(F.lit(1), F.greatest(F.size("w") - 2, F.lit(1))), lambda i: key(F.col("w"), i)))))
-    return sized(arcs_of(grams.select("doc_id", "k", "text").join(first, "k").where(F.contains("text", "passage")), F.col("doc_id"), F.col("item_id")))
+    met = grams.select("doc_id", "k", "text").join(first, "k").select("doc_id", "text", "item_id", "passage")
+    short = items.where("size(w) < 5").select("item_id", "passage", F.substring("passage", 1, 4).alias("k"))
+    if not short.isEmpty():
+        starts = docs.where("length(text) > 0").withColumn("k", F.explode(F.expr("array_distinct(flatten(transform(sequence(1, length(text)), i -> transform(sequence(1, 4), n -> substring(text, i, n)))))")))
+        met = met.unionAll(starts.join(short, "k").select("doc_id", "text", "item_id", "passage"))
+    return sized(arcs_of(met.where(F.contains("text", "passage")), F.col("doc_id"), F.col("item_id")))
 
 
-def nn(spark, sf, k: int = 8, block: int = 256):
-    """Vector to its k nearest by cosine. All vectors are queried against all, in blocks of `block` vectors (a stated query set):
-    each pair of blocks is one matrix product, and only k a row and block go on."""
+def nn(spark, sf, k: int = 8, every: int = 100, block: int = 4096):
+    """Vector to its k nearest by cosine (ties by id), for a stated query set: the vectors whose id is divisible by `every`, against all. Queries are
+    broadcast in blocks of about `block`, one pass over the vectors each; a task keeps the k best of each query and hands them on once."""
     import numpy as np
     import pyarrow as pa
 
-    v = load(spark, sf, "embeddings").select("vec_id", "embedding")
-    n = v.agg(F.max("vec_id")).first()[0]
-    blocks = -(-((-1 if n is None else n) + 1) // block)
-    left = v.withColumn("a", F.expr(f"vec_id div {block}"))
-    rows = left.withColumn("b", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(max(0, blocks - 1)).cast("long"))))
-    cols = left.withColumnRenamed("a", "b").withColumn("a", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(max(0, blocks - 1)).cast("long"))))
-
-    def run(x: pa.Table, y: pa.Table) -> pa.Table:
-        m = lambda t: np.stack([np.asarray(e, np.float64) for e in t["embedding"].to_pylist()]) if t.num_rows else np.zeros((0, 1))
-        p, q = m(x), m(y)
-        if not len(p) or not len(q):
-            return pa.table({"src": pa.array([], pa.int64()), "dst": pa.array([], pa.int64()), "s": pa.array([], pa.float64())})
-        s = np.round(p @ q.T / (np.linalg.norm(p, axis=1)[:, None] * np.linalg.norm(q, axis=1)[None]), 9)
-        xi, yi = x["vec_id"].to_numpy(), y["vec_id"].to_numpy()
-        s[xi[:, None] == yi[None]] = -2
-        order = np.lexsort((np.broadcast_to(yi, s.shape), -s))[:, :k]
-        src, dst, sim = np.repeat(xi, order.shape[1]), yi[order].ravel(), np.take_along_axis(s, order, 1).ravel()
-        ok = sim > -2
-        return pa.table({"src": src[ok], "dst": dst[ok], "s": sim[ok]})
-
-    best = rows.groupBy("a", "b").cogroup(cols.groupBy("a", "b")).applyInArrow(run, "src long, dst long, s double")
+    v = load(spark, sf, "embeddings").select("vec_id", "embedding").where("vec_id IS NOT NULL AND embedding IS NOT NULL")
+    queries = v.where(F.col("vec_id") % every == 0)
+    blocks = max(1, -(-queries.count() // block))
+    found = None
+    for b in range(blocks):
+        own = queries.where(F.pmod(F.xxhash64("vec_id"), F.lit(blocks)) == b).orderBy("vec_id").collect()  # about `block` rows
+        if not own:
+            continue
+        m = np.array([r["embedding"] for r in own], np.float64)
+        shared = spark.sparkContext.broadcast((np.array([r["vec_id"] for r in own]), m / np.maximum(np.linalg.norm(m, axis=1), 1e-300)[:, None]))
+
+        def run(batches, shared=shared):
+            ids, q = shared.value
+            best_id, best = np.zeros((len(ids), 0), np.int64), np.zeros((len(ids), 0))
+            for x in batches:
+                if not x.num_rows:
+                    continue
+                y = np.array(x.column(1).to_pylist(), np.float64)
+                yi = x.column(0).to_numpy()
+                s = np.round(q @ (y / np.maximum(np.linalg.norm(y, axis=1), 1e-300)[:, None]).T, 9)
+                s[ids[:, None] == yi[None]] = -np.inf
+                best, best_id = np.hstack([best, s]), np.hstack([best_id, np.broadcast_to(yi, s.shape)])
+                top = np.lexsort((best_id, -best))[:, :k]
+                best, best_id = np.take_along_axis(best, top, 1), np.take_along_axis(best_id, top, 1)
+            ok = np.isfinite(best)
+            yield pa.RecordBatch.from_arrays([pa.array(np.broadcast_to(ids[:, None], best.shape)[ok]), pa.array(best_id[ok]), pa.array(best[ok])], names=["src", "dst", "s"])
+
+        one = v.select(F.col("vec_id").cast("long").alias("vec_id"), "embedding").mapInArrow(run, "src long, dst long, s double")
+        found = one if found is None else found.unionAll(one)
+    if found is None:
+        return Graph(spark.createDataFrame([], "src long, dst long"), 0, 0)
     from pyspark.sql import Window
 
     w = Window.partitionBy("src").orderBy(F.desc("s"), "dst")
-    return sized(best.withColumn("k", F.row_number().over(w)).where(F.col("k") <= k).select("src", "dst"))
+    arcs = found.withColumn("k", F.row_number().over(w)).where(F.col("k") <= k).select("src", "dst")
+    n = v.agg(F.max("vec_id")).first()[0] + 1
+    return Graph(arcs, n, n)
 
 
 def conv(spark, sf):
@@ -182,16 +201,22 @@ def synthetic(spark: SparkSession, n: int, copy: float = 0.95, site: int = 200,
     site (navigation), to pages of a template that its folder shares and of one that pages of its kind in the folder share (each link
     kept with probability `copy`), to a page nearby and to one anywhere. Pages of a kind lie some places apart, so a larger window finds
     better references, with and without a limit of chains. All from hashes, so any part can be made anywhere."""
-    u = lambda *c: F.pmod(F.xxhash64(*c, F.lit(seed)), F.lit(1_000_000)) / 1_000_000.0
-    h = lambda m, *c: F.pmod(F.xxhash64(*c, F.lit(seed + 1)), F.lit(m))
+
+    def number(*parts) -> F.Column:
+        """32 bits from the parts' texts."""
+        text = F.concat_ws(":", *[(F.col(p) if isinstance(p, str) else p).cast("string") for p in (F.lit(seed), *parts)])
+        return F.conv(F.substring(F.md5(text), 1, 8), 16, 10).cast("long")
+
+    u = lambda *c: number(F.lit("u"), *c) / float(1 << 32)
+    h = lambda m, *c: number(*c) % m
     node = lambda c: F.least(F.greatest(c, F.lit(0)), F.lit(n - 1)).cast("long").alias("dst")
-    base = spark.range(n).select(F.col("id").alias("src"), F.expr(f"id div {site} * {site}").alias("s"), F.expr(f"id div {folder}").alias("f"), h(2, "id").alias("kind"))
+    base = spark.range(n).select(F.col("id").alias("src"), F.expr(f"id div {site} * {site}").alias("s"), F.expr(f"id div {folder}").alias("f"), h(2, F.lit("kind"), "id").alias("kind"))
     nav = base.select("src", F.explode(F.expr(f"sequence(s, least(s + {min(4, site - 1)}, {n - 1}))")).alias("dst"))
     k = base.select("*", F.explode(F.sequence(F.lit(0), F.lit(14))).alias("k"))
     of = F.when(F.col("k") < 12, -1).otherwise(F.col("kind"))  # 12 links of the folder's template, 3 of the kind's
-    shared = k.where(u("src", "k") < copy).select("src", node(F.col("s") - site + h(2 * site, "f", "k", of)))
-    near = base.select("src", node(F.col("src") - site // 4 + h(site // 2, "src", F.lit("near"))))
-    far = base.select("src", node(h(n, "src", F.lit("far"))))
+    shared = k.where(u("src", "k") < copy).select("src", node(F.col("s") - site + h(2 * site, F.lit("link"), "f", "k", of)))
+    near = base.select("src", node(F.col("src") - site // 4 + h(site // 2, F.lit("near"), "src")))
+    far = base.select("src", node(h(n, F.lit("far"), "src")))
     return Graph(nav.unionAll(shared).unionAll(near).unionAll(far).distinct(), n, n)
 
 
