@@ -225,6 +225,119 @@ def test_synthetic_shapes(spark):
             assert r[(k, w, None)] <= min(r[(k, w, 3)], r[(k, w, 1)])
 
 
+def test_touched_and_positions_by_definition(spark, sf):
+    """What an eager reader handles, and the records before a node, worked out from the records; a lazy reader handles no more."""
+    g = G.load_graph(spark, sf, "pages_t")
+    p = P.but(j=16)
+    rec = {r["node"]: r for r in shards.records(g, p, 1).collect()}
+    head = lambda x: 1 + 2 * rec[x]["i"] + rec[x]["b"] if rec[x]["d"] else 0
+
+    def chain(x):
+        out = [x]
+        while rec[out[-1]]["r"]:
+            out.append(out[-1] - rec[out[-1]]["r"])
+        return out
+
+    t = packed.pack(g, p, 1)
+    some = g.ids().where("node % 3 = 0")
+    for k in (1, 5, None):
+        for r in t.touched(some, k).collect():
+            c = chain(r["node"])
+            rest = sum(len(rec[y]["residuals"]) for y in c)
+            assert r["eager"] == sum(map(head, c)) + rest + sum(rec[y - rec[y]["r"]]["d"] for y in c if rec[y]["r"])
+            assert sum(map(head, c)) <= r["lazy"] <= sum(map(head, c)) + rest
+            if k is None:
+                assert r["lazy"] >= sum(map(head, c)) + len(rec[r["node"]]["residuals"])
+
+    def before(x, seen):
+        for y in range(x // 16 * 16, x):
+            need(y, seen)
+        return seen
+
+    def need(y, seen):
+        if y not in seen:
+            seen.add(y)
+            if rec[y]["r"]:
+                z = y - rec[y]["r"]
+                before(z, seen)
+                need(z, seen)
+
+    for r in t.positioning(some).collect():
+        assert r["header"] == r["node"] % 16 and r["plain"] == len(before(r["node"], set()))
+
+
+def test_quantiles_of_skewed_values(spark):
+    import numpy as np
+
+    rng = np.random.default_rng(2)
+    for v in ([5], [1, 2], [7] * 1000 + [10**12], rng.integers(-1000, 10**6, 3000).tolist(), (2.0 ** (rng.random(3000) * 40)).astype(int).tolist()):
+        df = spark.createDataFrame([(int(x),) for x in v] + [(None,)], "x long")
+        got = stats.quantiles(df, "x", (0.0, 0.1, 0.5, 0.9, 1.0)).first()
+        assert np.allclose(list(got), np.quantile(v, [0, 0.1, 0.5, 0.9, 1]), rtol=1e-12)
+    assert stats.quantiles(spark.createDataFrame([], "x long"), "x", (0.5,)).first()["p50"] is None
+
+
+def test_key_map_prunes(spark, sf, tmp_path):
+    nodes = G.pages(spark, sf).nodes
+    for name, key_order, rows_ in (("a", True, nodes), ("b", False, numbering.by(nodes.select("key"), numbering.random_order(F.col("key")), "key"))):
+        m = numbering.KeyMap.write(rows_, str(tmp_path / name), key_order)
+        all_ = {r["node"]: r["key"] for r in rows_.collect()}
+        x, k = sorted(all_.items())[len(all_) // 3]
+        assert [r["node"] for r in m.node_of(k).collect()] == [x] and [r["key"] for r in m.key_of(x).collect()] == [k]
+        assert "PushedFilters: [IsNotNull(key), EqualTo(key" in plan_of(m.node_of(k)) and "EqualTo(node" in plan_of(m.key_of(x))
+        assert rows(m.nodes_of(m.keys_of(spark.createDataFrame([(x,), (10**9,)], "node long")).select("key")), "node") == [(x,)]
+
+
+def test_approximate_count(spark, sf):
+    exact, about = (stats.node_count(G.cp(spark, sf), a).first()[0] for a in (False, True))
+    assert abs(about - exact) <= 0.15 * exact
+
+
+def test_short_passages(spark, tmp_path):
+    docs = spark.createDataFrame([(0, "concatenate the words"), (1, "x cat"), (2, None), (3, "one two three four five six"), (4, "")], "doc_id long, text string")
+    items = spark.createDataFrame([(0, "cat"), (1, "the words"), (2, "two three four five six"), (3, ""), (4, None), (5, "q")], "item_id long, text string")
+    docs.write.parquet(str(tmp_path / "documents.parquet"))
+    items.write.parquet(str(tmp_path / "benchmark.parquet"))
+    assert rows(G.db(spark, str(tmp_path)).arcs) == [(0, 0), (0, 1), (1, 0), (3, 2)]
+
+
+def test_nearest_of_the_query_set(spark, sf):
+    import numpy as np
+
+    v = {r["vec_id"]: np.array(r["embedding"], float) for r in spark.read.parquet(f"{sf}/embeddings.parquet").collect()}
+    want = set()
+    for a in v:
+        if a % 100 == 0:
+            s = sorted((-round(float(v[a] @ v[b] / np.linalg.norm(v[a]) / np.linalg.norm(v[b])), 9), b) for b in v if b != a)
+            want |= {(a, b) for _, b in s[:8]}
+    assert set(rows(G.nn(spark, sf).arcs)) == want and set(rows(G.nn(spark, sf, block=2).arcs)) == want
+
+
+def test_repacking_costs_the_batch_alone(spark, tmp_path):
+    """With and without a long history: the same lists, and shards that a batch doesn't touch keep their files."""
+    import os
+
+    from adjpack.streaming import arcs as streams
+
+    make = lambda a, z, k: spark.range(a, z).select(F.col("id").alias("src"), F.explode(F.expr(f"sequence(id % {k}, 300, {k})")).alias("dst"))
+    files = lambda at: {os.path.join(d, f): os.stat(os.path.join(d, f)).st_mtime_ns for d, _, fs in os.walk(f"{at}/lists") for f in fs if f.endswith(".parquet")}
+    long = streams.RepackSink(str(tmp_path / "long"), P.but(j=16), 64)
+    for e in range(3):
+        long(make(0, 640, 31 + e), e)
+    was = files(tmp_path / "long")
+    batch = make(100, 110, 17)
+    long(batch, 3)
+    now = files(tmp_path / "long")
+    touched = {f.split("shard=")[1].split("/")[0] for f in set(now) - set(was)}
+    assert touched == {"64"} and len(set(now) & set(was)) == len(was) - 1
+    long(batch, 3)  # again, as after a failure
+    want = make(0, 640, 31).unionAll(make(0, 640, 32)).unionAll(make(0, 640, 33)).unionAll(batch).distinct()
+    assert rows(long.read(spark).arcs()) == rows(want)
+    short = streams.RepackSink(str(tmp_path / "short"), P.but(j=16), 64)
+    short(batch, 0)
+    assert rows(short.read(spark).arcs()) == rows(batch.distinct())
+
+
 def test_baselines_order(spark, sf):
     g = G.ps(spark, sf)
     by = {r["variant"]: r["bits"] for r in baselines.variants(g, P.but(r_max=None)).collect()}
@@ -242,13 +355,8 @@ def norm(v):
     return repr(v) if isinstance(v, float) else str(v)
 
 
-SLOW = {"ref_code_window", "doc_similarity_refs", "knn_graph_bits"}
-
-
 @pytest.mark.parametrize("name", sorted(registry.oracle_sql()))
 def test_query_against_duckdb(spark, sf, name):
-    if name in SLOW:
-        pytest.skip("run at sf0.01 by bench.py --verify")
     con = duckdb.connect()
     for t in TABLES:
         con.execute(f"CREATE VIEW {t} AS SELECT * FROM read_parquet('{sf}/{t}.parquet')")
@@ -262,6 +370,6 @@ def test_query_against_duckdb(spark, sf, name):
     assert a == b
 
 
-@pytest.mark.parametrize("name", sorted(set(registry.queries()) - set(registry.oracle_sql()) - SLOW))
+@pytest.mark.parametrize("name", sorted(set(registry.queries()) - set(registry.oracle_sql())))
 def test_query_without_sql_runs(spark, sf, name):
     assert registry.queries()[name](spark, sf).count() >= 0

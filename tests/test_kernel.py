@@ -1,5 +1,7 @@
 """The shard kernel against the worked example, plain loops and brute force."""
 
+import itertools
+
 import numpy as np
 import pytest
 from hypothesis import given, settings
@@ -245,6 +247,36 @@ def test_more_window_never_costs_without_limit(adj):
         assert int(kernel.Encoded(lists, P.but(w=4, r_max=r)).bits.sum()) >= total[2]
 
 
+def brute_pair(x, sx, sy, r, p):
+    own, runs, at = set(sx), [], 0
+    common = [v in own for v in sy]
+    for bit, v in itertools.groupby(common):
+        n = len(list(v))
+        if bit:
+            runs.append((at, at + n))
+        at += n
+    out = []
+    for keep in itertools.product((True, False), repeat=len(runs)):
+        kept = list(common)
+        for k, (a, z) in zip(keep, runs):
+            if not k:
+                kept[a:z] = [False] * (z - a)
+        out.append(explore.pair_bits(x, sx, sy, r, kept, p))
+    return min(out)
+
+
+@settings(max_examples=150, deadline=None)
+@given(st.sets(st.integers(0, 50), min_size=1, max_size=22), st.sets(st.integers(0, 50), max_size=12), st.integers(0, 50), st.sampled_from([2, 3, None]), st.data())
+def test_best_pair_is_exact(sy, more, x, l_min, data):
+    """Fewest bits over all choices of runs, also where runs are many."""
+    sy = sorted(sy)
+    sx = sorted({v for v in sy if data.draw(st.booleans())} | more)
+    if set(sx) & set(sy):
+        p = P.but(l_min=l_min)
+        full, best = explore.best_pair(x, sx, sy, 1, p)
+        assert best == brute_pair(x, sx, sy, 1, p) <= full
+
+
 def test_best_pair_can_only_save():
     sy, sx = [1, 2, 3, 7, 9, 11, 12, 13], [2, 3, 4, 5, 6, 7, 8, 9, 12]
     full, best = explore.best_pair(3, sx, sy, 1, P)
