@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..sources import web
+from ..sources.tables import cut
 from . import numbering
 
 
@@ -31,11 +32,13 @@ class Graph:
 
     @classmethod
     def from_keys(cls, links: DataFrame, universe: DataFrame) -> Graph:
-        """links: src_key, dst_key; universe: key. Numbered in order of keys; dangling targets are nodes."""
+        """links: src_key, dst_key; universe: key. Numbered in order of keys; dangling targets are nodes. Links and arcs are written once, so that pages
+        are parsed once, whatever the graph is used for; arcs are distinct."""
+        links = cut(links, "links")
         keys = universe.select("key").unionAll(links.select(F.col("src_key").alias("key"))).unionAll(links.select(F.col("dst_key").alias("key")))
         nodes = numbering.lexicographic(keys)
         n = nodes.count()  # from the written numbering
-        return cls(resolve(links, nodes), n, n, nodes)
+        return cls(cut(resolve(links, nodes).distinct(), "arcs"), n, n, nodes)
 
     @classmethod
     def from_pages(cls, pages: DataFrame) -> Graph:

@@ -384,6 +384,17 @@ class PackedGraph:
 
         return self._each(ids, run, "node long, succ array<long>")
 
+    def one_by_one(self, ids: DataFrame, lazy: bool) -> DataFrame:
+        """ADJ of ids, each list read number by number and for itself: by iterators, or by whole lists of its chain. To compare the two."""
+        p = self.p
+
+        def run(t: pa.Table, w: pa.Table) -> pa.Table:
+            s, want = Shard(t.to_pylist(), p), sorted(w["node"].to_pylist())
+            got = [list(s.lazy(x)) if lazy else s.eager(x, memo=False) for x in want]
+            return pa.table({"node": pa.array(want, pa.int64()), "d": pa.array([len(v) for v in got], pa.int64()), "succ": pa.array(got, pa.list_(pa.int64()))})
+
+        return self._each(ids, run, ADJ)
+
     def degree(self, ids: DataFrame) -> DataFrame:
         """node, d: only headers of the ids' own blocks are read."""
         p = self.p

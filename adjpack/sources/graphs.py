@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from ..operators import numbering
 from ..operators.graph import Graph
 from . import web
-from .tables import load
+from .tables import cut, load
 
 #: The worked example's lists, by node.
 EXAMPLE = {
@@ -24,14 +24,13 @@ def arcs_of(df: DataFrame, src, dst) -> DataFrame:
 
 
 def pages(spark: SparkSession, sf: str) -> Graph:
-    g = Graph.from_pages(load(spark, sf, "pages").select("url", "html"))
-    return g.distinct()
+    return Graph.from_pages(load(spark, sf, "pages").select("url", "html"))
 
 
 def pages_rect(spark: SparkSession, sf: str) -> Graph:
     """Pages and targets numbered apart."""
     p = load(spark, sf, "pages").select("url", "html")
-    links = web.extract_links(p)
+    links = cut(web.extract_links(p), "links")
     a = numbering.lexicographic(web.page_keys(p))
     b = numbering.lexicographic(links.select(F.col("dst_key").alias("key")))
     arcs = links.join(a.select(F.col("key").alias("src_key"), F.col("node").alias("src")), "src_key").join(b.select(F.col("key").alias("dst_key"), F.col("node").alias("dst")), "dst_key")
@@ -181,7 +180,7 @@ def conv(spark, sf):
     """A turn to the next of its conversation; keys are zero-padded, so that their order is that of turns."""
     t = load(spark, sf, "conversations").select("conv_id", "turn")
     key = lambda c: F.concat(F.lpad(F.col("conv_id").cast("string"), 12, "0"), F.lit("/"), F.lpad(c.cast("string"), 6, "0"))
-    return Graph.from_keys(turns(t).select(key(F.col("turn")).alias("src_key"), key(F.col("next")).alias("dst_key")), t.select(key(F.col("turn")).alias("key"))).distinct()
+    return Graph.from_keys(turns(t).select(key(F.col("turn")).alias("src_key"), key(F.col("next")).alias("dst_key")), t.select(key(F.col("turn")).alias("key")))
 
 
 def turns(t: DataFrame) -> DataFrame:
