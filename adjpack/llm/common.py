@@ -1,11 +1,8 @@
-"""Shared helpers: table access, shared-folder cuts, and vectorised words of Arrow text columns."""
+"""Shared helpers: table access, samples of labelled rows, and vectorised words of Arrow text columns. cut(), new_folder(), clean() and ship() are those
+of the library's tables module."""
 
 from __future__ import annotations
 
-import os
-import tempfile
-import uuid
-import zipfile
 from collections.abc import Iterator
 
 import numpy as np
@@ -14,52 +11,15 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-PIECE_BYTES = 4 << 20
-
+from ..sources.tables import clean, cut, new_folder, ship  # noqa: F401
 
-def ship(spark: SparkSession) -> SparkSession:
-    """Send this package to the executors once per application, so that Python workers can import it."""
-    sc = spark.sparkContext
-    if getattr(sc, "_adjpack_shipped", False):
-        return spark
-    top = os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
-    out = os.path.join(tempfile.mkdtemp(prefix="adjpack"), "adjpack_code.zip")
-    with zipfile.ZipFile(out, "w") as z:
-        for d, _, names in os.walk(os.path.join(top, "adjpack")):
-            for n in names:
-                if n.endswith(".py"):
-                    z.write(os.path.join(d, n), os.path.relpath(os.path.join(d, n), top))
-    sc.addPyFile(out)
-    sc._adjpack_shipped = True
-    return spark
+PIECE_BYTES = 4 << 20
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return ship(spark).read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder of spark.checkpoint.dir; where unset (tests), one of our own."""
-    at = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not at:
-        at = tempfile.mkdtemp(prefix="adjpack-shared")
-        spark.sparkContext.setCheckpointDir(at)
-    return at
-
-
-def new_folder(spark: SparkSession, name: str) -> str:
-    """A name of a folder of its own under the shared one."""
-    return f"{shared_dir(spark)}/adjpack/{name}-{uuid.uuid4().hex}"
-
-
-def cut(df: DataFrame, name: str = "cut") -> DataFrame:
-    """Write df as Parquet under the shared folder and read it back: lineage ends there and lost executors don't matter."""
-    spark = df.sparkSession
-    at = new_folder(spark, name)
-    df.write.parquet(at)
-    return spark.read.schema(df.schema).parquet(at)
-
-
 def crc_mod(col, m: int):
     return F.crc32(F.col(col).cast("string")) % m
 
