@@ -22,6 +22,8 @@ to the first language in binary order); an empty training table makes everything
 
 from __future__ import annotations
 
+import zlib
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -153,6 +155,13 @@ class CrossParser:
                 self.langs.append(lang)
                 self.walks.append(walk_table(suffix_automaton(s, SYMBOLS)))
 
+    def __getstate__(self) -> dict:
+        """Rows of a walk table mostly repeat the restart, so tables travel compressed, in a small part of their size."""
+        return self.__dict__ | {"table": zlib.compress(self.table.tobytes(), 1), "walks": [zlib.compress(w.tobytes(), 1) for w in self.walks]}
+
+    def __setstate__(self, state: dict) -> None:
+        self.__dict__ = state | {"table": np.frombuffer(zlib.decompress(state["table"]), np.uint8), "walks": [np.frombuffer(zlib.decompress(w), np.int32) for w in state["walks"]]}
+
     def calibrate(self, texts: list[str]) -> CrossParser:
         """Set the limit from texts that are in learnt languages."""
         if self.langs and texts:
