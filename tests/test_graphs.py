@@ -1,11 +1,13 @@
 """DataFrame operators and packed graphs on small graphs, and the registered queries against DuckDB."""
 
 import duckdb
+import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
 from adjpack.functions import ints
-from adjpack.operators import adjacency, analytics, baselines, chains, gaps, intervals, measures, numbering, offsets, packed, reference, shards, stats, verbs
+from adjpack.operators import adjacency, analytics, baselines, chains, gaps, intervals, kernel, measures, numbering, offsets, packed, reference, shards, stats, verbs
 from adjpack.operators.graph import Graph
 from adjpack.params import PackParams
 from adjpack.plans import registry
@@ -161,6 +163,39 @@ def test_rows_do_not_depend_on_size(spark, sf):
     assert same(lambda p: shards.grid(g, (0, 3), (None, 1), p).select(*shards.GRID_NAMES))
 
 
+def test_chains_are_carried_over_parts(spark, monkeypatch):
+    """Packing, decoding and grids a few links at a time: the same rows as with whole shards, and no more than some links in memory."""
+    g = G.synthetic(spark, 700)
+    arcs = sorted(tuple(r) for r in g.arcs.collect())
+    src, dst = (np.array(x) for x in zip(*arcs))
+    t = pa.record_batch({"shard": np.zeros(len(src) + 1, np.int64), "src": np.r_[-1, src], "dst": np.r_[700, dst]})
+    most = 0
+    for r_max in (None, 0, 2):
+        p = P.but(j=16, r_max=r_max)
+        whole = kernel.Encoded(kernel.Lists.of_arcs(src, dst, 0, 700), p)
+        got, kept = [], None
+        for s in shards.walk([t.slice(a, 100) for a in range(0, t.num_rows, 100)], p.w, unit=p.j, links=300):
+            chain, low = s.kept or (None, None)
+            e = kernel.Encoded(s.lists, p, skip=s.skip, chain=chain, low=low)
+            s.kept = e.ring
+            most = max(most, len(s.lists.succ))
+            got += packed.packed_table(e, s.first, s.own).to_pylist()
+        want = packed.packed_table(whole)
+        assert got == want.to_pylist()
+        lists = [(x, s) for n, o, v in packed.decoded(want, p, links=300) for x, s in zip(n.tolist(), np.split(v, o[1:-1]))]
+        assert [(x, y) for x, s in lists for y in s.tolist()] == arcs and len(lists) == 700
+    assert most < 2000
+    p = PackParams()
+    one = sorted(map(str, shards.grid(g, (1, 7), (None, 3, 1), p).collect()))
+    monkeypatch.setattr(kernel, "CHUNK", 500)
+    many = p.but(shard_links=2000)
+    assert shards.cuts(g, many).many and sorted(map(str, shards.grid(g, (1, 7), (None, 3, 1), many).collect())) == one
+    cells = shards.cells_of((7,), (None, 3, 1))
+    assert sorted(map(str, shards.exact_totals(g, many, cells, warm=0).drop("size").where("w = 7").collect())) == [r for r in one if "w=7" in r]
+    loss = {r["shards"]: r["bits"] for r in shards.within(g, (1, 4, 16), many).collect()}
+    assert loss == {k: shards.grid(g, (7,), (3,), p, k).first()["bits"] for k in (1, 4, 16)}
+
+
 def test_grid_goldens(spark, sf):
     got = {(r["w"], r["r_max"]): (r["bits"], round(r["avg_chain"], 3)) for r in measures.grid({"ps": G.ps(spark, sf)}).collect()}
     assert [got[(w, r)][0] for w in (1, 3, 7) for r in (None, 3, 1)] == [3581, 4480, 5275, 2827, 3584, 4895, 2708, 3637, 4637]
