@@ -386,6 +386,22 @@ def test_bad_params():
             PackParams(**bad)
 
 
+def test_largest_successors_need_no_order_of_arrival(spark, sf):
+    """Each list's rows come from the list alone: no rank and no sort of the exploded values."""
+    plan = plan_of(registry.queries()["op_lateral_topk"](spark, sf))
+    assert "Window" not in plan and "Sort [v" not in plan and "Generate explode" in plan
+
+
+@pytest.mark.parametrize("name, table", [("op_map_code_table", "pages"), ("synthetic_grid", "customer")])
+def test_query_reads_its_table(spark, sf, tmp_path, name, table):
+    """Other rows of the table, other results."""
+    at = []
+    for k in (1, 2):
+        spark.read.parquet(f"{sf}/{table}.parquet").limit(40 * k).write.parquet(f"{tmp_path}/{k}/{table}.parquet")
+        at.append(rows(registry.queries()[name](spark, f"{tmp_path}/{k}").fillna(-1)))
+    assert at[0] and at[0] != at[1]
+
+
 def norm(v):
     return repr(v) if isinstance(v, float) else str(v)
 
