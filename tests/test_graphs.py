@@ -251,6 +251,23 @@ def test_verbs(spark):
     assert rows(analytics.bfs(g, spark.createDataFrame([(1,)], "node long"))) == [(0, 1), (1, 0), (2, 1), (3, 2)]
 
 
+def test_triangles_make_no_rows_of_paths(spark, monkeypatch):
+    """Hubs, several blocks and shared slots: as counted from the matrix; a hub's pairs of neighbours aren't rows."""
+    rng = np.random.default_rng(3)
+    m = np.triu(rng.random((90, 90)) < 0.12, 1)
+    m[0, 1:] = True  # a hub of the least number
+    m[:80, 88] |= rng.random(80) < 0.6
+    want = int(np.trace(np.linalg.matrix_power((m | m.T).astype(np.int64), 3))) // 6
+    pairs = np.argwhere(m)
+    arcs = [(int(a), int(b)) if (a + b) % 3 else (int(b), int(a)) for a, b in pairs] + [(5, 5), (0, 7), (7, 0)]
+    g = Graph.from_arcs(spark.createDataFrame(arcs, "src long, dst long"))
+    for block, slots in ((1 << 22, 1 << 22), (60, 1 << 22), (60, 16)):
+        monkeypatch.setattr(verbs, "BLOCK", block), monkeypatch.setattr(verbs, "SLOTS", slots)
+        assert verbs.triangles(g).first()[0] == want
+    assert "Join" not in plan_of(verbs.triangles(g))
+    assert verbs.triangles(Graph.from_arcs(spark.createDataFrame([], "src long, dst long"))).first()[0] == 0
+
+
 def test_synthetic_shapes(spark):
     g = G.synthetic(spark, 2000)
     r = {(x["graph"], x["w"], x["r_max"]): x["bits_per_link"] for x in measures.grid({"g": g, "t": g.transpose()}).collect()}
