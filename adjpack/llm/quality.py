@@ -2,13 +2,13 @@
 
 Each document has a vector of measures of its text: its form (shares of byte kinds, lengths, repetition) and its content (shares of words and of byte
 trigrams, each hashed to HASHED slots, which a stronger ridge holds back). Preference pairs (a document labelled 1 over one labelled 0) are
-drawn from the training rows, and weights are learnt by logistic loss on the differences of their measures, so
+made of all training rows: rows are dealt by a hash of their ids into groups of about GROUP, and each good row of a group is set against each bad one of it. Weights are learnt by logistic loss on the differences of their measures, so
 that a document's score is its strength in the sense of Bradley and Terry. The threshold is a quantile of the training scores: the
 share of label 0 among the labelled training rows. Scores are mapped to 0..1 so that the threshold lies at CUT.
 
-The loss is summed over pairs without a row for each: its gradient only needs, for each document, how much its pairs pull at it.
-
-Fitted on a bounded sample of the labelled rows: PER_CLASS documents of each class, PAIRS pairs. Edge cases: null and empty texts
+The loss is summed over pairs without a row for each: its gradient only needs, for each document, how much its pairs pull at it. Measures of all labelled training
+rows are written once, a row for each group; means, each of Newton's steps and the threshold are passes over them, whose sums alone come to the driver. A group is
+larger where a class is rare, so that it has rows of both; one that hasn't takes part in means and threshold only. Edge cases: null and empty texts
 have measures of 0 and the score that follows; repeated rows score alike; extra columns are passed on (of names that clash but for case, all but one get a suffix); with no labelled rows of either
 class every score is CUT.
 """
@@ -23,7 +23,8 @@ from pyspark.sql import functions as F
 from . import common as C
 from .toxicity import score
 
-PER_CLASS, PAIRS, STEPS, CUT = 6_000, 60_000, 400, 0.3
+PAIRS, STEPS, CUT = 60_000, 400, 0.3
+GROUP, RARE, BINS, HELD = 1024, 16, 1 << 16, 100_000
 HASHED, RIDGE, HASHED_RIDGE = 256, 1e-4, 3e-2
 
 _KINDS = (
@@ -103,45 +104,152 @@ def draw(n_good: int, n_bad: int, seed: int = 5) -> tuple[np.ndarray, np.ndarray
     return rng.integers(0, n_good, PAIRS), rng.integers(0, n_bad, PAIRS)
 
 
+def newton(sums, ridge: np.ndarray) -> np.ndarray:
+    """Weights of least mean loss plus ridge / 2 times squared weights. sums(w): pairs, loss, gradient and curvature, summed over pairs. A step that makes it worse is halved."""
+    w, step, best = np.zeros(len(ridge)), np.zeros(len(ridge)), np.inf
+    for _ in range(STEPS):
+        n, loss, g, h = sums(w)
+        if not n:
+            return w
+        value = loss / n + (ridge * w * w).sum() / 2
+        if value > best + 1e-12 and np.abs(step).max() > 1e-6:
+            step = step / 2
+            w = w - step
+            continue
+        best = value
+        step = -np.linalg.solve(h / n + np.diag(ridge), g / n + ridge * w)
+        if np.abs(step).max() < 1e-4:
+            return w + step
+        w = w + step
+    return w
+
+
 def bradley_terry(good: np.ndarray, bad: np.ndarray, ridge: np.ndarray, seed: int = 5) -> np.ndarray:
-    """Weights by gradient steps with momentum on the logistic loss of the drawn pairs' differences plus ridge / 2 times squared weights."""
+    """Weights for pairs that are drawn from rows at hand."""
     i, j = draw(len(good), len(bad), seed)
-    w = m = v = np.zeros(good.shape[1])
-    for t in range(1, STEPS + 1):
-        pull = 1 / (1 + np.exp(np.clip((good @ w)[i] - (bad @ w)[j], -30, 30)))
-        g = (np.bincount(j, pull, len(bad)) @ bad - np.bincount(i, pull, len(good)) @ good) / PAIRS + ridge * w
-        m, v = 0.9 * m + 0.1 * g, 0.999 * v + 0.001 * g * g
-        w = w - 0.05 * (m / (1 - 0.9**t)) / (np.sqrt(v / (1 - 0.999**t)) + 1e-8)
-    return w
+    d = good[i] - bad[j]
+
+    def sums(w):
+        m = d @ w
+        p = 1 / (1 + np.exp(np.clip(m, -30, 30)))
+        return len(d), np.logaddexp(0, -m).sum(), -(p @ d), (d * (p * (1 - p))[:, None]).T @ d
+
+    return newton(sums, ridge)
+
+
+def pair_sums(good: np.ndarray, bad: np.ndarray, w: np.ndarray) -> tuple:
+    """newton()'s sums over all pairs of a good and a bad row."""
+    m = (good @ w)[:, None] - (bad @ w)[None]
+    p = 1 / (1 + np.exp(np.clip(m, -30, 30)))
+    q = p * (1 - p)
+    cross = good.T @ (q @ bad)
+    h = (good * q.sum(1)[:, None]).T @ good + (bad * q.sum(0)[:, None]).T @ bad - cross - cross.T
+    return m.size, np.logaddexp(0, -m).sum(), p.sum(0) @ bad - p.sum(1) @ good, h
+
+
+def summed(blocks: DataFrame, f) -> np.ndarray:
+    """The sum of f(y, x), a flat array, over all groups; the driver gets a few arrays."""
+
+    def add(batches, of):
+        total = None
+        for b in batches:
+            for v in of(b):
+                total = v if total is None else total + v
+        if total is not None:
+            yield pa.RecordBatch.from_pydict({"k": pa.array([0], pa.int32()), "v": [total.astype(np.float64).tobytes()]})
+
+    def groups(b):
+        for y, x in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
+            y = np.frombuffer(y, np.uint8)
+            yield f(y, np.frombuffer(x, np.float32).reshape(len(y), -1).astype(float))
+
+    one = blocks.select("y", "x").mapInArrow(lambda it: add(it, groups), "k int, v binary")
+    few = one.repartition(4).mapInArrow(lambda it: add(it, lambda b: (np.frombuffer(v, np.float64) for v in b.column(1).to_pylist())), "k int, v binary")
+    got = [np.frombuffer(bytes(r["v"]), np.float64) for r in few.collect()]
+    return np.sum(got, 0) if got else np.zeros(0)
+
+
+def middle(scores: DataFrame, weight: tuple[float, float], share: float) -> float:
+    """Between the row of scores (y, s) at which the weights of rows in order reach share and the row before it. Counts over BINS ranges narrow it down until few rows are left."""
+    of = F.when(F.col("y") == 0, weight[0]).otherwise(weight[1])
+    below, some = 0.0, scores
+    while True:
+        x = some.agg(F.count("*").alias("n"), F.min("s").alias("a"), F.max("s").alias("z")).first()
+        if x["n"] <= HELD or x["a"] == x["z"]:
+            break
+        k = F.least(F.floor((F.col("s") - x["a"]) / (x["z"] - x["a"]) * BINS), F.lit(BINS - 1))
+        t = some.groupBy(k.alias("k")).agg(F.sum(of).alias("w"), F.min("s").alias("a"), F.max("s").alias("z")).toArrow().sort_by("k")
+        c = below + np.cumsum(t["w"].to_numpy())
+        i = min(int(np.searchsorted(c, share)), len(c) - 1)
+        below = float(c[i - 1]) if i else below
+        some = scores.where(F.col("s").between(t["a"][i].as_py(), t["z"][i].as_py()))
+    a = x["a"]
+    before = scores.where(F.col("s") < a).agg(F.max("s")).first()[0]
+    if x["n"] > HELD:  # one value
+        return a
+    t = some.toArrow()
+    s = t["s"].to_numpy()
+    o = np.argsort(s, kind="stable")
+    s, w = s[o], np.where(t["y"].to_numpy() == 0, *weight)[o]
+    at = min(int(np.searchsorted(below + np.cumsum(w), share)), len(s) - 1)
+    if at:
+        return float((s[at - 1] + s[at]) / 2)
+    after = s[min(1, len(s) - 1)]
+    return float((before + s[0]) / 2) if before is not None else float((s[0] + after) / 2)
+
+
+def labelled_measures(docs: DataFrame, ids: DataFrame, groups: int) -> DataFrame:
+    """y, x: labels and measures of the rows of docs with an id of ids (doc_id, label), in one row for each group. One shuffle of those texts."""
+    group = F.pmod(F.xxhash64("doc_id"), F.lit(groups)).alias("g")
+
+    def run(t: pa.Table, l: pa.Table) -> pa.Table:
+        t = t.select(["doc_id", "text"]).join(l.select(["doc_id", "label"]), "doc_id", join_type="inner").sort_by([("doc_id", "ascending"), ("label", "ascending")])
+        x = [measures(C.field(b, "text")).astype(np.float32) for b in C.pieces(t.combine_chunks().to_batches(), "text")]
+        if not x:
+            return pa.table({"y": pa.array([], pa.binary()), "x": pa.array([], pa.binary())})
+        return pa.table({"y": [t["label"].to_numpy().astype(np.uint8).tobytes()], "x": [np.vstack(x).tobytes()]})
+
+    texts = C.narrowed(C.columns_only(docs, "doc_id", "text"), "doc_id", ids).select("doc_id", "text", group)
+    return C.cut(texts.groupBy("g").cogroup(ids.select("doc_id", "label", group).groupBy("g")).applyInArrow(run, "y binary, x binary"), "measures")
 
 
 def fit(docs: DataFrame, labels: DataFrame, train, label: str = "quality") -> Ranker:
-    """Learn from labelled rows that meet train (a condition on doc_id)."""
-    rows = C.labelled_sample(docs, labels, label, PER_CLASS, train).select("text", "label")
+    """Learn from all labelled rows that meet train (a condition on doc_id)."""
+    ids = labels.where(train & F.col(label).isin(0, 1)).select("doc_id", F.col(label).cast("int").alias("label")).distinct()
+    count = dict(ids.groupBy("label").count().collect())
+    none = Ranker(None, None, None, 0.0, 1.0)
+    if not count.get(0) or not count.get(1):
+        return none
+    blocks = labelled_measures(docs, ids, max(1, min(sum(count.values()) // GROUP, min(count.values()) // RARE)))
     kinds = len(measures(pa.array(["a b"]))[0])
+    got = summed(blocks, lambda y, x: np.r_[(y == 0).sum(), (y == 1).sum(), x.sum(0), (x * x).sum(0)])
+    if not len(got) or not got[0] or not got[1]:
+        return none
+    n, mean = got[0] + got[1], got[2 : 2 + kinds] / (got[0] + got[1])
+    scale = np.maximum(np.sqrt(np.maximum(got[2 + kinds :] / n - mean**2, 0)), 1e-6)
 
-    def run(batches):
-        for b in C.pieces(batches, "text"):
-            x = measures(C.field(b, "text")).astype(np.float32)
-            yield pa.RecordBatch.from_arrays([C.field(b, "label").cast(pa.int32()), pa.ListArray.from_arrays(np.arange(0, len(x) * kinds + 1, kinds, dtype=np.int32), x.ravel())], names=["y", "x"])
-
-    got = rows.mapInArrow(run, "y int, x array<float>").toArrow()
-    y = got["y"].to_numpy()
-    if not (y == 0).any() or not (y == 1).any():
-        return Ranker(None, None, None, 0.0, 1.0)
-    x = np.array(got["x"].combine_chunks().flatten()).reshape(-1, kinds).astype(float)
-    order = np.lexsort([*x.T, y])  # the same fit whatever the order of rows
-    x, y = x[order], y[order]
-    mean, scale = x.mean(0), np.maximum(x.std(0), 1e-6)
-    z = np.clip((x - mean) / scale, -8, 8)
-    w = bradley_terry(z[y == 1], z[y == 0], np.where(np.arange(kinds) < kinds - 2 * HASHED, RIDGE, HASHED_RIDGE))
+    def sums(w):
+        def one(y, x):
+            z = np.clip((x - mean) / scale, -8, 8)
+            m, loss, g, h = pair_sums(z[y == 1], z[y == 0], w)
+            return np.r_[m, loss, g, h.ravel()]
+
+        v = summed(blocks, one)
+        return v[0], v[1], v[2 : 2 + kinds], v[2 + kinds :].reshape(kinds, kinds)
+
+    w = newton(sums, np.where(np.arange(kinds) < kinds - 2 * HASHED, RIDGE, HASHED_RIDGE))
     share = labels.where(train & F.col(label).isin(0, 1)).agg(F.avg((F.col(label) == 0).cast("double"))).first()[0]
-    s = z @ w
-    weight = np.where(y == 0, share / (y == 0).sum(), (1 - share) / (y == 1).sum())  # classes as frequent as among all labelled rows
-    o = np.argsort(s)
-    at = int(np.searchsorted(np.cumsum(weight[o]), share))
-    at = min(max(at, 1), len(o) - 1)
-    return Ranker(mean, scale, w, float((s[o[at - 1]] + s[o[at]]) / 2), 1.0)
+
+    def run(batches):
+        for b in batches:
+            for y, x in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
+                y = np.frombuffer(y, np.uint8)
+                s = np.clip((np.frombuffer(x, np.float32).reshape(len(y), -1).astype(float) - mean) / scale, -8, 8) @ w
+                yield pa.RecordBatch.from_pydict({"y": pa.array(y, pa.int32()), "s": s})
+
+    scores = C.cut(blocks.select("y", "x").mapInArrow(run, "y int, s double"), "scores")
+    # classes as frequent as among all labelled rows
+    return Ranker(mean, scale, w, middle(scores, (share / got[0], (1 - share) / got[1]), share), 1.0)
 
 
 def op10_quality(spark, sf_dir: str) -> DataFrame:

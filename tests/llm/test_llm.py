@@ -187,6 +187,27 @@ def test_bradley_terry_against_a_plain_optimiser(monkeypatch):
     assert np.allclose(quality.bradley_terry(good, bad, ridge), w, atol=2e-3) and np.abs(w).max() > 0.1
 
 
+def test_quality_learns_from_all_rows(llm, monkeypatch):
+    """All labelled rows are measured, pair sums are those of written-out pairs, and the threshold is the quantile of all scores."""
+    from pyspark.sql import functions as F
+
+    monkeypatch.setattr(quality, "GROUP", 50), monkeypatch.setattr(quality, "HELD", 5), monkeypatch.setattr(quality, "BINS", 4)
+    texts = ["fine plain words number %d" % i if i % 3 else "BAD!!! %d ## ##" % i for i in range(300)]
+    labels = llm.createDataFrame([(i, int(i % 3 > 0)) for i in range(300)], "doc_id long, quality int")
+    ids = labels.select("doc_id", F.col("quality").alias("label"))
+    got = quality.labelled_measures(docs_of(llm, texts), ids, 6).collect()
+    assert len(got) == 6 and sum(len(r["y"]) for r in got) == 300 and sum(sum(r["y"]) for r in got) == 200
+    r = quality.fit(docs_of(llm, texts), labels, F.lit(True))
+    s = np.sort(r.strength(quality.measures(pa.array(texts)).astype(np.float32).astype(float)))
+    assert abs(r.threshold - (s[98] + s[99]) / 2) < 1e-6 or abs(r.threshold - (s[99] + s[100]) / 2) < 1e-6
+    rng = np.random.default_rng(2)
+    good, bad, w = rng.normal(size=(7, 3)), rng.normal(size=(5, 3)), rng.normal(size=3)
+    d = (good[:, None] - bad[None]).reshape(-1, 3)
+    p = 1 / (1 + np.exp(d @ w))
+    for a, b in zip(quality.pair_sums(good, bad, w), (35, np.log1p(np.exp(-d @ w)).sum(), -(p @ d), (d * (p * (1 - p))[:, None]).T @ d)):
+        assert np.allclose(a, b)
+
+
 def test_quality_measures_equal_naive():
     texts = ["The cat, THE hat!", "", None, "äb ab", "x" * 500 + " end"]
     got = quality.content(pa.array(texts))
