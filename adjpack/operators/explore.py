@@ -190,19 +190,34 @@ def best_pair(x: int, sx: list[int], sy: list[int], r: int, p: PackParams) -> tu
 
 
 def redundant_intervals(g: Graph, p: PackParams | None = None, n_shards: int | None = None) -> DataFrame:
-    """node, full, best for all nodes with a reference: what giving up copied runs can save."""
+    """node, full, best for all nodes with a reference: what giving up copied runs can save. Pairs of lists are dealt anew by node, since each takes long; pairs that
+    differ by a shift alone are worked out once in a task."""
     p = p or PackParams()
 
     def run(lists: kernel.Lists, first: int, own: int) -> pa.Table:
         e = kernel.Encoded(lists, p)
-        out = []
-        for i in np.flatnonzero(e.r > 0).tolist():
-            x = i + lists.first
-            out.append((x, *best_pair(x, lists.of(x), lists.of(x - int(e.r[i])), int(e.r[i]), p)))
-        node, full, best = zip(*out) if out else ((), (), ())
-        return pa.table({"node": pa.array(node, pa.int64()), "full": pa.array(full, pa.int64()), "best": pa.array(best, pa.int64())})
-
-    return shards.by_shard(g, shards.cuts(g, p, n_shards), run, "node long, full long, best long")
+        at = np.flatnonzero(e.r > 0)
+        out = [(i + lists.first, int(e.r[i]), lists.of(i + lists.first), lists.of(i + lists.first - int(e.r[i]))) for i in at.tolist()]
+        node, r, sx, sy = zip(*out) if out else ((), (), (), ())
+        return pa.table({"node": pa.array(node, pa.int64()), "r": pa.array(r, pa.int64()), "sx": pa.array(sx, pa.list_(pa.int64())), "sy": pa.array(sy, pa.list_(pa.int64()))})
+
+    def pairs(batches):
+        known: dict[tuple, tuple[int, int]] = {}
+        for b in batches:
+            out = []
+            for x, r, sx, sy in zip(*(c.to_pylist() for c in b.columns)):
+                key = r, tuple(v - x for v in sx), tuple(v - x for v in sy)
+                if key not in known:
+                    if len(known) > 10_000:
+                        known.clear()
+                    known[key] = best_pair(x, sx, sy, r, p)
+                out.append((x, *known[key]))
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*out)], names=["node", "full", "best"])
+
+    found = shards.by_shard(g, shards.cuts(g, p, n_shards), run, "node long, r long, sx array<long>, sy array<long>")
+    tasks = max(int(g.arcs.sparkSession.conf.get("spark.sql.shuffle.partitions")), found.sparkSession.sparkContext.defaultParallelism)
+    return found.repartition(tasks, "node").mapInArrow(pairs, "node long, full long, best long")
 
 
 def grid(g: Graph, ws=(1, 7), l_mins=(2, 3, None), residuals=("zeta2", "zeta3", "gamma"), p: PackParams | None = None, n_shards: int | None = None) -> DataFrame:

@@ -7,7 +7,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from adjpack.functions import ints
-from adjpack.operators import adjacency, analytics, baselines, chains, gaps, intervals, kernel, measures, numbering, offsets, packed, reference, shards, stats, verbs
+from adjpack.operators import adjacency, analytics, baselines, chains, explore, gaps, intervals, kernel, measures, numbering, offsets, packed, reference, shards, stats, verbs
 from adjpack.operators.graph import Graph
 from adjpack.params import PackParams
 from adjpack.plans import registry
@@ -268,6 +268,17 @@ def test_triangles_make_no_rows_of_paths(spark, monkeypatch):
     assert verbs.triangles(Graph.from_arcs(spark.createDataFrame([], "src long, dst long"))).first()[0] == 0
 
 
+def test_pairs_of_lists_are_dealt_anew(spark):
+    """One shard's pairs are worked out in several tasks, each with the result of the pair alone."""
+    g = G.synthetic(spark, 120)
+    e = kernel.Encoded(kernel.Lists.of_arcs(*(np.array(c) for c in zip(*rows(g.arcs))), 0, 120), P)
+    got = explore.redundant_intervals(g, P).withColumn("task", F.spark_partition_id()).collect()
+    assert len({r["task"] for r in got}) > 1
+    of = e.lists.of
+    want = [(x, *explore.best_pair(x, of(x), of(x - int(r)), int(r), P)) for x, r in enumerate(e.r) if r]
+    assert sorted((r["node"], r["full"], r["best"]) for r in got) == want
+
+
 def test_synthetic_shapes(spark):
     g = G.synthetic(spark, 2000)
     r = {(x["graph"], x["w"], x["r_max"]): x["bits_per_link"] for x in measures.grid({"g": g, "t": g.transpose()}).collect()}
