@@ -24,7 +24,7 @@ from . import common as C
 from .toxicity import score
 
 PAIRS, STEPS, CUT = 60_000, 400, 0.3
-GROUP, RARE, BINS, HELD = 1024, 16, 1 << 16, 100_000
+GROUP, RARE, BINS, HELD, FEW = 1024, 16, 1 << 16, 100_000, 32
 HASHED, RIDGE, HASHED_RIDGE = 256, 1e-4, 3e-2
 
 _KINDS = (
@@ -147,8 +147,9 @@ def pair_sums(good: np.ndarray, bad: np.ndarray, w: np.ndarray) -> tuple:
     return m.size, np.logaddexp(0, -m).sum(), p.sum(0) @ bad - p.sum(1) @ good, h
 
 
-def summed(blocks: DataFrame, f) -> np.ndarray:
-    """The sum of f(y, x), a flat array, over all groups; the driver gets a few arrays."""
+def partials(blocks: DataFrame, f) -> DataFrame:
+    """Rows v whose sum is that of f(y, x), a flat array, over all groups: one for each core at most, and of more than FEW their sums by a shuffle. Nothing else is
+    shuffled, so that the passes leave no files behind."""
 
     def add(batches, of):
         total = None
@@ -156,16 +157,23 @@ def summed(blocks: DataFrame, f) -> np.ndarray:
             for v in of(b):
                 total = v if total is None else total + v
         if total is not None:
-            yield pa.RecordBatch.from_pydict({"k": pa.array([0], pa.int32()), "v": [total.astype(np.float64).tobytes()]})
+            yield pa.RecordBatch.from_pydict({"v": [total.astype(np.float64).tobytes()]})
 
     def groups(b):
         for y, x in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
             y = np.frombuffer(y, np.uint8)
             yield f(y, np.frombuffer(x, np.float32).reshape(len(y), -1).astype(float))
 
-    one = blocks.select("y", "x").mapInArrow(lambda it: add(it, groups), "k int, v binary")
-    few = one.repartition(4).mapInArrow(lambda it: add(it, lambda b: (np.frombuffer(v, np.float64) for v in b.column(1).to_pylist())), "k int, v binary")
-    got = [np.frombuffer(bytes(r["v"]), np.float64) for r in few.collect()]
+    cores = max(1, blocks.sparkSession.sparkContext.defaultParallelism)
+    one = blocks.select("y", "x").coalesce(cores).mapInArrow(lambda it: add(it, groups), "v binary")
+    if cores <= FEW:
+        return one
+    return one.repartition(FEW).mapInArrow(lambda it: add(it, lambda b: (np.frombuffer(v, np.float64) for v in b.column(0).to_pylist())), "v binary")
+
+
+def summed(blocks: DataFrame, f) -> np.ndarray:
+    """The sum of f(y, x), a flat array, over all groups; the driver gets FEW arrays at most."""
+    got = [np.frombuffer(bytes(r["v"]), np.float64) for r in partials(blocks, f).collect()]
     return np.sum(got, 0) if got else np.zeros(0)
 
 
@@ -232,10 +240,12 @@ def fit(docs: DataFrame, labels: DataFrame, train, label: str = "quality") -> Ra
         def one(y, x):
             z = np.clip((x - mean) / scale, -8, 8)
             m, loss, g, h = pair_sums(z[y == 1], z[y == 0], w)
-            return np.r_[m, loss, g, h.ravel()]
+            return np.r_[m, loss, g, h[np.triu_indices(kinds)]]  # h is symmetric
 
         v = summed(blocks, one)
-        return v[0], v[1], v[2 : 2 + kinds], v[2 + kinds :].reshape(kinds, kinds)
+        h = np.zeros((kinds, kinds))
+        h[np.triu_indices(kinds)] = v[2 + kinds :]
+        return v[0], v[1], v[2 : 2 + kinds], h + np.triu(h, 1).T
 
     w = newton(sums, np.where(np.arange(kinds) < kinds - 2 * HASHED, RIDGE, HASHED_RIDGE))
     share = labels.where(train & F.col(label).isin(0, 1)).agg(F.avg((F.col(label) == 0).cast("double"))).first()[0]

@@ -208,6 +208,21 @@ def test_quality_learns_from_all_rows(llm, monkeypatch):
         assert np.allclose(a, b)
 
 
+@pytest.mark.parametrize("few", [32, 1])
+def test_quality_sums_leave_no_shuffle_files(llm, monkeypatch, few):
+    """A pass gives a row for each core, whatever the number of partitions; only sums of more rows than FEW are shuffled."""
+    monkeypatch.setattr(quality, "FEW", few)
+    of = [(np.array([k % 2], np.uint8), np.array([[k, 1]], np.float32)) for k in range(40)]
+    blocks = llm.createDataFrame([(y.tobytes(), x.tobytes()) for y, x in of], "y binary, x binary").repartition(40)
+    blocks = C.cut(blocks, "blocks")
+    f = lambda y, x: np.r_[y.sum(), x.sum(0)]
+    got = quality.partials(blocks, f)
+    many = llm.sparkContext.defaultParallelism > few
+    assert got.count() <= min(few, llm.sparkContext.defaultParallelism)
+    assert ("Exchange" in got._jdf.queryExecution().executedPlan().toString()) == many
+    assert quality.summed(blocks, f).tolist() == [20, sum(range(40)), 40]
+
+
 def test_quality_measures_equal_naive():
     texts = ["The cat, THE hat!", "", None, "äb ab", "x" * 500 + " end"]
     got = quality.content(pa.array(texts))
