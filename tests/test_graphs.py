@@ -196,6 +196,23 @@ def test_chains_are_carried_over_parts(spark, monkeypatch):
     assert loss == {k: shards.grid(g, (7,), (3,), p, k).first()["bits"] for k in (1, 4, 16)}
 
 
+@pytest.mark.parametrize("halo", [0, 64])
+def test_shards_are_sorted_by_one_number(spark, halo):
+    """Several shards in a partition: each together, its size first, then its nodes in order, those of the halo before its own; Spark sorts by one column."""
+    g = graph(spark, [sorted({x * x % 97, x % 13, 5}) for x in range(500)], 520)
+    c = shards.cuts(g, P.but(shard_links=100), least=64)
+    df = shards.in_order(g, c, halo)
+    sort = [x for x in plan_of(df).splitlines() if "Sort [" in x]
+    assert len(c.first) > 5 and len(sort) == 1 and sort[0].count("ASC") == 1
+
+    def run(batches):
+        got = [(r["shard"], r["src"]) for b in batches for r in b.to_pylist()]
+        yield pa.RecordBatch.from_pydict({"ok": [got == sorted(got)], "n": [len(got)]})
+
+    per = df.mapInArrow(run, "ok boolean, n long").collect()
+    assert all(r["ok"] for r in per) and sum(r["n"] for r in per) == shards.dealt(g, c, halo).count() and max(r["n"] for r in per) > 300
+
+
 def test_grid_goldens(spark, sf):
     got = {(r["w"], r["r_max"]): (r["bits"], round(r["avg_chain"], 3)) for r in measures.grid({"ps": G.ps(spark, sf)}).collect()}
     assert [got[(w, r)][0] for w in (1, 3, 7) for r in (None, 3, 1)] == [3581, 4480, 5275, 2827, 3584, 4895, 2708, 3637, 4637]
