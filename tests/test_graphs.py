@@ -213,6 +213,13 @@ def test_shards_are_sorted_by_one_number(spark, halo):
     assert all(r["ok"] for r in per) and sum(r["n"] for r in per) == shards.dealt(g, c, halo).count() and max(r["n"] for r in per) > 300
 
 
+@pytest.mark.parametrize("name", ["ps", "op", "dt"])
+def test_arcs_are_written_once(spark, sf, name):
+    """Passes over a graph read its arcs, not the table."""
+    g = G.load_graph(spark, sf, name)
+    assert "testdata" not in plan_of(g.arcs) and "Aggregate" not in plan_of(g.arcs)
+
+
 def test_grid_goldens(spark, sf):
     got = {(r["w"], r["r_max"]): (r["bits"], round(r["avg_chain"], 3)) for r in measures.grid({"ps": G.ps(spark, sf)}).collect()}
     assert [got[(w, r)][0] for w in (1, 3, 7) for r in (None, 3, 1)] == [3581, 4480, 5275, 2827, 3584, 4895, 2708, 3637, 4637]
