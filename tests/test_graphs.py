@@ -220,6 +220,13 @@ def test_arcs_are_written_once(spark, sf, name):
     assert "testdata" not in plan_of(g.arcs) and "Aggregate" not in plan_of(g.arcs)
 
 
+@pytest.mark.parametrize("name", ["roundtrip_dt", "roundtrip_td"])
+def test_lists_are_not_encoded_while_others_are_decoded(spark, sf, name):
+    """One kind of Python worker at a time: packed rows are read from storage, in whole shards."""
+    plan = plan_of(registry.queries()[name](spark, sf))
+    assert plan.count("MapInArrow") == 1 and "Exchange" not in plan
+
+
 def test_grid_goldens(spark, sf):
     got = {(r["w"], r["r_max"]): (r["bits"], round(r["avg_chain"], 3)) for r in measures.grid({"ps": G.ps(spark, sf)}).collect()}
     assert [got[(w, r)][0] for w in (1, 3, 7) for r in (None, 3, 1)] == [3581, 4480, 5275, 2827, 3584, 4895, 2708, 3637, 4637]
